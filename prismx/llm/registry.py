@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import bpe, simhash
+from . import bpe, rans, simhash
 
-MODULES = [simhash, bpe]
+MODULES = [simhash, rans, bpe]
 
 QUERIES = {name: f for m in MODULES for name, f in m.QUERIES.items()}
 SQL = {name: sql for m in MODULES for name, sql in getattr(m, "SQL", {}).items()}
