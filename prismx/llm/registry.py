@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import bpe, decontaminate, rans, simhash
+from . import bpe, decontaminate, licenses, rans, sharding, simhash
 
-MODULES = [simhash, rans, decontaminate, bpe]
+MODULES = [simhash, rans, decontaminate, sharding, bpe, licenses]
 
 QUERIES = {name: f for m in MODULES for name, f in m.QUERIES.items()}
 SQL = {name: sql for m in MODULES for name, sql in getattr(m, "SQL", {}).items()}
