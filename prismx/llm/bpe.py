@@ -1,9 +1,9 @@
 """Byte-level BPE by a distinct-word table.
 
-Texts are split into the tokenizer's own pre-tokens ("words"). Each block of documents sends its
-distinct words to be encoded once per word in the corpus; the ids come back to the block as a
-small dictionary and are joined to the words by their positions. Decoding joins ids to the
-pieces of the vocabulary. No table of all words is ever collected or broadcast.
+Texts are split into the tokenizer's own pre-tokens ("words"). Documents travel in packed blocks;
+each block sends its distinct words, dealt by hash, to be encoded once per word in the corpus, and
+the ids come back to the block as a dictionary, joined to the words by their positions. Decoding
+joins ids to the pieces of the vocabulary. No table of all words is ever collected or broadcast.
 
 Cases: null texts count as empty and have no ids; an empty table gives an empty result; repeated
 rows and null or equal ids keep one row each; texts of any length are split whole, and blocks are
@@ -15,20 +15,23 @@ from __future__ import annotations
 import hashlib
 import os
 import re
+import zlib
 from collections.abc import Iterator
-from math import ceil
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from .common import slices, table
+from .common import raw_bytes, slices, table
 
 #: Text bytes of a block of documents, whose distinct words make one dictionary.
 BLOCK_BYTES = 24 << 20
-#: Most partitions of one exchange; beyond it a partition holds several blocks.
-MOST_PARTITIONS = 20_000
+#: Most shares that the words of a block are dealt to.
+MOST_SHARES = 2000
+#: Distinct words that a worker holds the ids of; beyond it a word may be encoded again.
+MEMO_WORDS = 1_000_000
 #: Words sent to the tokenizer in one call.
 ENCODE_ROWS = 4096
 
@@ -89,11 +92,15 @@ class Splitter:
         """Pre-tokens with spans; pieces of one character that share a span are one word."""
         return self.tokenizer.pre_tokenizer.pre_tokenize_str(text)
 
-    def encode(self, words: list[str]) -> list[list[int]]:
-        """Ids of each word, by the tokenizer itself."""
-        out: list[list[int]] = []
+    def encode(self, words: list[str]) -> list[bytes]:
+        """Little-endian 4-byte ids of each word, by the tokenizer itself."""
+        out: list[bytes] = []
         for at in range(0, len(words), ENCODE_ROWS):
-            out += [e.ids for e in self.tokenizer.encode_batch(words[at : at + ENCODE_ROWS], add_special_tokens=False)]
+            part = words[at : at + ENCODE_ROWS]
+            found = self.tokenizer.encode(part, is_pretokenized=True, add_special_tokens=False)
+            ids = np.array(found.ids, "<u4").tobytes()
+            ends = np.cumsum(np.bincount(np.array(found.word_ids, np.int64), minlength=len(part)) * 4).tolist()
+            out += [ids[a:b] for a, b in zip([0, *ends], ends, strict=False)]
         return out
 
 
@@ -118,57 +125,88 @@ def _join_parts(parts: list[bytes]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(parts), np.int32)))
 
 
+def packed(batches: list[pa.RecordBatch]) -> bytes:
+    """Arrow batches as one compressed stream."""
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, batches[0].schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", 3))) as out:
+        for batch in batches:
+            out.write_batch(batch)
+    return sink.getvalue().to_pybytes()
+
+
+def unpacked(data: bytes) -> pa.Table:
+    return pa.ipc.open_stream(data).read_all()
+
+
 def encode(docs: DataFrame, ident: str = "doc_id", text: str = "text", tokenizer: str | None = None, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """``(ident, ids array<int>)``: one row per row of ``docs``, as the tokenizers library encodes its text."""
     path = tokenizer or default_tokenizer()
     kind = docs.schema[ident].dataType.simpleString()
-    size = docs.agg(F.sum(F.octet_length(text))).first()[0] or 0
-    blocks = max(1, ceil(size / block_bytes))
-    rows = docs.select(F.pmod(F.xxhash64(ident, F.coalesce(text, F.lit(""))), F.lit(blocks)).cast("int").alias("block"), F.col(ident).alias("ident"), F.coalesce(text, F.lit("")).alias("text"))
-    spread = min(blocks, MOST_PARTITIONS)
-    home = F.pmod("block", F.lit(spread)).cast("int")
-    placed = rows.repartitionById(spread, home)
+    shares = min(MOST_SHARES, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        task, number, held, size = TaskContext.get().partitionId(), 0, [], 0
+
+        def block() -> pa.RecordBatch:
+            out = {"block": pa.array([(task << 32) + number], pa.int64()), "texts": pa.array([packed(held)], pa.binary())}
+            held.clear()
+            return pa.record_batch(out)
+
+        for batch in slices(batches, 256):
+            held.append(pa.record_batch({"ident": batch.column(0), "text": batch.column(1)}))
+            size += batch.column(1).nbytes
+            if size >= block_bytes:
+                yield block()
+                number, size = number + 1, 0
+        if held:
+            yield block()
 
     def distinct(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        split, found = splitter(path), {}
-        for batch in slices(batches):
-            for block, t in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                found.setdefault(block, set()).update(split.words(t))
-        for block, words in found.items():
-            ordered = list(words)
+        split = splitter(path)
+        for batch in slices(batches, 1):
+            words: set[str] = set()
+            for part in unpacked(batch.column(1)[0].as_py()).column("text").chunks:
+                for t in part.to_pylist():
+                    words.update(split.words(t or ""))
+            dealt: list[list[str]] = [[] for _ in range(shares)]
+            for w in words:
+                dealt[zlib.crc32(w.encode()) % shares].append(w)
             words.clear()
-            for at in range(0, len(ordered), 1 << 16):
-                part = ordered[at : at + (1 << 16)]
-                yield pa.record_batch({"block": pa.array([block] * len(part), pa.int32()), "word": pa.array(part, pa.string())})
+            for share, part in enumerate(dealt):
+                if part:
+                    part.sort()
+                    rows = packed([pa.record_batch({"word": pa.array(part, pa.string())})])
+                    yield pa.record_batch({"block": batch.column(0), "share": pa.array([share], pa.int32()), "words": pa.array([rows], pa.binary())})
 
     def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        split, last, last_ids = splitter(path), None, b""
-        for batch in slices(batches, 1 << 14):
-            words = batch.column(1).to_pylist()
-            fresh = list(dict.fromkeys(w for w in words if w != last))
-            ids = dict(zip(fresh, (np.array(x, np.int32).tobytes() for x in split.encode(fresh)), strict=True))
-            if last is not None:
-                ids.setdefault(last, last_ids)
-            yield pa.record_batch({"block": batch.column(0), "word": batch.column(1), "ids": pa.array([ids[w] for w in words], pa.binary())})
-            last, last_ids = words[-1], ids[words[-1]]
-
-    words = placed.mapInArrow(distinct, "block int, word string")
-    coded = words.repartition("word").sortWithinPartitions("word").mapInArrow(once, "block int, word string, ids binary")
-    coded = coded.repartitionById(spread, home)
-
-    def joined(texts: pa.Table, dictionary: pa.Table) -> pa.Table:
-        split = splitter(path)
-        ids = dict(zip(dictionary.column("word").to_pylist(), dictionary.column("ids").to_pylist(), strict=True)) if dictionary.num_rows else {}
+        split, memo, now = splitter(path), {}, None
+        for batch in slices(batches, 1):
+            if batch.column(1)[0].as_py() != now or len(memo) > MEMO_WORDS:
+                memo.clear()
+                now = batch.column(1)[0].as_py()
+            words = unpacked(batch.column(2)[0].as_py()).column("word").combine_chunks()
+            listed = words.to_pylist()
+            fresh = [w for w in listed if w not in memo]
+            memo.update(zip(fresh, split.encode(fresh), strict=True))
+            rows = packed([pa.record_batch({"word": words, "ids": pa.array([memo[w] for w in listed], pa.binary())})])
+            yield pa.record_batch({"block": batch.column(0), "dictionary": pa.array([rows], pa.binary())})
+
+    def joined(blocks: pa.Table, shares: pa.Table) -> pa.Table:
+        split, ids = splitter(path), {}
+        for data in shares.column("dictionary"):
+            rows = unpacked(data.as_py())
+            ids.update(zip(rows.column("word").to_pylist(), rows.column("ids").to_pylist(), strict=True))
         idents, lists = [], []
-        for batch in slices(texts.to_batches(), 512):
-            parts = [b"".join([ids[w] for w in split.words(t)]) for t in batch.column("text").to_pylist()]
-            idents.append(batch.column("ident"))
-            lists.append(_join_parts(parts))
-        if not lists:
-            return pa.table({ident: pa.array([], texts.schema.field("ident").type), "ids": pa.array([], pa.list_(pa.int32()))})
+        for data in blocks.column("texts"):
+            for batch in slices(unpacked(data.as_py()).to_batches(), 256):
+                lists.append(_join_parts([b"".join([ids[w] for w in split.words(t or "")]) for t in batch.column("text").to_pylist()]))
+                idents.append(batch.column("ident"))
         return pa.table({ident: pa.chunked_array(idents), "ids": pa.chunked_array(lists)})
 
-    return placed.groupBy("block").cogroup(coded.groupBy("block")).applyInArrow(joined, f"`{ident}` {kind}, ids array<int>")
+    blocks = docs.select(ident, text).mapInArrow(pack, "block long, texts binary").repartition("block")
+    words = blocks.mapInArrow(distinct, "block long, share int, words binary")
+    coded = words.repartition("share").sortWithinPartitions("share").mapInArrow(once, "block long, dictionary binary")
+    return blocks.groupBy("block").cogroup(coded.groupBy("block")).applyInArrow(joined, f"`{ident}` {kind}, ids array<int>")
 
 
 # -- decoding -----------------------------------------------------------------------------------------
@@ -211,15 +249,24 @@ def decode(encoded: DataFrame, ident: str = "doc_id", ids: str = "ids", tokenize
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if path not in _pieces:
             _pieces[path] = pieces(path)
-        piece = dict(enumerate(_pieces[path]))
-        for batch in slices(batches, 512):
+        piece = [*_pieces[path], b""]
+        for batch in slices(batches, 256):
             lists = batch.column(1)
-            texts = [b"".join([piece.get(i, b"") for i in row or ()]).decode("utf-8", "replace") for row in lists.to_pylist()]
+            flat, ends = flattened(lists)
+            flat[(flat < 0) | (flat >= len(piece) - 1)] = len(piece) - 1
+            parts = [piece[i] for i in flat.tolist()]
+            texts = [b"".join(parts[a:b]).decode("utf-8", "replace") for a, b in zip([0, *ends], ends, strict=False)]
             yield pa.record_batch({ident: batch.column(0), "ids": lists, "text": pa.array(texts, pa.string())})
 
     return encoded.select(ident, ids).mapInArrow(run, f"`{ident}` {kind}, ids array<int>, text string")
 
 
+def flattened(lists: pa.ListArray) -> tuple[np.ndarray, list[int]]:
+    """All ids of a list column in a row, and where each list ends; null lists are empty."""
+    lengths = pc.fill_null(pc.list_value_length(lists), 0)
+    return lists.flatten().to_numpy(zero_copy_only=False).copy(), np.cumsum(lengths.to_numpy(zero_copy_only=False)).tolist()
+
+
 # -- registered query ---------------------------------------------------------------------------------
 
 
@@ -228,11 +275,17 @@ def digests(decoded: DataFrame, ident: str) -> DataFrame:
     kind = decoded.schema[ident].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, 512):
-            rows = batch.column(1).to_pylist()
-            shown = [hashlib.sha256(",".join(map(str, r)).encode()).hexdigest() for r in rows]
-            back = [hashlib.sha256(t.encode()).hexdigest() for t in batch.column(2).to_pylist()]
-            yield pa.record_batch({ident: batch.column(0), "n_tokens": pa.array(map(len, rows), pa.int64()), "ids_sha256": pa.array(shown, pa.string()), "decoded_sha256": pa.array(back, pa.string())})
+        shown: dict[int, str] = {}
+        for batch in slices(batches, 256):
+            flat, ends = flattened(batch.column(1))
+            for i in set(flat.tolist()) - shown.keys():
+                shown[i] = str(i)
+            names = [shown[i] for i in flat.tolist()]
+            starts = [0, *ends]
+            listed = [hashlib.sha256(",".join(names[a:b]).encode()).hexdigest() for a, b in zip(starts, ends, strict=False)]
+            back = [hashlib.sha256(t).hexdigest() for t in raw_bytes(batch.column(2))]
+            sizes = pa.array(np.diff(np.array(starts, np.int64)))
+            yield pa.record_batch({ident: batch.column(0), "n_tokens": sizes, "ids_sha256": pa.array(listed, pa.string()), "decoded_sha256": pa.array(back, pa.string())})
 
     return decoded.mapInArrow(run, f"`{ident}` {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
 

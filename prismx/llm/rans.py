@@ -16,7 +16,7 @@ from __future__ import annotations
 
 import struct
 import zlib
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -34,7 +34,7 @@ CHECKPOINT = 64
 LOW = np.uint64(1 << 31)
 MAGIC = b"RNSF"
 #: Words that a worker remembers the ids of; beyond it the memory starts anew.
-MEMO_WORDS = 200_000
+MEMO_WORDS = 400_000
 _HEAD = struct.Struct("<4sHHIIIIII")
 
 
@@ -185,24 +185,20 @@ class Frame:
 # -- tokenizing ---------------------------------------------------------------------------------------
 
 
-def _remembering(path: str) -> Callable[[list[str], int], list[bytes]]:
-    """A function from texts to little-endian ids with the end id after them; words' ids are remembered."""
-    split, memo = splitter(path), {}
+_memos: dict[str, dict[str, bytes]] = {}
 
-    def run(texts: list[str], end: int) -> list[bytes]:
-        nonlocal memo
-        rows = [split.words(t) for t in texts]
-        fresh = list({w for r in rows for w in r if w not in memo})
-        known = memo
-        if len(memo) + len(fresh) > MEMO_WORDS:
-            known, memo = {w: memo[w] for r in rows for w in r if w in memo}, {}
-        coded = {w: np.array(x, np.uint32).tobytes() for w, x in zip(fresh, split.encode(fresh), strict=True)}
-        known |= coded
-        memo = memo or known
-        tail = struct.pack("<I", end)
-        return [b"".join([known[w] for w in r]) + tail for r in rows]
 
-    return run
+def ids_with_end(path: str, texts: list[str], end: int) -> list[bytes]:
+    """Little-endian ids of each text with the end id after them; a worker remembers words' ids."""
+    split, memo = splitter(path), _memos.setdefault(path, {})
+    rows = [split.words(t) for t in texts]
+    fresh = list({w for r in rows for w in r if w not in memo})
+    known = memo
+    if len(memo) + len(fresh) > MEMO_WORDS:
+        known = _memos[path] = {w: memo[w] for r in rows for w in r if w in memo}
+    known |= dict(zip(fresh, split.encode(fresh), strict=True))
+    tail = struct.pack("<I", end)
+    return [b"".join([known[w] for w in r]) + tail for r in rows]
 
 
 def tokenized(ranged: DataFrame, ident: str, path: str, end: int) -> DataFrame:
@@ -213,10 +209,9 @@ def tokenized(ranged: DataFrame, ident: str, path: str, end: int) -> DataFrame:
     kind = ranged.schema[ident].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids_of, range_no = _remembering(path), TaskContext.get().partitionId()
-        row, before = 0, 0
+        range_no, row, before = TaskContext.get().partitionId(), 0, 0
         for batch in slices(batches, 512):
-            ids = ids_of([t or "" for t in batch.column(1).to_pylist()], end)
+            ids = ids_with_end(path, [t or "" for t in batch.column(1).to_pylist()], end)
             lengths = np.array([len(x) // 4 for x in ids], np.int64)
             yield pa.record_batch(
                 {
