@@ -5,10 +5,10 @@ depth: its token count, then its leading tokens. Inside a leaf, lines that agree
 positions share a template, whose differing positions are variable fields. Templates that recur
 across documents that otherwise differ are dropped wherever they stand.
 
-"Otherwise differ" keeps copies apart from boilerplate: a document most of whose text recurs
-elsewhere is a copy, and its lines are evidence of the copy, not of a recurring passage. So only
-documents with less than half of their text in recurring lines vote, exact copies vote once, and
-a template with ``least_votes`` votes goes, in voters and in copies alike.
+"Otherwise differ" keeps copies apart from boilerplate: where most of a document's other text
+recurs elsewhere too, a line is evidence of a copy, not of a recurring passage. So a document
+votes for a template if less than half of the rest of its text is in recurring lines, exact
+copies vote once, and a template with ``least_votes`` votes goes, in voters and in copies alike.
 
 Cases: null and empty texts have no lines and are kept as they are; lines with fewer tokens than
 ``least_tokens`` are never dropped, nor do they count as recurring; ties inside a leaf go to the
@@ -18,67 +18,126 @@ whatever their names; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import free_name, slices, staged, table, text_key
+from .common import free_name, raw_bytes, slices, staged, table, text_key
 
 #: Leading tokens that lead to a leaf; a leaf of over LEAF_LINES distinct lines is parted by twice as many, and so on.
 DEPTH = 3
 LEAF_LINES = 4096
+#: Bits that tell which leaves have several lines, as a power of two (8 MB).
+LEAF_BITS = 26
+#: Lines that a task remembers to have sent.
+MET_LINES = 500_000
 #: Share of token positions on which a line agrees with its template.
 SIMILARITY = 0.7
 LEAST_TOKENS = 4
 LEAST_VOTES = 3
 
 
-def _tokens(line):
-    return F.filter(F.split(F.regexp_replace(line, r"\S*[0-9]\S*", "<*>"), r"\s+"), lambda t: t != "")
+_FIELD = re.compile(rb"\S*[0-9]\S*")
+_DIGIT = re.compile(rb"[0-9]")
 
 
-def line_rows(texts: DataFrame) -> DataFrame:
-    """``(key, pos, line_hash, n_tokens, chars, leaf)`` of each line of ``texts (key, text)``.
+def _signed(digest: int) -> int:
+    return digest - (1 << 64) if digest >> 63 else digest
 
-    ``line_hash`` stands for the masked tokens, ``leaf`` for the token count and leading tokens.
+
+def parsed(line: bytes) -> tuple[list[bytes], int, int]:
+    """Masked tokens of a line, their hash, and the leaf (token count and leading tokens)."""
+    tokens = (_FIELD.sub(b"<*>", line) if _DIGIT.search(line) else line).split()
+    lead = b"%d " % len(tokens) + b" ".join(tokens[:DEPTH])
+    return tokens, _signed(xxhash.xxh64_intdigest(b" ".join(tokens))), _signed(xxhash.xxh64_intdigest(lead))
+
+
+def line_rows(docs: DataFrame, text: str = "text") -> DataFrame:
+    """``(key, pos, chars, n_tokens, line_hash, leaf)``: a row per line of each distinct text.
+
+    Texts are parsed where they are read; only hashes move. Equal texts share a key and come once.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            rows = []
+            for t in raw_bytes(batch.column(1)):
+                lines = t.split(b"\n")
+                found = [parsed(line) for line in lines]
+                rows.append([{"chars": len(line), "n_tokens": len(f[0]), "line_hash": f[1], "leaf": f[2]} for line, f in zip(lines, found, strict=True)])
+            yield pa.record_batch({"key": batch.column(0), "lines": pa.array(rows, kind)})
+
+    kind = pa.list_(pa.struct([("chars", pa.int32()), ("n_tokens", pa.int32()), ("line_hash", pa.int64()), ("leaf", pa.int64())]))
+    texts = docs.where(F.col(text).isNotNull() & (F.col(text) != "")).select(text_key(text).alias("key"), F.col(text).alias("text"))
+    rows = texts.mapInArrow(run, "key binary, lines array<struct<chars: int, n_tokens: int, line_hash: long, leaf: long>>").dropDuplicates(["key"])
+    return rows.select("key", F.posexplode("lines").alias("pos", "x")).select("key", "pos", "x.*")
+
+
+def _shared_leaves(lines: DataFrame, least_tokens: int) -> np.ndarray:
+    """A bit per leaf (hashed to LEAF_BITS bits) that tells whether it has two or more distinct lines.
+
+    The bits are as many whatever the input; leaves that share a bit only let lines through that
+    the grouping then leaves alone.
     """
-    lines = texts.select("key", F.posexplode(F.split("text", "\n")).alias("pos", "line"))
-    lines = lines.select("key", "pos", F.length("line").alias("chars"), _tokens(F.col("line")).alias("tokens"))
-    return lines.select("key", "pos", "chars", F.size("tokens").alias("n_tokens"), F.xxhash64("tokens").alias("line_hash"), F.xxhash64(F.size("tokens"), F.slice("tokens", 1, DEPTH)).alias("leaf"), "tokens")
+    spans = lines.where(F.col("n_tokens") >= least_tokens).groupBy("leaf").agg((F.min("line_hash") != F.max("line_hash")).alias("shared")).where("shared")
+    bit = F.pmod("leaf", F.lit(1 << LEAF_BITS))
+    pages = spans.groupBy(F.shiftright(bit, 15).alias("page")).agg(F.bitmap_construct_agg(bit.bitwiseAND(F.lit(32767))).alias("bits"))
+    out = np.zeros((1 << LEAF_BITS >> 15, 4096), np.uint8)
+    for page, bits in pages.collect():
+        out[page] = np.frombuffer(bits, np.uint8)
+    return out.ravel()
 
 
-def templates(lines: DataFrame, least_tokens: int = LEAST_TOKENS) -> DataFrame:
+def templates(docs: DataFrame, lines: DataFrame, text: str = "text", least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """``(line_hash, template)`` of the distinct lines that share a template with another one.
 
-    Leaves with one distinct line need no comparison and are left out by their counts; leaves that
-    are too large for one task are parted by more leading tokens until they fit (lines that agree
-    on all leading tokens of every level are equal). What a task gets is thus bounded.
+    Only lines of leaves with several distinct lines are compared. Leaves that are too large for
+    one task are parted by twice as many leading tokens, again and again, until they fit (lines
+    that agree on all tokens are equal), so what a task gets is bounded.
     """
-    distinct = lines.where(F.col("n_tokens") >= least_tokens).groupBy("leaf", "line_hash").agg(F.count("*").alias("n"))
-    sizes = distinct.groupBy("leaf").agg(F.count("*").alias("size")).where("size > 1")
-    held = lines.where(F.col("n_tokens") >= least_tokens).join(sizes, "leaf").select("leaf", "size", "line_hash", "tokens", "n_tokens")
-    held = staged(held.groupBy("leaf", "line_hash").agg(F.count("*").alias("n"), F.first("tokens").alias("tokens"), F.first("n_tokens").alias("n_tokens"), F.first("size").alias("size")), "leaf-lines")
+    shared = docs.sparkSession.sparkContext.broadcast(_shared_leaves(lines, least_tokens))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits, met = shared.value, set()
+        for batch in slices(batches):
+            out = []
+            for t in raw_bytes(batch.column(0)):
+                for line in (t or b"").split(b"\n"):
+                    tokens, line_hash, leaf = parsed(line)
+                    bit = leaf & ((1 << LEAF_BITS) - 1)
+                    if len(tokens) >= least_tokens and bits[bit >> 3] >> (bit & 7) & 1 and line_hash not in met:
+                        met.add(line_hash)
+                        out.append((leaf, line_hash, b"".join([xxhash.xxh32_digest(w) for w in tokens])))
+            if len(met) > MET_LINES:
+                met.clear()
+            if out:
+                yield pa.record_batch({"leaf": pa.array([o[0] for o in out], pa.int64()), "line_hash": pa.array([o[1] for o in out], pa.int64()), "codes": pa.array([o[2] for o in out], pa.binary())})
+
+    counts = lines.groupBy("line_hash").agg(F.count("*").alias("n"))
+    held = docs.select(text).mapInArrow(run, "leaf long, line_hash long, codes binary").dropDuplicates(["line_hash"]).join(counts, "line_hash")
+    held = staged(held, "leaf-lines")
     ready, depth = [], DEPTH
     while True:
-        ready.append(held.where(F.col("size") <= LEAF_LINES))
-        large = held.where(F.col("size") > LEAF_LINES).drop("size")
-        if large.isEmpty():
+        sizes = held.groupBy("leaf").agg(F.count("*").alias("size")).where("size > 1")
+        held = held.join(sizes, "leaf")
+        ready.append(held.where(F.col("size") <= LEAF_LINES).drop("size"))
+        held = held.where(F.col("size") > LEAF_LINES).drop("size")
+        if held.isEmpty():
             break
         depth *= 2
-        parted = large.withColumn("leaf", F.xxhash64("leaf", F.slice("tokens", 1, depth)))
-        sizes = parted.groupBy("leaf").agg(F.count("*").alias("size")).where("size > 1")
-        held = staged(parted.join(sizes, "leaf"), "parted-lines")
+        held = staged(held.withColumn("leaf", F.xxhash64("leaf", F.substring("codes", 1, 4 * depth))), "parted-lines")
     every = ready[0]
     for more in ready[1:]:
         every = every.unionByName(more)
-    every = every.select("leaf", F.col("n"), "line_hash", F.transform("tokens", lambda t: F.hash(t)).alias("codes"))
-    every = every.repartition("leaf").sortWithinPartitions("leaf", F.desc("n"), "line_hash")
+    every = every.select("leaf", "n", "line_hash", "codes").repartition("leaf").sortWithinPartitions("leaf", F.desc("n"), "line_hash")
 
     def group(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        leaf, rows, members, homes = None, None, [], []
+        leaf, rows, names, members, homes = None, None, [], [], []
 
         def told() -> Iterator[pa.RecordBatch]:
             counts: dict[int, int] = {}
@@ -89,14 +148,12 @@ def templates(lines: DataFrame, least_tokens: int = LEAST_TOKENS) -> DataFrame:
                 yield pa.record_batch({"line_hash": pa.array([m for m, _ in pairs], pa.int64()), "template": pa.array([h for _, h in pairs], pa.int64())})
 
         for batch in slices(batches, 1024):
-            lists = batch.column(3)
-            flat, offsets = lists.flatten().to_numpy(zero_copy_only=False), lists.offsets.to_numpy() - lists.offsets[0].as_py()
-            for k, (at, line) in enumerate(zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True)):
-                codes = flat[offsets[k] : offsets[k + 1]]
-                if at != leaf:
+            for at, line, data in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                codes = np.frombuffer(data, np.uint32)
+                if at != leaf or len(codes) != rows.shape[1]:
                     yield from told()
-                    leaf, members, homes = at, [], []
-                    rows, names = np.empty((16, len(codes)), np.int32), []
+                    leaf, members, homes, names = at, [], [], []
+                    rows = np.empty((16, len(codes)), np.uint32)
                 members.append(line)
                 if names:
                     agree = (rows[: len(names)] == codes).mean(1)
@@ -116,21 +173,17 @@ def templates(lines: DataFrame, least_tokens: int = LEAST_TOKENS) -> DataFrame:
 
 def recurring_lines(docs: DataFrame, text: str = "text", least_votes: int = LEAST_VOTES, least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """``(key, pos)`` of the lines to drop, by text key: equal texts lose equal lines."""
-    texts = docs.where(F.col(text).isNotNull() & (F.col(text) != "")).select(text_key(text).alias("key"), F.col(text).alias("text"))
-    texts = texts.dropDuplicates(["key"])
-    lines = line_rows(texts)
-    shared = templates(lines, least_tokens)
-    plain = staged(lines.select("key", "pos", "chars", "n_tokens", "line_hash"), "lines")
+    plain = staged(line_rows(docs, text), "lines")
+    shared = templates(docs, plain, text, least_tokens)
     named = plain.where(F.col("n_tokens") >= least_tokens).join(shared, "line_hash", "left").select("key", "pos", "chars", F.coalesce("template", "line_hash").alias("template"))
     named = staged(named, "named-lines")
-    once = named.select("template", "key").distinct()
-    common = staged(once.groupBy("template").agg(F.count("*").alias("texts")).where("texts > 1"), "common")
+    common = named.groupBy("template").agg(F.min("key").alias("first"), F.max("key").alias("last")).where(F.col("first") != F.col("last")).select("template")
     whole = plain.groupBy("key").agg(F.sum("chars").alias("whole"))
-    again = named.join(common, "template").select("key", "pos", "chars", "template")
-    again = staged(again, "recurring")
+    again = staged(named.join(common, "template", "left_semi"), "recurring")
     share = again.groupBy("key").agg(F.sum("chars").alias("again")).join(whole, "key")
-    voters = share.where(F.col("again") * 2 < F.col("whole")).select("key")
-    votes = again.join(voters, "key", "left_semi").select("template", "key").distinct().groupBy("template").agg(F.count("*").alias("votes"))
+    own = again.groupBy("key", "template").agg(F.sum("chars").alias("own")).join(share, "key")
+    voters = own.where((F.col("again") - F.col("own")) * 2 < F.col("whole") - F.col("own"))
+    votes = voters.groupBy("template").agg(F.count("*").alias("votes"))
     return again.join(votes.where(F.col("votes") >= least_votes), "template", "left_semi").select("key", "pos")
 
 
