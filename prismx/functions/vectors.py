@@ -7,6 +7,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType
 
 
 def dot(a: Column, b: Column) -> Column:
@@ -32,7 +33,7 @@ def _unit(flat: np.ndarray, width: int) -> np.ndarray:
     return x / np.where(size == 0, 1, size)
 
 
-@F.arrow_udf("array<double>")
+@F.arrow_udf(ArrayType(DoubleType()))
 def normalise(a: pa.Array) -> pa.Array:
     """Unit vectors of arrays of equal lengths; zero vectors stay zero."""
     if not len(a):
@@ -42,7 +43,7 @@ def normalise(a: pa.Array) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, width, dtype=np.int32)), pa.array(x.ravel()))
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(ArrayType(DoubleType()))
 def normalise_pd(a: pd.Series) -> pd.Series:
     """The same through pandas."""
     return a.map(lambda v: _unit(np.asarray(v), len(v))[0])
