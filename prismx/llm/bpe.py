@@ -16,7 +16,7 @@ import hashlib
 import os
 import re
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -24,16 +24,20 @@ import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import raw_bytes, slices, table
+from .common import slices, table
 
 #: Text bytes of a block of documents, whose distinct words make one dictionary.
-BLOCK_BYTES = 24 << 20
+BLOCK_BYTES = 16 << 20
 #: Most shares that the words of a block are dealt to.
 MOST_SHARES = 2000
 #: Distinct words that a worker holds the ids of; beyond it a word may be encoded again.
 MEMO_WORDS = 1_000_000
 #: Words sent to the tokenizer in one call.
 ENCODE_ROWS = 4096
+#: Texts whose runs are looked up together.
+TEXT_ROWS = 1024
+#: Mark before the first run of a text, a noncharacter that no text split by runs holds.
+FIRST = "\ufdd0"
 
 
 def default_tokenizer() -> str:
@@ -52,6 +56,14 @@ _SPACES = "\\t-\\r \u0085 "
 _KNOWN = re.compile("[\u0000-ɏ‐-‧‰-⁞₠-₿℀-℁™]*")
 _WORD = re.compile(f"'(?:[stmd]|re|ve|ll)| ?[{_LETTERS}]+| ?[{_NUMBERS}]+| ?[^{_SPACES}{_LETTERS}{_NUMBERS}]+|[{_SPACES}]+(?![^{_SPACES}])|[{_SPACES}]+")
 
+_LATIN = bytes([*range(0x80), *range(0x80, 0xC0), *range(0xC2, 0xC9)])  # all bytes of characters up to U+023F
+_BLANKS = " \n\t\x0b\x0c\r\u0085\u00a0"
+
+
+def known_characters(text: str) -> bool:
+    """Whether the regular expression splits as the tokenizer does; most texts are told by their bytes."""
+    return text.isascii() or not text.encode("utf-8", "surrogatepass").translate(None, _LATIN) or _KNOWN.fullmatch(text) is not None
+
 
 class Splitter:
     """Cuts texts into the words that the tokenizer encodes one by one.
@@ -83,8 +95,58 @@ class Splitter:
             return out
         return self.plain(text)
 
+    def parted(self, texts: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray, dict[int, list[str]]]:
+        """Runs of many texts: the distinct ones, an index into them for each run, the runs of each text, and texts to split apart.
+
+        A space after no white space always begins a word, so texts are cut before such spaces
+        and a run is split alike wherever it stands; a text's first run bears the mark FIRST.
+        Texts where spaces follow white space, with special tokens, or with characters that need
+        the pre-tokenizer have one empty run here, and their words in the last result.
+        """
+        apart: dict[int, list[str]] = {}
+        for k, text in enumerate(texts.to_pylist()):
+            if text is None or any(c in text and c + " " in text for c in _BLANKS) or any(s in text for s in self.special) or not known_characters(text):
+                apart[k] = self.words(text or "")
+        if apart:
+            texts = pa.array([("" if k in apart else t) for k, t in enumerate(texts.to_pylist())], pa.string())
+        cut = pc.split_pattern(pc.binary_join_element_wise(FIRST, texts, ""), " ")
+        coded = cut.flatten().dictionary_encode()
+        return coded.dictionary.to_pylist(), coded.indices.to_numpy(), pc.list_value_length(cut).to_numpy(), apart
+
+    def run_words(self, run: str) -> list[str]:
+        return _WORD.findall(run[1:] if run[:1] == FIRST else " " + run)
+
+    def distinct_words(self, texts: pa.Array) -> set[str]:
+        runs, _, _, apart = self.parted(texts)
+        return {w for r in runs for w in self.run_words(r)}.union(*apart.values())
+
+    def encode_texts(self, texts: pa.Array, ids_of: Callable[[list[str]], tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts in a row, and how many each has.
+
+        ``ids_of`` gives, for a list of words, how many ids each has and all of them in a row.
+        """
+        runs, index, counts, apart = self.parted(texts)
+        words = [self.run_words(r) for r in runs]
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        words = [w for ws in words for w in ws]
+        own = len(words)
+        for ws in apart.values():
+            words += ws
+        per_word, flat = ids_of(words)
+        upto = np.concatenate([[0], np.cumsum(per_word)])
+        bounds = upto[np.concatenate([[0], np.cumsum(sizes)])]
+        ids, ends = ragged(flat, bounds[:-1], np.diff(bounds), index)
+        totals = np.diff(np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])])
+        if apart:
+            pieces, at = np.split(ids, np.cumsum(totals)[:-1]), own
+            for k, ws in apart.items():
+                pieces[k] = flat[upto[at] : upto[at + len(ws)]]
+                at += len(ws)
+            ids, totals = np.concatenate(pieces), np.array([len(x) for x in pieces], np.int64)
+        return ids, totals
+
     def plain(self, text: str) -> list[str]:
-        if text.isascii() or _KNOWN.fullmatch(text):
+        if known_characters(text):
             return _WORD.findall(text)
         return [text[a:b] for _, (a, b) in self._spans(text)]
 
@@ -93,17 +155,55 @@ class Splitter:
         return self.tokenizer.pre_tokenizer.pre_tokenize_str(text)
 
     def encode(self, words: list[str]) -> list[bytes]:
-        """Little-endian 4-byte ids of each word, by the tokenizer itself."""
+        """Little-endian 4-byte ids of each word, by the tokenizer itself.
+
+        Many words go in one call, parted by a special token, which never joins its neighbours.
+        """
+        mark = next(iter(self.special), None)
+        if mark is None:
+            return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch(words, add_special_tokens=False)]
+        named = {s: self.tokenizer.token_to_id(s) for s in self.special}
         out: list[bytes] = []
         for at in range(0, len(words), ENCODE_ROWS):
             part = words[at : at + ENCODE_ROWS]
-            found = self.tokenizer.encode(part, is_pretokenized=True, add_special_tokens=False)
-            ids = np.array(found.ids, "<u4").tobytes()
-            ends = np.cumsum(np.bincount(np.array(found.word_ids, np.int64), minlength=len(part)) * 4).tolist()
-            out += [ids[a:b] for a, b in zip([0, *ends], ends, strict=False)]
+            joined = mark.join(["" if w in named else w for w in part])
+            ids = np.array(self.tokenizer.encode_batch_fast([joined], add_special_tokens=False)[0].ids, "<u4")
+            cuts = np.flatnonzero(ids == named[mark]) * 4
+            data = ids.tobytes()
+            out += [data[a:b] for a, b in zip([0, *(cuts + 4).tolist()], [*cuts.tolist(), len(data)], strict=True)]
+            for k, w in enumerate(part):
+                if w in named:
+                    out[at + k] = np.array([named[w]], "<u4").tobytes()
         return out
 
 
+def ragged(flat: np.ndarray, starts: np.ndarray, lengths: np.ndarray, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Stretches of ``flat`` one after the other, as ``index`` names them, and where each ends."""
+    size = lengths[index]
+    ends = np.cumsum(size)
+    at = np.arange(ends[-1] if len(ends) else 0, dtype=np.int32)
+    at -= np.repeat((ends - size - starts[index]).astype(np.int32), size)
+    return flat[at], ends
+
+
+class Dictionary:
+    """Ids of the words of a block, in arrays: words are found by a hash join of columns."""
+
+    def __init__(self, tables: list[pa.Table]):
+        self.words = pa.chunked_array([c for t in tables for c in t.column("word").chunks], pa.string()).combine_chunks()
+        ids = pa.chunked_array([c for t in tables for c in t.column("ids").chunks], pa.binary()).combine_chunks()
+        lengths = pc.binary_length(ids).to_numpy(zero_copy_only=False).astype(np.int64) // 4 if len(ids) else np.zeros(0, np.int64)
+        self.flat = np.frombuffer(b"".join(ids.to_pylist()), "<u4")
+        self.lengths, self.starts = lengths, np.cumsum(lengths) - lengths
+
+    def ids_of(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        found = pc.index_in(pa.array(words, pa.string()), value_set=self.words)
+        if found.null_count:
+            raise KeyError("a word of the block has no ids")
+        index = found.to_numpy(zero_copy_only=False)
+        return self.lengths[index], ragged(self.flat, self.starts, self.lengths, index)[0]
+
+
 _splitters: dict[str, Splitter] = {}
 
 
@@ -117,18 +217,10 @@ def splitter(path: str) -> Splitter:
 # -- encoding -----------------------------------------------------------------------------------------
 
 
-def _join_parts(parts: list[bytes]) -> pa.Array:
-    """An int list array from little-endian id bytes, one entry per row."""
-    lengths = np.fromiter((len(p) // 4 for p in parts), np.int64, len(parts))
-    offsets = np.zeros(len(parts) + 1, np.int32)
-    np.cumsum(lengths, out=offsets[1:])
-    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(parts), np.int32)))
-
-
 def packed(batches: list[pa.RecordBatch]) -> bytes:
     """Arrow batches as one compressed stream."""
     sink = pa.BufferOutputStream()
-    with pa.ipc.new_stream(sink, batches[0].schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", 3))) as out:
+    with pa.ipc.new_stream(sink, batches[0].schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", 6))) as out:
         for batch in batches:
             out.write_batch(batch)
     return sink.getvalue().to_pybytes()
@@ -152,7 +244,7 @@ def encode(docs: DataFrame, ident: str = "doc_id", text: str = "text", tokenizer
             held.clear()
             return pa.record_batch(out)
 
-        for batch in slices(batches, 256):
+        for batch in slices(batches, TEXT_ROWS):
             held.append(pa.record_batch({"ident": batch.column(0), "text": batch.column(1)}))
             size += batch.column(1).nbytes
             if size >= block_bytes:
@@ -165,9 +257,8 @@ def encode(docs: DataFrame, ident: str = "doc_id", text: str = "text", tokenizer
         split = splitter(path)
         for batch in slices(batches, 1):
             words: set[str] = set()
-            for part in unpacked(batch.column(1)[0].as_py()).column("text").chunks:
-                for t in part.to_pylist():
-                    words.update(split.words(t or ""))
+            for part in slices(unpacked(batch.column(1)[0].as_py()).to_batches(), TEXT_ROWS):
+                words |= split.distinct_words(part.column("text"))
             dealt: list[list[str]] = [[] for _ in range(shares)]
             for w in words:
                 dealt[zlib.crc32(w.encode()) % shares].append(w)
@@ -192,14 +283,14 @@ def encode(docs: DataFrame, ident: str = "doc_id", text: str = "text", tokenizer
             yield pa.record_batch({"block": batch.column(0), "dictionary": pa.array([rows], pa.binary())})
 
     def joined(blocks: pa.Table, shares: pa.Table) -> pa.Table:
-        split, ids = splitter(path), {}
-        for data in shares.column("dictionary"):
-            rows = unpacked(data.as_py())
-            ids.update(zip(rows.column("word").to_pylist(), rows.column("ids").to_pylist(), strict=True))
+        split = splitter(path)
+        dictionary = Dictionary([unpacked(data.as_py()) for data in shares.column("dictionary")])
         idents, lists = [], []
         for data in blocks.column("texts"):
-            for batch in slices(unpacked(data.as_py()).to_batches(), 256):
-                lists.append(_join_parts([b"".join([ids[w] for w in split.words(t or "")]) for t in batch.column("text").to_pylist()]))
+            for batch in slices(unpacked(data.as_py()).to_batches(), TEXT_ROWS):
+                flat, lengths = split.encode_texts(batch.column("text"), dictionary.ids_of)
+                offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32)
+                lists.append(pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.view(np.int32))))
                 idents.append(batch.column("ident"))
         return pa.table({ident: pa.chunked_array(idents), "ids": pa.chunked_array(lists)})
 
@@ -237,14 +328,16 @@ def piece_table(spark: SparkSession, tokenizer: str | None = None) -> DataFrame:
 _pieces: dict[str, list[bytes]] = {}
 
 
-def decode(encoded: DataFrame, ident: str = "doc_id", ids: str = "ids", tokenizer: str | None = None) -> DataFrame:
+def decode(encoded: DataFrame, ident: str = "doc_id", ids: str = "ids", tokenizer: str | None = None, then: Callable[[pa.ListArray, list[bytes]], dict[str, pa.Array]] | None = None, schema: str = "ids array<int>, text string") -> DataFrame:
     """``(ident, ids, text)``: ids joined to pieces by position, invalid UTF-8 replaced.
 
     The piece table is as large as the vocabulary (50 thousand rows), whatever the input, so each
     worker holds it and the join moves no rows. Ids outside it decode to nothing, as do nulls.
+    ``then`` makes other columns (of ``schema``) out of ids and decoded UTF-8 where they are.
     """
     path = tokenizer or default_tokenizer()
     kind = encoded.schema[ident].dataType.simpleString()
+    then = then or (lambda lists, texts: {"ids": lists, "text": pa.array(texts, pa.binary()).cast(pa.string())})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if path not in _pieces:
@@ -255,10 +348,10 @@ def decode(encoded: DataFrame, ident: str = "doc_id", ids: str = "ids", tokenize
             flat, ends = flattened(lists)
             flat[(flat < 0) | (flat >= len(piece) - 1)] = len(piece) - 1
             parts = [piece[i] for i in flat.tolist()]
-            texts = [b"".join(parts[a:b]).decode("utf-8", "replace") for a, b in zip([0, *ends], ends, strict=False)]
-            yield pa.record_batch({ident: batch.column(0), "ids": lists, "text": pa.array(texts, pa.string())})
+            texts = [b"".join(parts[a:b]).decode("utf-8", "replace").encode() for a, b in zip([0, *ends], ends, strict=False)]
+            yield pa.record_batch({ident: batch.column(0)} | then(lists, texts))
 
-    return encoded.select(ident, ids).mapInArrow(run, f"`{ident}` {kind}, ids array<int>, text string")
+    return encoded.select(ident, ids).mapInArrow(run, f"`{ident}` {kind}, {schema}")
 
 
 def flattened(lists: pa.ListArray) -> tuple[np.ndarray, list[int]]:
@@ -270,29 +363,23 @@ def flattened(lists: pa.ListArray) -> tuple[np.ndarray, list[int]]:
 # -- registered query ---------------------------------------------------------------------------------
 
 
-def digests(decoded: DataFrame, ident: str) -> DataFrame:
-    """``(ident, n_tokens, ids_sha256, decoded_sha256)`` of decoded rows."""
-    kind = decoded.schema[ident].dataType.simpleString()
+_shown: dict[int, str] = {}
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shown: dict[int, str] = {}
-        for batch in slices(batches, 256):
-            flat, ends = flattened(batch.column(1))
-            for i in set(flat.tolist()) - shown.keys():
-                shown[i] = str(i)
-            names = [shown[i] for i in flat.tolist()]
-            starts = [0, *ends]
-            listed = [hashlib.sha256(",".join(names[a:b]).encode()).hexdigest() for a, b in zip(starts, ends, strict=False)]
-            back = [hashlib.sha256(t).hexdigest() for t in raw_bytes(batch.column(2))]
-            sizes = pa.array(np.diff(np.array(starts, np.int64)))
-            yield pa.record_batch({ident: batch.column(0), "n_tokens": sizes, "ids_sha256": pa.array(listed, pa.string()), "decoded_sha256": pa.array(back, pa.string())})
 
-    return decoded.mapInArrow(run, f"`{ident}` {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
+def digests(lists: pa.ListArray, texts: list[bytes]) -> dict[str, pa.Array]:
+    """Number and digest of ids (as decimals with commas between), and digest of the decoded text."""
+    flat, ends = flattened(lists)
+    for i in set(flat.tolist()) - _shown.keys():
+        _shown[i] = str(i)
+    names, starts = [_shown[i] for i in flat.tolist()], [0, *ends]
+    listed = [hashlib.sha256(",".join(names[a:b]).encode()).hexdigest() for a, b in zip(starts, ends, strict=False)]
+    back = [hashlib.sha256(t).hexdigest() for t in texts]
+    return {"n_tokens": pa.array(np.diff(np.array(starts, np.int64))), "ids_sha256": pa.array(listed, pa.string()), "decoded_sha256": pa.array(back, pa.string())}
 
 
 def op9_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Digests of all documents' ids and of what they decode to."""
-    return digests(decode(encode(table(spark, sf_dir, "documents"))), "doc_id")
+    return decode(encode(table(spark, sf_dir, "documents")), then=digests, schema="n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 QUERIES = {"op9_bpe_round_trip": op9_bpe_round_trip}
