@@ -16,7 +16,7 @@ from __future__ import annotations
 
 import struct
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -24,17 +24,17 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .bpe import default_tokenizer, splitter
+from .bpe import TEXT_ROWS, default_tokenizer, splitter
 from .common import slices, stage_path, staged, table
 
 SCALE_BITS = 20
-LANES = 1024
-FRAME_IDS = 1 << 17
+LANES = 2048
+FRAME_IDS = 1 << 18
 CHECKPOINT = 64
 LOW = np.uint64(1 << 31)
 MAGIC = b"RNSF"
-#: Words that a worker remembers the ids of; beyond it the memory starts anew.
-MEMO_WORDS = 400_000
+#: Words that a worker remembers the ids of before the oldest half goes.
+MEMO_WORDS = 200_000
 _HEAD = struct.Struct("<4sHHIIIIII")
 
 
@@ -185,62 +185,87 @@ class Frame:
 # -- tokenizing ---------------------------------------------------------------------------------------
 
 
-_memos: dict[str, dict[str, bytes]] = {}
+class Memory:
+    """Ids of words in two generations: what wasn't met since the last turn is forgotten at the next."""
 
+    def __init__(self, split) -> None:
+        self.split = split
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
 
-def ids_with_end(path: str, texts: list[str], end: int) -> list[bytes]:
-    """Little-endian ids of each text with the end id after them; a worker remembers words' ids."""
-    split, memo = splitter(path), _memos.setdefault(path, {})
-    rows = [split.words(t) for t in texts]
-    fresh = list({w for r in rows for w in r if w not in memo})
-    known = memo
-    if len(memo) + len(fresh) > MEMO_WORDS:
-        known = _memos[path] = {w: memo[w] for r in rows for w in r if w in memo}
-    known |= dict(zip(fresh, split.encode(fresh), strict=True))
-    tail = struct.pack("<I", end)
-    return [b"".join([known[w] for w in r]) + tail for r in rows]
+    def ids_of(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        if len(self.young) > MEMO_WORDS:
+            self.old, self.young = self.young, {}
+        young, old, fresh = self.young, self.old, []
+        for w in set(words) - young.keys():
+            if (ids := old.get(w)) is not None:
+                young[w] = ids
+            else:
+                fresh.append(w)
+        young.update(zip(fresh, self.split.encode(fresh), strict=True))
+        parts = [young[w] for w in words]
+        return np.fromiter(map(len, parts), np.int64, len(parts)) // 4, np.frombuffer(b"".join(parts), "<u4")
+
+
+_memories: dict[str, Memory] = {}
+
+
+def ids_with_end(path: str, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ids of all texts in a row, each text's with the end id after them, and how many these are."""
+    split = splitter(path)
+    ids, lengths = split.encode_texts(texts, _memories.setdefault(path, Memory(split)).ids_of)
+    return np.insert(ids, np.cumsum(lengths), end), lengths + 1
+
+
+PLAIN = "range_no int, piece_no long, before long, idents array<{}>, lengths binary, ids binary, seen binary"
 
 
 def tokenized(ranged: DataFrame, ident: str, path: str, end: int) -> DataFrame:
-    """``(ident, ids binary, range_no, row_no, before)`` of rows that are dealt to ranges and sorted.
+    """Rows of PLAIN: pieces of whole documents, in order, of rows that are dealt to ranges and sorted.
 
-    ``row_no`` counts the rows and ``before`` the ids in a range up to the row.
+    A piece becomes a frame. ``before`` counts the ids in a range up to the piece; the last row of
+    a range has no piece, but ``seen``: how often each id was met.
     """
     kind = ranged.schema[ident].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        range_no, row, before = TaskContext.get().partitionId(), 0, 0
-        for batch in slices(batches, 512):
-            ids = ids_with_end(path, [t or "" for t in batch.column(1).to_pylist()], end)
-            lengths = np.array([len(x) // 4 for x in ids], np.int64)
-            yield pa.record_batch(
-                {
-                    ident: batch.column(0),
-                    "ids": pa.array([planes(x) for x in ids], pa.binary()),
-                    "range_no": pa.array(np.full(len(ids), range_no, np.int32)),
-                    "row_no": pa.array(np.arange(row, row + len(ids))),
-                    "before": pa.array(before + np.cumsum(lengths) - lengths),
-                }
-            )
-            row += len(ids)
-            before += int(lengths.sum())
-
-    return ranged.mapInArrow(run, f"`{ident}` {kind}, ids binary, range_no int, row_no long, before long")
-
-
-def planes(ids: bytes) -> bytes:
+        range_no, piece, before, id_type = TaskContext.get().partitionId(), 0, 0, None
+        seen = np.zeros(0, np.int64)
+        for batch in slices(batches, TEXT_ROWS):
+            idents, id_type = batch.column(0), batch.column(0).type
+            ids, lengths = ids_with_end(path, batch.column(1), end)
+            more = np.bincount(ids)
+            seen = np.pad(seen, (0, max(0, len(more) - len(seen))))
+            seen[: len(more)] += more
+            ends = np.cumsum(lengths)
+            starts = ends - lengths
+            cuts = [*np.flatnonzero(np.diff(starts // FRAME_IDS, prepend=-1)).tolist(), len(lengths)]
+            for lo, hi in zip(cuts, cuts[1:], strict=False):
+                a, b = int(starts[lo]), int(ends[hi - 1])
+                yield _plain_row(range_no, piece, before + a, idents.slice(lo, hi - lo), lengths[lo:hi].astype("<u4").tobytes(), planes(ids[a:b]), None)
+                piece += 1
+            before += int(ends[-1])
+        if piece:
+            yield _plain_row(range_no, -1, 0, pa.nulls(0, id_type), None, None, seen.tobytes())
+
+    return ranged.mapInArrow(run, PLAIN.format(kind))
+
+
+def _plain_row(range_no: int, piece: int, before: int, idents: pa.Array, lengths: bytes | None, ids: bytes | None, seen: bytes | None) -> pa.RecordBatch:
+    named = pa.ListArray.from_arrays(pa.array([0, len(idents)], pa.int32()), idents)
+    columns = [pa.array([range_no], pa.int32()), pa.array([piece], pa.int64()), pa.array([before], pa.int64()), named, *(pa.array([x], pa.binary()) for x in (lengths, ids, seen))]
+    return pa.RecordBatch.from_arrays(columns, names=["range_no", "piece_no", "before", "idents", "lengths", "ids", "seen"])
+
+
+def planes(ids: np.ndarray) -> bytes:
     """Bytes of ids sorted by place value: these compress better and high places are mostly zero."""
-    cut = np.frombuffer(ids, np.uint8).reshape(-1, 4).T
-    top = 4 if cut[3].any() else 3 if cut[2].any() else 2
-    return bytes([top]) + cut[:top].tobytes()
+    top = 2 if ids.max() < 1 << 16 else 4
+    return bytes([top]) + ids.astype(f"<u{top}").view(np.uint8).reshape(-1, top).T.tobytes()
 
 
 def unplaned(data: bytes) -> np.ndarray:
     top = data[0]
-    cut = np.frombuffer(data, np.uint8, offset=1).reshape(top, -1)
-    out = np.zeros((cut.shape[1], 4), np.uint8)
-    out[:, :top] = cut.T
-    return out.view("<u4").ravel()
+    return np.frombuffer(data, np.uint8, offset=1).reshape(top, -1).T.copy().view(f"<u{top}").ravel().astype(np.uint32)
 
 
 # -- files --------------------------------------------------------------------------------------------
@@ -249,10 +274,9 @@ def unplaned(data: bytes) -> np.ndarray:
 def write_token_files(docs: DataFrame, path: str, ident: str = "doc_id", text: str = "text", tokenizer: str | None = None, end: int = 0) -> None:
     """Encodes ``docs`` in ascending ``ident`` order to ``path``/frames and its table to ``path``/table.
 
-    Texts are dealt to ranges of ids and sorted once; their ids are written once, in that order,
-    while they are tokenized, and read back twice: to count them and to code them. A frame is cut
-    where a reader's split ends, so coding needs no exchange. Frame rows carry their range, their
-    first row and the ids before them in the range: readers know offsets without decoding.
+    Texts are dealt to ranges of ids and sorted once; the pieces that become frames are written
+    while they are tokenized and counted, and read back by the coder, without a further exchange.
+    Frame rows carry their range and the ids before them in it: readers know offsets undecoded.
     """
     spark = docs.sparkSession
     kind = docs.schema[ident].dataType.simpleString()
@@ -260,49 +284,26 @@ def write_token_files(docs: DataFrame, path: str, ident: str = "doc_id", text: s
     plain = staged(tokenized(ranged, ident, tokenizer or default_tokenizer(), end), "ids", compression="zstd")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen = np.zeros(0, np.int64)
-        for batch in slices(batches, 1024):
-            more = np.bincount(np.concatenate([unplaned(x) for x in batch.column(0).to_pylist()]))
-            seen = np.pad(seen, (0, max(0, len(more) - len(seen))))
-            seen[: len(more)] += more
-        at = np.flatnonzero(seen)
-        yield pa.record_batch({"id": pa.array(at, pa.int64()), "n": pa.array(seen[at], pa.int64())})
-
-    plain.select("ids").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).write.parquet(f"{path}/table")
+        for batch in slices(batches, 16):
+            for data in batch.column(0).to_pylist():
+                seen = np.frombuffer(data, np.int64)
+                at = np.flatnonzero(seen)
+                yield pa.record_batch({"id": pa.array(at, pa.int64()), "n": pa.array(seen[at])})
+
+    counted = plain.where(F.col("seen").isNotNull()).select("seen").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
+    counted.write.parquet(f"{path}/table")
     freq = spark.sparkContext.broadcast(_counts(spark, path))
 
     def frames(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        _memories.clear()  # a worker that tokenized before is done with it
         shared = FrequencyTable(freq.value)
-        held: list[tuple] = []
-        size, follows, id_type = 0, None, None
-
-        def close() -> pa.RecordBatch:
-            ids = [x for _, x, _, _, _ in held]
-            lengths = np.array([len(x) for x in ids], np.int64)
-            out = {
-                "range_no": pa.array([held[0][2]], pa.int32()),
-                "row_no": pa.array([held[0][3]], pa.int64()),
-                "before": pa.array([held[0][4]], pa.int64()),
-                "idents": pa.array([[i for i, *_ in held]], pa.list_(id_type)),
-                "n_ids": pa.array([int(lengths.sum())], pa.int64()),
-                "frame": pa.array([pack_frame(lengths, np.concatenate(ids), shared)], pa.binary()),
-            }
-            held.clear()
-            return pa.record_batch(out)
-
-        for batch in slices(batches, 256):
-            id_type = batch.column(0).type
-            for i, x, r, row, before in zip(*(batch.column(k).to_pylist() for k in range(5)), strict=True):
-                if held and ((r, row) != follows or size >= FRAME_IDS):
-                    yield close()
-                    size = 0
-                held.append((i, unplaned(x), r, row, before))
-                follows = (r, row + 1)
-                size += len(held[-1][1])
-        if held:
-            yield close()
-
-    out = plain.mapInArrow(frames, f"range_no int, row_no long, before long, idents array<{kind}>, n_ids long, frame binary")
+        for batch in slices(batches, 1):
+            ids, lengths = unplaned(batch.column(5)[0].as_py()), np.frombuffer(batch.column(4)[0].as_py(), "<u4")
+            added = [pa.array([len(ids)], pa.int64()), pa.array([pack_frame(lengths, ids, shared)], pa.binary())]
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(4)), *added], names=["range_no", "piece_no", "before", "idents", "n_ids", "frame"])
+
+    pieces = plain.where(F.col("seen").isNull()).select("range_no", "piece_no", "before", "idents", "lengths", "ids")
+    out = pieces.mapInArrow(frames, f"range_no int, piece_no long, before long, idents array<{kind}>, n_ids long, frame binary")
     out.write.option("compression", "uncompressed").parquet(f"{path}/frames")
 
 
@@ -314,12 +315,13 @@ def _counts(spark: SparkSession, path: str) -> np.ndarray:
     return counts
 
 
-def read_token_files(spark: SparkSession, path: str, ident: str = "doc_id") -> DataFrame:
+def read_token_files(spark: SparkSession, path: str, ident: str = "doc_id", then: Callable[[np.ndarray, np.ndarray], dict[str, pa.Array]] | None = None, schema: str = "ids array<int>") -> DataFrame:
     """``(ident, start, n_tokens, ids array<int>)`` of each document, decoded from the files.
 
     ``start`` is the number of ids of all documents before it: ids before its range, then those
     before its frame. Ranges are as many as an exchange has partitions, so their starts are small
-    enough to broadcast whatever the input; frames aren't moved.
+    enough to broadcast whatever the input; frames aren't moved. ``then`` makes other columns (of
+    ``schema``) out of a frame's ids and the documents' bounds in it, where it is decoded.
     """
     frames = spark.read.parquet(f"{path}/frames")
     kind = frames.schema["idents"].dataType.elementType.simpleString()
@@ -327,41 +329,35 @@ def read_token_files(spark: SparkSession, path: str, ident: str = "doc_id") -> D
     ranges = frames.groupBy("range_no").agg(F.sum("n_ids").alias("range_ids"))
     ranges = ranges.select("range_no", (F.sum("range_ids").over(Window.orderBy("range_no")) - F.col("range_ids")).alias("range_start"))
     placed = frames.join(F.broadcast(ranges), "range_no").select("idents", "frame", (F.col("range_start") + F.col("before")).alias("frame_start"))
+    then = then or (lambda ids, ends: {"ids": pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids.view(np.int32)))})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        _memories.clear()
         shared = FrequencyTable(freq.value)
         for batch in slices(batches, 1):
             frame = Frame(batch.column(1)[0].as_py(), shared)
-            ids, n = frame.ids(), frame.lengths.astype(np.int64)
+            n = frame.lengths.astype(np.int64)
             ends = np.concatenate([[0], np.cumsum(n)])
-            yield pa.record_batch(
-                {
-                    ident: batch.column(0).flatten(),
-                    "start": pa.array(ends[:-1] + batch.column(2)[0].as_py(), pa.int64()),
-                    "n_tokens": pa.array(n),
-                    "ids": pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids.astype(np.int32))),
-                }
-            )
+            yield pa.record_batch({ident: batch.column(0).flatten(), "start": pa.array(ends[:-1] + batch.column(2)[0].as_py(), pa.int64()), "n_tokens": pa.array(n)} | then(frame.ids(), ends))
 
-    return placed.mapInArrow(run, f"`{ident}` {kind}, start long, n_tokens long, ids array<int>")
+    return placed.mapInArrow(run, f"`{ident}` {kind}, start long, n_tokens long, {schema}")
 
 
 # -- registered query ---------------------------------------------------------------------------------
 
 
+def checksums(ids: np.ndarray, ends: np.ndarray) -> dict[str, pa.Array]:
+    """The checksum of each document's ids as little-endian 32-bit numbers."""
+    data = memoryview(np.ascontiguousarray(ids.astype("<u4", copy=False)).view(np.uint8))
+    at = (ends * 4).tolist()
+    return {"ids_crc32": pa.array([zlib.crc32(data[a:b]) for a, b in zip(at, at[1:], strict=False)], pa.int64())}
+
+
 def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Writes all documents' ids to token files in the shared folder and describes what reads back."""
     path = stage_path(spark, "token-files")
     write_token_files(table(spark, sf_dir, "documents"), path)
-
-    def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, 1024):
-            lists = batch.column(3)
-            ids, ends = lists.values.to_numpy().astype("<u4"), lists.offsets.to_numpy()
-            crc = [zlib.crc32(ids[a:b].tobytes()) for a, b in zip(ends, ends[1:], strict=False)]
-            yield pa.record_batch({"doc_id": batch.column(0), "start": batch.column(1), "n_tokens": batch.column(2), "ids_crc32": pa.array(crc, pa.int64())})
-
-    return read_token_files(spark, path).mapInArrow(sums, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return read_token_files(spark, path, then=checksums, schema="ids_crc32 long")
 
 
 QUERIES = {"op5_token_files": op5_token_files}
