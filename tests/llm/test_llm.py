@@ -7,6 +7,7 @@ import zlib
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -211,8 +212,7 @@ def test_recurring_passages_go_and_copies_stay(spark):
 
 
 def test_template_tree_merges_variable_fields(spark, monkeypatch):
-    lines = ["user %s logged in from the east gate today" % n for n in ("ann", "bob", "eve")] + ["user ann left by the north door without her keys"]
-    monkeypatch.setattr(linededup, "DEPTH", 1)
+    lines = ["user logged in as %s from the east gate" % n for n in ("ann", "bob", "eve")] + ["somebody left by the north door without any keys"]
     docs = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
     rows = linededup.line_rows(docs)
     found = linededup.templates(docs, rows).collect()
@@ -348,12 +348,22 @@ def test_words_are_the_tokenizers(spark):
     split = bpe.splitter(bpe.default_tokenizer())
     rng = np.random.default_rng(2)
     letters = list("ab Z9'\n\t\r .,-_\x0b\x1c\x85\xa0²½éßǆɏ…—€") + ["  ", "'s", "'re", "<|endoftext|>", "漢", "😀", " ", "́", "ก", "٣", "ⅷ"]
+    texts = []
     for _ in range(3000):
         text = "".join(letters[k] for k in rng.integers(0, len(letters), rng.integers(0, 30)))
         expected = split.tokenizer.encode(text, add_special_tokens=False).ids
         words = split.words(text)
         assert "".join(words) == text and np.frombuffer(b"".join(split.encode(words)), "<u4").tolist() == expected
-        assert [w for r in split.runs(text) for w in split.run_words(r)] == words
+        texts.append(text)
+
+    def ids_of(words):
+        coded = split.encode(words)
+        return np.array([len(c) // 4 for c in coded], np.int64), np.frombuffer(b"".join(coded), "<u4")
+
+    ids, lengths = split.encode_texts(pa.array([*texts, None]), ids_of)
+    for text, got in zip([*texts, ""], np.split(ids, np.cumsum(lengths)[:-1]), strict=True):
+        assert got.tolist() == split.tokenizer.encode(text, add_special_tokens=False).ids
+    assert split.distinct_words(pa.array(texts)) == {w for t in texts for w in split.words(t)}
 
 
 def test_round_trip_query(spark, sf):
