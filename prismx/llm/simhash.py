@@ -83,7 +83,7 @@ def widened(hashes: np.ndarray) -> np.ndarray:
         z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
         z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
         out[:, k] = z ^ (z >> np.uint64(31))
-    return out.view(np.uint8).reshape(len(h), -1)
+    return out.view(np.uint8).reshape(len(h), WIDE_BITS // 8)
 
 
 def segments(words: list[bytes], shingle: int) -> list[int]:
@@ -354,7 +354,7 @@ def simhash_classes(docs: DataFrame, ident: str = "doc_id", text: str = "text",
     return prints.join(classes, "fp").select(ident, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def near_copies(docs: DataFrame, ident: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8, distance: int = 2) -> DataFrame:
+def near_copies(docs: DataFrame, ident: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8, distance: int = 1) -> DataFrame:
     """``(text_key, class_key)`` of every distinct text that is a near copy of another one.
 
     Whole-text fingerprints of word shingles differ in ten or more bits at a similarity of 0.8,
