@@ -24,17 +24,17 @@ from pyspark.sql import functions as F
 
 from .common import slices, staged, table
 
-NEIGHBOURS = 16
+NEIGHBOURS = 24
 #: Neighbours and backward neighbours of a node that are compared in a round.
-JOINED = 10
+JOINED = 20
 #: Best backward neighbours that a search may walk to.
-BACKWARD = 20
-TABLES = 6
-CHUNK_ROWS = 768
+BACKWARD = 24
+TABLES = 8
+CHUNK_ROWS = 2048
 ROUNDS = 3
 #: Nodes that a search remembers and must have expanded at its end, and how many it expands a round.
-LIST = 64
-EXPAND = 16
+LIST = 224
+EXPAND = 56
 MOST_STEPS = 12
 SEED = 7
 
