@@ -19,19 +19,23 @@ whatever their names; an empty table gives an empty result.
 from __future__ import annotations
 
 import re
+from bisect import bisect_left
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import free_name, raw_bytes, slices, staged, table, text_key
 
-#: Leading tokens that lead to a leaf; a leaf of over LEAF_LINES distinct lines is parted by twice as many, and so on.
+#: Leading tokens that lead to a leaf.
 DEPTH = 3
+#: Distinct lines of a leaf that one task compares; a larger leaf is compared block against block, to the same templates.
 LEAF_LINES = 4096
+#: Blocks that a round of a large leaf may take its templates from, at most.
+MOST_BLOCKS = 16
 #: Bits that tell which leaves have several lines, as a power of two (8 MB).
 LEAF_BITS = 26
 #: Lines that a task remembers to have sent.
@@ -97,8 +101,7 @@ def templates(docs: DataFrame, lines: DataFrame, text: str = "text", least_token
     """``(line_hash, template)`` of the distinct lines that share a template with another one.
 
     Only lines of leaves with several distinct lines are compared. Leaves that are too large for
-    one task are parted by twice as many leading tokens, again and again, until they fit (lines
-    that agree on all tokens are equal), so what a task gets is bounded.
+    one task go to :func:`_large_templates`, which gives the templates that one task would.
     """
     shared = docs.sparkSession.sparkContext.broadcast(_shared_leaves(lines, least_tokens))
 
@@ -121,20 +124,9 @@ def templates(docs: DataFrame, lines: DataFrame, text: str = "text", least_token
     counts = lines.groupBy("line_hash").agg(F.count("*").alias("n"))
     held = docs.select(text).mapInArrow(run, "leaf long, line_hash long, codes binary").dropDuplicates(["line_hash"]).join(counts, "line_hash")
     held = staged(held, "leaf-lines")
-    ready, depth = [], DEPTH
-    while True:
-        sizes = held.groupBy("leaf").agg(F.count("*").alias("size")).where("size > 1")
-        held = held.join(sizes, "leaf")
-        ready.append(held.where(F.col("size") <= LEAF_LINES).drop("size"))
-        held = held.where(F.col("size") > LEAF_LINES).drop("size")
-        if held.isEmpty():
-            break
-        depth *= 2
-        held = staged(held.withColumn("leaf", F.xxhash64("leaf", F.substring("codes", 1, 4 * depth))), "parted-lines")
-    every = ready[0]
-    for more in ready[1:]:
-        every = every.unionByName(more)
-    every = every.select("leaf", "n", "line_hash", "codes").repartition("leaf").sortWithinPartitions("leaf", F.desc("n"), "line_hash")
+    sizes = held.groupBy("leaf").agg(F.count("*").alias("size")).where("size > 1")
+    sized = held.join(sizes, "leaf").select("leaf", "n", "line_hash", "codes", "size")
+    every = _in_order(sized.where(F.col("size") <= LEAF_LINES).drop("size"))
 
     def group(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         leaf, rows, names, members, homes = None, None, [], [], []
@@ -168,7 +160,95 @@ def templates(docs: DataFrame, lines: DataFrame, text: str = "text", least_token
                 homes.append(line)
         yield from told()
 
-    return every.mapInArrow(group, "line_hash long, template long")
+    small = every.mapInArrow(group, "line_hash long, template long")
+    large = staged(sized.where(F.col("size") > LEAF_LINES), "large-leaves")
+    return small if large.isEmpty() else small.unionByName(_large_templates(large))
+
+
+def _in_order(lines: DataFrame) -> DataFrame:
+    """Leaf by leaf, the more frequent line first, then the smaller hash: the order that templates are found in."""
+    return lines.repartition("leaf").sortWithinPartitions("leaf", F.desc("n"), "line_hash")
+
+
+def _large_templates(large: DataFrame) -> DataFrame:
+    """``(line_hash, template)`` as in :func:`templates`, for leaves of any size.
+
+    A round takes the first undecided lines of each leaf; those that agree with no earlier line of
+    a template's own are new templates, and all lines of the leaf, dealt to blocks, are compared
+    with them. What then agrees with no template is undecided still. Each line goes to the template
+    before it that it agrees with best, whichever round found that, so blocks change no result.
+    """
+    rest, most, found = large, LEAF_LINES, []
+    while not rest.isEmpty():
+        rank = F.row_number().over(Window.partitionBy("leaf").orderBy(F.desc("n"), "line_hash"))
+        first = staged(rest.withColumn("rank", rank).where(F.col("rank") <= most).drop("rank", "size"), "first-lines")
+        lead = staged(_in_order(first).mapInArrow(_leaders, first.schema), "leaders")
+        near = staged(_nearest(large, lead), "nearest")
+        found.append(near)
+        rest = staged(rest.join(first.select("line_hash"), "line_hash", "left_anti").join(near.select("line_hash"), "line_hash", "left_anti").select(*large.columns), "undecided")
+        most = min(2 * most, MOST_BLOCKS * LEAF_LINES)
+    every = found[0]
+    for more in found[1:]:
+        every = every.unionByName(more)
+    homes = every.groupBy("line_hash").agg(F.min_by("template", F.struct(-F.col("agree"), -F.col("n"), F.col("template"))).alias("template"))
+    homes = staged(homes, "homes")
+    return homes.unionByName(homes.select(F.col("template").alias("line_hash"), "template").distinct())
+
+
+def _leaders(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The lines, sorted by leaf and order, that agree with no line before them that is returned."""
+    leaf, rows, count = None, None, 0
+    for batch in slices(batches, 1024):
+        keep = []
+        for k, (at, data) in enumerate(zip(batch.column(0).to_pylist(), batch.column(3).to_pylist(), strict=True)):
+            codes = np.frombuffer(data, np.uint32)
+            if at != leaf or len(codes) != rows.shape[1]:
+                leaf, rows, count = at, np.empty((16, len(codes)), np.uint32), 0
+            if count and ((rows[:count] == codes).mean(1) >= SIMILARITY).any():
+                continue
+            if count == len(rows):
+                rows = np.concatenate([rows, np.empty_like(rows)])
+            rows[count] = codes
+            count += 1
+            keep.append(k)
+        if keep:
+            yield batch.take(pa.array(keep, pa.int32()))
+
+
+def _nearest(lines: DataFrame, lead: DataFrame) -> DataFrame:
+    """``(line_hash, template, n, agree)``: of the leaders before a line, the one with most equal tokens (then the first), if it is a template of the line."""
+    blocks = lines.select("leaf", F.ceil(F.col("size") / LEAF_LINES).cast("int").alias("blocks")).distinct()
+    met = lead.join(blocks, "leaf").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    met = met.select("leaf", "block", F.lit(0).alias("kind"), "n", "line_hash", "codes")
+    block = F.pmod(F.xxhash64("line_hash"), F.ceil(F.col("size") / LEAF_LINES)).cast("int")
+    own = lines.join(lead.select("leaf").distinct(), "leaf", "left_semi").select("leaf", block.alias("block"), F.lit(1).alias("kind"), "n", "line_hash", "codes")
+    spot = ["leaf", "block"]
+    dealt = met.unionByName(own).repartition(*spot).sortWithinPartitions(*spot, "kind", F.desc("n"), "line_hash")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        where, order, codes, rows = None, [], [], None
+        for batch in slices(batches, 1024):
+            out = []
+            for leaf, spot, kind, n, line, data in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                if (leaf, spot) != where:
+                    where, order, codes, rows = (leaf, spot), [], [], None
+                if not kind:
+                    order.append((-n, line))
+                    codes.append(np.frombuffer(data, np.uint32))
+                    continue
+                if rows is None:
+                    rows = np.array(codes)
+                mine, before = np.frombuffer(data, np.uint32), bisect_left(order, (-n, line))
+                if not before or len(mine) != rows.shape[1]:
+                    continue
+                agree = (rows[:before] == mine).sum(1)
+                best = int(np.argmax(agree))
+                if agree[best] / len(mine) >= SIMILARITY:
+                    out.append((line, order[best][1], -order[best][0], int(agree[best])))
+            if out:
+                yield pa.record_batch({name: pa.array([o[k] for o in out], pa.int64()) for k, name in enumerate(("line_hash", "template", "n", "agree"))})
+
+    return dealt.mapInArrow(run, "line_hash long, template long, n long, agree long")
 
 
 def recurring_lines(docs: DataFrame, text: str = "text", least_votes: int = LEAST_VOTES, least_tokens: int = LEAST_TOKENS) -> DataFrame:

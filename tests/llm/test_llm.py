@@ -221,6 +221,19 @@ def test_template_tree_merges_variable_fields(spark, monkeypatch):
     assert linededup.templates(docs, rows).count() in (0, 2, 3)
 
 
+def test_parting_a_large_leaf_changes_no_template(spark, monkeypatch):
+    lines = ["user logged in as %s from the east gate" % n for n in ("ann", "bob", "eve", "joe", "kim", "lee", "may", "sue")]
+    rng = np.random.default_rng(4)
+    lines += ["a common start " + " ".join("pqr"[x] for x in rng.integers(0, 3, 6)) for _ in range(300)]
+    docs = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
+    rows = linededup.line_rows(docs)
+    whole = rows_of(linededup.templates(docs, rows).toPandas())
+    assert len(whole) > 100
+    for most in (2, 5, 40):
+        monkeypatch.setattr(linededup, "LEAF_LINES", most)
+        assert rows_of(linededup.templates(docs, rows).toPandas()) == whole
+
+
 # -- token files --------------------------------------------------------------------------------------
 
 
