@@ -32,11 +32,6 @@ SEED = 42
 BLOCK_ROWS = 4096
 #: Shingles hashed at once, so that a very long text needs little memory.
 CHUNK = 1 << 15
-#: Words of a segment end where a word's hash falls in one of so many classes.
-SEGMENT_WORDS = 20
-#: Segments of a document that are fingerprinted for the candidate search: those of the smallest hashes.
-SEGMENTS = 8
-WIDE_BITS = 256
 
 
 # -- fingerprints ---------------------------------------------------------------------------------
@@ -74,36 +69,6 @@ def fingerprint(text: bytes | None, shingle: int) -> int:
     return int.from_bytes(majority(shingle_hashes(words_of(text), shingle)), "big", signed=True)
 
 
-def widened(hashes: np.ndarray) -> np.ndarray:
-    """Each 64-bit hash spread to WIDE_BITS by mixing it with odd constants (a splitmix finaliser)."""
-    h = np.ascontiguousarray(hashes).view(">u8").ravel().astype(np.uint64)
-    out = np.empty((len(h), WIDE_BITS // 64), np.uint64)
-    for k in range(out.shape[1]):
-        z = h + np.uint64((0x9E3779B97F4A7C15 * (k + 1)) & (2**64 - 1))
-        z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-        z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-        out[:, k] = z ^ (z >> np.uint64(31))
-    return out.view(np.uint8).reshape(len(h), WIDE_BITS // 8)
-
-
-def segments(words: list[bytes], shingle: int) -> list[int]:
-    """Fingerprints of up to SEGMENTS content-defined segments of a text.
-
-    A segment ends after a word whose hash falls in one of SEGMENT_WORDS classes, so an edit
-    changes the segments it touches and no others; the segments with the smallest hashes are
-    chosen, hence near copies mostly choose the same ones. Very short texts are one segment.
-    """
-    cut = [k + 1 for k, w in enumerate(words) if xxhash.xxh32_intdigest(w) % SEGMENT_WORDS == 0]
-    edges = [0]
-    for k in [*cut, len(words)]:
-        if k - edges[-1] >= min(len(words), 2 * shingle):
-            edges.append(k)
-    if edges[-1] != len(words):
-        edges.append(len(words))
-    runs = sorted({xxhash.xxh64_intdigest(b" ".join(words[a:b]), SEED): (a, b) for a, b in zip(edges, edges[1:], strict=False)}.items())[:SEGMENTS]
-    return [int.from_bytes(majority(shingle_hashes(words[a:b], shingle)), "big", signed=True) for _, (a, b) in runs]
-
-
 # -- the generalised pigeonhole plan ----------------------------------------------------------------
 
 
@@ -231,11 +196,10 @@ def group_collisions(prints: DataFrame, column: str, groups: list[list[int]]) ->
 # -- buckets ----------------------------------------------------------------------------------------
 
 
-def forest(codes: np.ndarray, most: int, wide: np.ndarray | None = None, wide_most: int = 0) -> Iterator[tuple[int, int]]:
+def forest(codes: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
     """Links of a spanning forest over rows whose codes differ in ``most`` bits or fewer.
 
-    With ``wide``, its rows must differ in ``wide_most`` bits or fewer as well. Each row is
-    expanded once against the rows not reached yet.
+    Each row is expanded once against the rows not reached yet.
     """
     rest = np.arange(len(codes))
     while len(rest):
@@ -243,16 +207,13 @@ def forest(codes: np.ndarray, most: int, wide: np.ndarray | None = None, wide_mo
         while front and len(rest):
             at = front.pop()
             near = np.bitwise_count(codes[rest] ^ codes[at]) <= most
-            if wide is not None and near.any():
-                k = np.flatnonzero(near)
-                near[k] = np.bitwise_count(wide[rest[k]] ^ wide[at]).sum(1) <= wide_most
             for b in rest[near]:
                 yield at, int(b)
                 front.append(int(b))
             rest = rest[~near]
 
 
-def bucket_links(items: DataFrame, masks: list[int], code: str, ident: str, most: int, wide: str | None = None, wide_most: int = 0) -> DataFrame:
+def bucket_links(items: DataFrame, masks: list[int], code: str, ident: str, most: int) -> DataFrame:
     """``(a, b)`` links between ``ident`` values of items that meet in a bucket and pass the check.
 
     Buckets of one item are dropped by their counts. A bucket of over BLOCK_ROWS items is cut into
@@ -264,7 +225,7 @@ def bucket_links(items: DataFrame, masks: list[int], code: str, ident: str, most
     own = F.pmod(F.xxhash64(ident), F.col("blocks")).cast("int")
     met = keys.join(sizes, ["part", "key"]).withColumn("blocks", blocks).withColumn("own", own)
     met = met.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    met = met.select("part", "key", F.least("own", "other").alias("b1"), F.greatest("own", "other").alias("b2"), code, ident, *([wide] if wide else []))
+    met = met.select("part", "key", F.least("own", "other").alias("b1"), F.greatest("own", "other").alias("b2"), code, ident)
     spot = ["part", "key", "b1", "b2"]
     met = met.repartition(*spot).sortWithinPartitions(*spot)
 
@@ -275,7 +236,6 @@ def bucket_links(items: DataFrame, masks: list[int], code: str, ident: str, most
             where = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
             codes = batch.column(4).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
             ids = batch.column(5).to_numpy(zero_copy_only=False)
-            broad = np.frombuffer(b"".join(batch.column(6).to_pylist()), np.uint64).reshape(n, -1) if wide else None
             change = np.zeros(n, bool)
             for w in where:
                 change[1:] |= w[1:] != w[:-1]
@@ -283,7 +243,7 @@ def bucket_links(items: DataFrame, masks: list[int], code: str, ident: str, most
             a, b = [], []
             for lo, hi in zip(starts, starts[1:], strict=False):
                 if hi - lo > 1:
-                    for x, y in forest(codes[lo:hi], most, broad[lo:hi] if wide else None, wide_most):
+                    for x, y in forest(codes[lo:hi], most):
                         a.append(ids[lo + x])
                         b.append(ids[lo + y])
             if a:
@@ -354,38 +314,141 @@ def simhash_classes(docs: DataFrame, ident: str = "doc_id", text: str = "text",
     return prints.join(classes, "fp").select(ident, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def near_copies(docs: DataFrame, ident: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8, distance: int = 1) -> DataFrame:
-    """``(text_key, class_key)`` of every distinct text that is a near copy of another one.
+def shingle_set(text: bytes | None, shingle: int) -> np.ndarray:
+    """Sorted distinct shingle hashes; a text without words has one, zero."""
+    hashes = shingle_hashes(words_of(text), shingle)
+    return np.unique(hashes.view(">u8").ravel().astype(np.uint64)) if len(hashes) else np.zeros(1, np.uint64)
 
-    Whole-text fingerprints of word shingles differ in ten or more bits at a similarity of 0.8,
-    too far for any selective key, so the join runs on fingerprints of short content-defined
-    segments (``distance`` or fewer bits apart) and a candidate is verified on WIDE_BITS
-    fingerprints of the whole texts: their differing bits estimate the angle between the shingle
-    sets, and the bound is that of ``similarity`` (Jaccard) plus one standard deviation.
-    Equal texts share a key and cost one row. Keys are longs; class_key is the smallest of a class.
+
+def spread(hashes: np.ndarray) -> bytes:
+    """How many hashes fall in each class of their lowest bits; about four a class, so it's far shorter than they are."""
+    return np.bincount((hashes & np.uint64(_classes(len(hashes)) - 1)).astype(np.int64), minlength=_classes(len(hashes))).astype("<u2").tobytes()
+
+
+def _classes(size: int) -> int:
+    return 1 << max(2, (size // 4).bit_length())
+
+
+def most_common(x: bytes, y: bytes) -> tuple[int, int]:
+    """From two texts' :func:`spread`: the most hashes that they can share, and how many both have."""
+    a, b = np.frombuffer(x, "<u2").astype(np.int64), np.frombuffer(y, "<u2").astype(np.int64)
+    both, n = int(a.sum() + b.sum()), min(len(a), len(b))
+    return int(np.minimum(a.reshape(-1, n).sum(0), b.reshape(-1, n).sum(0)).sum()), both
+
+
+def prefix_rows(texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """``(node, h, at, size)``: the smallest shingle hashes of each text, how many stand before each, and how many the text has.
+
+    Two texts of ``similarity`` or more (Jaccard) share one of these, whatever the order of hashes:
+    the rest of either is too small to hold the whole overlap.
     """
-    cosine = 2 * similarity / (1 + similarity)
-    share = float(np.arccos(cosine) / np.pi)
-    bound = int(WIDE_BITS * share + (WIDE_BITS * share * (1 - share)) ** 0.5)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            keys, codes, wides = [], [], []
-            for key, t in zip(batch.column(0).to_pylist(), raw_bytes(batch.column(1)), strict=True):
-                words = words_of(t)
-                wide = majority(widened(shingle_hashes(words, shingle)))
-                for code in segments(words, shingle):
-                    keys.append(key)
-                    codes.append(code)
-                    wides.append(wide)
-            yield pa.record_batch({"node": pa.array(keys, pa.int64()), "fp": pa.array(codes, pa.int64()), "wide": pa.array(wides, pa.binary())})
+            sets = [shingle_set(t, shingle) for t in raw_bytes(batch.column(1))]
+            sizes = np.array([len(s) for s in sets])
+            counts = sizes - np.ceil(similarity * sizes - 1e-9).astype(np.int64) + 1
+            rows = {
+                "node": np.repeat(batch.column(0).to_numpy(), counts),
+                "h": np.concatenate([s[:n] for s, n in zip(sets, counts, strict=True)]).view(np.int64),
+                "at": np.concatenate([np.arange(n, dtype=np.int32) for n in counts]),
+                "size": np.repeat(sizes.astype(np.int32), counts),
+            }
+            yield pa.record_batch({name: pa.array(r) for name, r in rows.items()})
+
+    return texts.mapInArrow(run, "node long, h long, at int, size int")
+
+
+def verified(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """The ``(a, b)`` whose texts have a Jaccard similarity of ``similarity`` or more over all their shingles."""
 
+    def told(pairs: DataFrame, of: Callable[[np.ndarray], bytes], passes: Callable[[bytes, bytes], bool]) -> DataFrame:
+        def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in slices(batches):
+                yield pa.record_batch({"node": batch.column(0), "of": pa.array([of(shingle_set(t, shingle)) for t in raw_bytes(batch.column(1))], pa.binary())})
+
+        def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in slices(batches, 1024):
+                keep = [passes(x, y) for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
+                yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+        asked = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+        sets = staged(texts.join(asked, "node", "left_semi").mapInArrow(hashed, "node long, of binary").dropDuplicates(["node"]), "sets")
+        left, right = (sets.select(F.col("node").alias(c), F.col("of").alias(f"of_{c}")) for c in "ab")
+        return staged(pairs.join(left, "a").join(right, "b").select("a", "b", "of_a", "of_b").mapInArrow(compare, "a long, b long"), "pairs")
+
+    def enough(common: int, both: int) -> bool:
+        return common >= similarity * (both - common) - 1e-9
+
+    def alike(x: bytes, y: bytes) -> bool:
+        every = np.concatenate([np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)])
+        return enough(len(every) - len(np.unique(every)), len(every))
+
+    # Few pairs are left by what they can share at most, so few sets move.
+    close = told(staged(pairs, "pairs"), spread, lambda x, y: enough(*most_common(x, y)))
+    return told(close, lambda hashes: hashes.tobytes(), alike)
+
+
+def open_pairs(met: DataFrame, similarity: float) -> DataFrame:
+    """``(a, b)`` of all texts that share a prefix hash, may be similar enough by their sizes, and have different roots.
+
+    Where ``h`` is the smallest hash two texts share, their overlap is at most one and what either
+    has after it. A bucket of over BLOCK_ROWS texts is compared block against block.
+    """
+    sizes = met.groupBy("h").agg(F.ceil(F.count("*") / BLOCK_ROWS).cast("int").alias("blocks"), (F.min("root") != F.max("root")).alias("open")).where("open").drop("open")
+    dealt = met.join(sizes, "h").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select("h", F.least("own", "other").alias("b1"), F.greatest("own", "other").alias("b2"), "node", "root", "at", "size")
+    spot = ["h", "b1", "b2"]
+    dealt = dealt.repartition(*spot).sortWithinPartitions(*spot)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in _whole_groups(batches, [], spot):
+            *where, node, root, at, size = [c.to_numpy() for c in batch.columns]
+            rest = size - at
+            change = np.zeros(len(node), bool)
+            for w in where:
+                change[1:] |= w[1:] != w[:-1]
+            starts = [0, *np.flatnonzero(change), len(node)]
+            a, b, pairs = [], [], 0
+            for lo, hi in zip(starts, starts[1:], strict=False):
+                for k in range(lo, hi - 1):
+                    other = slice(k + 1, hi)
+                    least = similarity / (1 + similarity) * (size[k] + size[other]) - 1e-9
+                    far = np.flatnonzero((root[other] != root[k]) & (np.minimum(rest[k], rest[other]) >= least)) + k + 1
+                    a.append(np.minimum(node[far], node[k]))
+                    b.append(np.maximum(node[far], node[k]))
+                    pairs += len(far)
+                    if pairs > 1 << 16:
+                        yield pa.record_batch({"a": pa.array(np.concatenate(a)), "b": pa.array(np.concatenate(b))})
+                        a, b, pairs = [], [], 0
+            if pairs:
+                yield pa.record_batch({"a": pa.array(np.concatenate(a)), "b": pa.array(np.concatenate(b))})
+
+    return dealt.mapInArrow(run, "a long, b long").distinct()
+
+
+def near_copies(docs: DataFrame, ident: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """``(text_key, class_key)`` of every distinct text that is a near copy of another one.
+
+    Near copies have a Jaccard similarity of ``similarity`` or more over their sets of word
+    shingles; classes are what links between them connect. Candidates share a hash of the prefix
+    of their sets (:func:`prefix_rows`), which no such pair can miss, and each is verified on the
+    whole sets. Texts are first compared with one text of each bucket; after that only pairs
+    that are in different classes yet are compared, so a large class costs no pair of its own.
+    Equal texts share a key and cost one row. Keys are longs; class_key is the smallest of a class.
+    """
     texts = docs.select(near_key(text).alias("node"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    items = staged(texts.mapInArrow(run, "node long, fp long, wide binary").dropDuplicates(["node", "fp"]), "segments")
-    codes = items.select("fp").distinct()
-    plan = plan_pigeonhole(bit_counts(codes, "fp"), distance, lambda groups: group_collisions(codes, "fp", groups))
-    links = bucket_links(items, plan.masks(), "fp", "node", distance, "wide", bound)
-    found = connected_components(links, "a", "b")
+    rows = staged(prefix_rows(texts, shingle, similarity), "prefixes")
+    first = rows.groupBy("h").agg(F.min(F.struct("node", "size")).alias("first"), F.max("node").alias("last")).where("first.node != last").drop("last")
+    met = staged(rows.join(first, "h").dropDuplicates(["node", "h"]), "met")
+    near_size = F.least("size", "first.size") >= F.greatest("size", "first.size") * F.lit(similarity) - 1e-9
+    star = met.where((F.col("node") != F.col("first.node")) & near_size).select(F.col("first.node").alias("a"), F.col("node").alias("b")).distinct()
+    linked = verified(star, texts, shingle, similarity)
+    known = staged(connected_components(linked, "a", "b"), "roots")
+    rooted = met.drop("first").join(known, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    more = verified(open_pairs(rooted, similarity).join(star, ["a", "b"], "left_anti"), texts, shingle, similarity)
+    found = known if more.isEmpty() else connected_components(more.unionByName(known.select(F.col("root").alias("a"), F.col("node").alias("b"))), "a", "b")
     return found.select(F.col("node").alias("text_key"), F.col("root").alias("class_key"))
 
 

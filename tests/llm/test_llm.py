@@ -121,6 +121,25 @@ def test_near_copies_keep_one(spark):
     assert left == [10, 20, 21, 22, 23, 24, 30]
 
 
+def test_near_copies_equal_brute_force(spark, monkeypatch):
+    rng = np.random.default_rng(6)
+    texts = []
+    for n in (9, 13, 17, 22, 30, 60, 400, 3000):
+        base = [f"w{x}" for x in rng.integers(0, 10**6, n)]
+        texts += [base, [*base, "added"], [*base[:-1], "changed"], [*base[: n // 2], "other", *base[n // 2 + 1 :]]]
+        texts.append([f"x{k}" if k % 40 == 20 else w for k, w in enumerate(base)])
+    sets = [{tuple(t[k : k + 5]) for k in range(max(1, len(t) - 4))} for t in texts]
+    linked = {(a, b) for a in range(len(sets)) for b in range(a) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]) - 1e-9}
+    root = list(range(len(texts)))
+    for a, b in sorted(linked) * len(texts):
+        root[a] = root[b] = min(root[a], root[b])
+    docs = docs_of(spark, [(k, " ".join(t)) for k, t in enumerate(texts)])
+    expected = sorted(k for k, r in enumerate(root) if k == r)
+    for rows in (4096, 2):
+        monkeypatch.setattr(simhash, "BLOCK_ROWS", rows)
+        assert sorted(r.doc_id for r in simhash.drop_near_copies(docs).collect()) == expected
+
+
 def test_components_of_a_long_chain(spark):
     edges = spark.createDataFrame([(k, k + 1) for k in range(0, 60)] + [(100, 101), (5, 5), (7, None)], "a long, b long")
     roots = {r.node: r.root for r in connected_components(edges, "a", "b").collect()}
