@@ -25,6 +25,8 @@ from pyspark.sql import functions as F
 from .common import free_name, raw_bytes, slices, table
 
 WINDOW = 10
+#: Words of the shortest item whose occurrence rejects a document; shorter ones stand in clean texts by chance.
+LEAST_WORDS = 5
 #: Text bytes of test items that travel to the workers at once; more items make more passes.
 PATTERN_BYTES = 8 << 20
 # Fixed value: the words of lower-cased UTF-8 text (all bytes but ASCII ones that are no letter or digit).
@@ -77,23 +79,23 @@ class WuManber:
             at += 1
 
 
-def searches(items: list[tuple], window: int) -> list[WuManber]:
-    """A search per window length that occurs among ``(item id, text bytes)``."""
+def searches(items: list[tuple], window: int, least: int = 1) -> list[WuManber]:
+    """A search per window length of ``least`` or more that occurs among ``(item id, text bytes)``."""
     made: dict[int, WuManber] = {}
     for item, text in items:
         words = words_of(text)
         m = min(window, len(words))
-        if m:
+        if m >= least:
             search = made.setdefault(m, WuManber(m))
             for k in range(len(words) - m + 1):
                 search.add(tuple(words[k : k + m]), item)
     return list(made.values())
 
 
-def find(docs: DataFrame, items: DataFrame, text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW) -> tuple[DataFrame, dict[str, str]]:
+def find(docs: DataFrame, items: DataFrame, text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, least: int = 1) -> tuple[DataFrame, dict[str, str]]:
     """``docs`` with what was found in each text, and the names of the added columns.
 
-    Added: ``n_words`` long, ``spans`` array of first words and ends of hit runs (merged, in order),
+    Items of less than ``least`` words are left out. Added: ``n_words`` long, ``spans`` array of first words and ends of hit runs (merged, in order),
     ``items`` array of the ids (as strings) of items with an occurring window. Items are taken in
     passes of PATTERN_BYTES of text, so what travels is bounded whatever the benchmark's size; each
     pass adds to the spans of the one before. Names step aside where ``docs`` has them already.
@@ -110,7 +112,7 @@ def find(docs: DataFrame, items: DataFrame, text: str = "text", item_id: str = "
         shared = spark.sparkContext.broadcast(rows)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            made = searches(shared.value, window)
+            made = searches(shared.value, window, least)
             for batch in slices(batches):
                 counts, spans, found = [], [], []
                 texts = raw_bytes(batch.column(spot))
@@ -150,15 +152,12 @@ def hit_words(spans: str) -> F.Column:
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, text: str = "text", window: int = WINDOW) -> DataFrame:
-    """``docs`` without those that hold a window of an item of ``window`` words or more.
+    """``docs`` without those that hold a window of an item of LEAST_WORDS words or more.
 
-    A shorter item is one window of few words that clean texts may hold by chance, so a hit of
-    less than ``window`` words alone rejects no document.
+    The window of an item shorter than ``window`` is the whole item.
     """
-    out, names = find(docs, items, text, window=window)
-    runs = F.transform(F.col(names["spans"]), lambda x, i: F.when(i % 2 == 1, x - F.element_at(names["spans"], i)).otherwise(F.lit(0)))
-    longest = F.coalesce(F.array_max(runs), F.lit(0))
-    return out.where(longest < window).select(*docs.columns)
+    out, names = find(docs, items, text, window=window, least=min(window, LEAST_WORDS))
+    return out.where(F.size(names["spans"]) == 0).select(*docs.columns)
 
 
 # -- registered query ---------------------------------------------------------------------------------

@@ -350,6 +350,12 @@ def test_decontamination_odd_rows_and_passes(spark, monkeypatch):
     assert decontaminate.find(docs_of(spark, []), items.limit(0))[0].count() == 0
 
 
+def test_short_items_reject_documents(spark):
+    items = spark.createDataFrame([(1, "which river flows through the old town"), (2, "one two three four five"), (3, "and so")], "item_id long, text string")
+    rows = [(1, "they asked Which river flows, through the old town? nobody knew"), (2, "one two three four five"), (3, "one two three four and so and so and so"), (4, "which river flows through the new town")]
+    assert sorted(r.doc_id for r in decontaminate.drop_contaminated(docs_of(spark, rows), items).collect()) == [3, 4]
+
+
 # -- sharding -----------------------------------------------------------------------------------------
 
 
