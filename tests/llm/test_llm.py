@@ -379,6 +379,14 @@ def test_shards_of_odd_rows_and_a_hot_group(spark):
     assert sharding.shard(docs_of(spark, []), 8).count() == 0
 
 
+def test_groups_of_equal_texts_stay_whole(spark):
+    rows = [(k, f"a text that stands here {k // 3 if k < 600 else k} times") for k in range(1000)]
+    got = sharding.shard(docs_of(spark, rows), 8).toPandas()
+    copies = got[got.doc_id < 600]
+    assert (copies.groupby(copies.doc_id // 3).shard.nunique() == 1).all()
+    assert got.groupby("shard").size().max() <= 1.05 * len(rows) / 8
+
+
 # -- BPE ----------------------------------------------------------------------------------------------
 
 
