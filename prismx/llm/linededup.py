@@ -5,13 +5,14 @@ depth: its token count, then its leading tokens. Inside a leaf, lines that agree
 positions share a template, whose differing positions are variable fields. Templates that recur
 across documents that otherwise differ are dropped wherever they stand.
 
-"Otherwise differ" keeps copies apart from boilerplate: where most of a document's other text
-recurs elsewhere too, a line is evidence of a copy, not of a recurring passage. So a document
-votes for a template if less than half of the rest of its text is in recurring lines, exact
-copies vote once, and a template with ``least_votes`` votes goes, in voters and in copies alike.
+"Otherwise differ" keeps copies apart from boilerplate. Near copies (a Jaccard similarity of
+COPIES or more over five-word shingles, as the near-dedup stage takes them) are grouped first; each
+group that carries a template has one vote for it, however its members divide into recurring and
+other lines, and a template with ``least_votes`` votes goes wherever it stands.
 
 Cases: null and empty texts have no lines and are kept as they are; lines with fewer tokens than
-``least_tokens`` are never dropped, nor do they count as recurring; ties inside a leaf go to the
+``least_tokens`` and fewer than LEAST_BYTES bytes outside of variable fields are never dropped;
+ties inside a leaf go to the
 more frequent line, then the smaller hash; repeated rows are copies; other columns are kept,
 whatever their names; an empty table gives an empty result.
 """
@@ -28,6 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import simhash
 from .common import free_name, raw_bytes, slices, staged, table, text_key
 
 #: Leading tokens that lead to a leaf.
@@ -43,7 +45,9 @@ MET_LINES = 500_000
 #: Share of token positions on which a line agrees with its template.
 SIMILARITY = 0.7
 LEAST_TOKENS = 4
+LEAST_BYTES = 32
 LEAST_VOTES = 3
+COPIES = 0.8
 
 
 _FIELD = re.compile(rb"\S*[0-9]\S*")
@@ -62,7 +66,7 @@ def parsed(line: bytes) -> tuple[list[bytes], int, int]:
 
 
 def line_rows(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``(key, pos, chars, n_tokens, line_hash, leaf)``: a row per line of each distinct text.
+    """``(key, pos, told, n_tokens, line_hash, leaf)``: a row per line of each distinct text; ``told`` is its bytes in tokens that are no field.
 
     Texts are parsed where they are read; only hashes move. Equal texts share a key and come once.
     """
@@ -71,14 +75,13 @@ def line_rows(docs: DataFrame, text: str = "text") -> DataFrame:
         for batch in slices(batches):
             rows = []
             for t in raw_bytes(batch.column(1)):
-                lines = t.split(b"\n")
-                found = [parsed(line) for line in lines]
-                rows.append([{"chars": len(line), "n_tokens": len(f[0]), "line_hash": f[1], "leaf": f[2]} for line, f in zip(lines, found, strict=True)])
+                found = [parsed(line) for line in t.split(b"\n")]
+                rows.append([{"told": sum(len(w) for w in f[0] if w != b"<*>"), "n_tokens": len(f[0]), "line_hash": f[1], "leaf": f[2]} for f in found])
             yield pa.record_batch({"key": batch.column(0), "lines": pa.array(rows, kind)})
 
-    kind = pa.list_(pa.struct([("chars", pa.int32()), ("n_tokens", pa.int32()), ("line_hash", pa.int64()), ("leaf", pa.int64())]))
+    kind = pa.list_(pa.struct([("told", pa.int32()), ("n_tokens", pa.int32()), ("line_hash", pa.int64()), ("leaf", pa.int64())]))
     texts = docs.where(F.col(text).isNotNull() & (F.col(text) != "")).select(text_key(text).alias("key"), F.col(text).alias("text"))
-    rows = texts.mapInArrow(run, "key binary, lines array<struct<chars: int, n_tokens: int, line_hash: long, leaf: long>>").dropDuplicates(["key"])
+    rows = texts.mapInArrow(run, "key binary, lines array<struct<told: int, n_tokens: int, line_hash: long, leaf: long>>").dropDuplicates(["key"])
     return rows.select("key", F.posexplode("lines").alias("pos", "x")).select("key", "pos", "x.*")
 
 
@@ -255,15 +258,21 @@ def recurring_lines(docs: DataFrame, text: str = "text", least_votes: int = LEAS
     """``(key, pos)`` of the lines to drop, by text key: equal texts lose equal lines."""
     plain = staged(line_rows(docs, text), "lines")
     shared = templates(docs, plain, text, least_tokens)
-    named = plain.where(F.col("n_tokens") >= least_tokens).join(shared, "line_hash", "left").select("key", "pos", "chars", F.coalesce("template", "line_hash").alias("template"))
+    long = (F.col("n_tokens") >= least_tokens) | (F.col("told") >= LEAST_BYTES)
+    named = plain.where(long).join(shared, "line_hash", "left").select("key", "pos", F.coalesce("template", "line_hash").alias("template"))
     named = staged(named, "named-lines")
-    common = named.groupBy("template").agg(F.min("key").alias("first"), F.max("key").alias("last")).where(F.col("first") != F.col("last")).select("template")
-    whole = plain.groupBy("key").agg(F.sum("chars").alias("whole"))
-    again = staged(named.join(common, "template", "left_semi"), "recurring")
-    share = again.groupBy("key").agg(F.sum("chars").alias("again")).join(whole, "key")
-    own = again.groupBy("key", "template").agg(F.sum("chars").alias("own")).join(share, "key")
-    voters = own.where((F.col("again") - F.col("own")) * 2 < F.col("whole") - F.col("own"))
-    votes = voters.groupBy("template").agg(F.count("*").alias("votes"))
+    if least_votes > 1:
+        common = named.groupBy("template").agg(F.min("key").alias("first"), F.max("key").alias("last")).where(F.col("first") != F.col("last")).select("template")
+        named = named.join(common, "template", "left_semi")
+    carried = named.select("key", "template").distinct()
+    often = carried.groupBy("template").agg(F.count("*").alias("texts")).where(F.col("texts") >= least_votes).select("template")
+    again = staged(named.join(often, "template", "left_semi"), "recurring")
+    # Only texts that carry a template of enough texts are grouped.
+    carriers = docs.select(text_key(text).alias("key"), F.col(text).alias("text")).join(again.select("key").distinct(), "key", "left_semi")
+    carriers = staged(carriers, "carriers")
+    classes = simhash.near_copies(carriers, shingle=5, similarity=COPIES)
+    groups = carriers.select("key", simhash.near_key("text").alias("text_key")).distinct().join(classes, "text_key", "left").select("key", F.coalesce("class_key", "text_key").alias("copies"))
+    votes = again.select("key", "template").distinct().join(groups, "key").select("template", "copies").distinct().groupBy("template").agg(F.count("*").alias("votes"))
     return again.join(votes.where(F.col("votes") >= least_votes), "template", "left_semi").select("key", "pos")
 
 

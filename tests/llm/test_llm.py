@@ -253,6 +253,22 @@ def test_parting_a_large_leaf_changes_no_template(spark, monkeypatch):
         assert rows_of(linededup.templates(docs, rows).toPandas()) == whole
 
 
+def test_pages_that_are_mostly_passages_and_copied_carriers_vote(spark):
+    rng = np.random.default_rng(9)
+    head, foot, carried = (prose(rng, 1, 60)[0] for _ in range(3))
+    wide = "常见的一行没有空格的文字在许多文件里"
+    rows = [(k, "\n".join([head, *prose(rng, 2, 15), wide, foot])) for k in range(6)]
+    for k in range(4):
+        text = [*prose(rng, 8), carried]
+        rows += [(10 + 2 * k, "\n".join(text)), (11 + 2 * k, "\n".join([*text, "an added end of this copy"[: 20 + k]]))]
+    single = "\n".join(prose(rng, 8))
+    rows += [(30 + k, single + "\n" + prose(rng, 1, 4)[0]) for k in range(5)]
+    out, _, dropped = linededup.drop_recurring_lines(docs_of(spark, rows))
+    got = {r.doc_id: r for r in out.collect()}
+    assert all(head not in r.text and foot not in r.text and wide not in r.text and carried not in r.text for r in got.values())
+    assert all(got[k][dropped] == 3 for k in range(6)) and all(got[30 + k][dropped] == 0 for k in range(5))
+
+
 # -- token files --------------------------------------------------------------------------------------
 
 
