@@ -5,10 +5,11 @@ depth: its token count, then its leading tokens. Inside a leaf, lines that agree
 positions share a template, whose differing positions are variable fields. Templates that recur
 across documents that otherwise differ are dropped wherever they stand.
 
-"Otherwise differ" keeps copies apart from boilerplate. Near copies (a Jaccard similarity of
-COPIES or more over five-word shingles, as the near-dedup stage takes them) are grouped first; each
-group that carries a template has one vote for it, however its members divide into recurring and
-other lines, and a template with ``least_votes`` votes goes wherever it stands.
+"Otherwise differ" keeps copies apart from boilerplate. A text's sketch is the SKETCH smallest
+hashes of its byte windows; texts whose sketches agree on a share of COPIES are copies, and what
+links between copies connect is a group. Each group that carries a template has one vote for it,
+however its members divide into recurring and other lines, and a template with ``least_votes``
+votes goes wherever it stands.
 
 Cases: null and empty texts have no lines and are kept as they are; lines with fewer tokens than
 ``least_tokens`` and fewer than LEAST_BYTES bytes outside of variable fields are never dropped;
@@ -29,8 +30,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import simhash
 from .common import free_name, raw_bytes, slices, staged, table, text_key
+from .components import connected_components
 
 #: Leading tokens that lead to a leaf.
 DEPTH = 3
@@ -47,7 +48,11 @@ SIMILARITY = 0.7
 LEAST_TOKENS = 4
 LEAST_BYTES = 32
 LEAST_VOTES = 3
-COPIES = 0.8
+#: Hashes of a sketch, bytes of a window, the smallest hashes by which copies meet, and the share of a sketch on which they agree.
+SKETCH = 32
+WINDOW_BYTES = 24
+MEETING = 6
+COPIES = 2 / 3
 
 
 _FIELD = re.compile(rb"\S*[0-9]\S*")
@@ -65,24 +70,65 @@ def parsed(line: bytes) -> tuple[list[bytes], int, int]:
     return tokens, _signed(xxhash.xxh64_intdigest(b" ".join(tokens))), _signed(xxhash.xxh64_intdigest(lead))
 
 
-def line_rows(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``(key, pos, told, n_tokens, line_hash, leaf)``: a row per line of each distinct text; ``told`` is its bytes in tokens that are no field.
+def sketch(text: bytes) -> np.ndarray:
+    """The SKETCH smallest distinct hashes of a text's windows of WINDOW_BYTES bytes; a shorter text is one window."""
+    data = np.frombuffer(text.ljust(WINDOW_BYTES, b"\0"), np.uint8)
+    words = np.lib.stride_tricks.sliding_window_view(data, 8)[: len(data) - WINDOW_BYTES + 17]
+    words = np.ascontiguousarray(words).view("<u8").ravel()
+    n = len(data) - WINDOW_BYTES + 1
+    h = np.zeros(n, np.uint64)
+    with np.errstate(over="ignore"):
+        for k in range(0, WINDOW_BYTES, 8):
+            h = (h ^ words[k : k + n]) * np.uint64(0x9E3779B97F4A7C15)
+            h ^= h >> np.uint64(29)
+    if n > 8 * SKETCH:
+        low = np.unique(np.partition(h, 4 * SKETCH)[: 4 * SKETCH])
+        if len(low) >= SKETCH:
+            return low[:SKETCH]
+    return np.unique(h)[:SKETCH]
+
+
+_LINES = "array<struct<told: int, n_tokens: int, line_hash: long, leaf: long>>"
+
+
+def text_rows(docs: DataFrame, text: str = "text") -> DataFrame:
+    """``(key, lines, sketch)`` of each distinct text; ``told`` of a line is its bytes in tokens that are no field.
 
     Texts are parsed where they are read; only hashes move. Equal texts share a key and come once.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            rows = []
+            rows, sketches = [], []
             for t in raw_bytes(batch.column(1)):
                 found = [parsed(line) for line in t.split(b"\n")]
                 rows.append([{"told": sum(len(w) for w in f[0] if w != b"<*>"), "n_tokens": len(f[0]), "line_hash": f[1], "leaf": f[2]} for f in found])
-            yield pa.record_batch({"key": batch.column(0), "lines": pa.array(rows, kind)})
+                sketches.append(sketch(t).view(np.int64))
+            yield pa.record_batch({"key": batch.column(0), "lines": pa.array(rows, kind), "sketch": pa.array(sketches, pa.list_(pa.int64()))})
 
     kind = pa.list_(pa.struct([("told", pa.int32()), ("n_tokens", pa.int32()), ("line_hash", pa.int64()), ("leaf", pa.int64())]))
     texts = docs.where(F.col(text).isNotNull() & (F.col(text) != "")).select(text_key(text).alias("key"), F.col(text).alias("text"))
-    rows = texts.mapInArrow(run, "key binary, lines array<struct<told: int, n_tokens: int, line_hash: long, leaf: long>>").dropDuplicates(["key"])
-    return rows.select("key", F.posexplode("lines").alias("pos", "x")).select("key", "pos", "x.*")
+    return texts.mapInArrow(run, f"key binary, lines {_LINES}, sketch array<long>").dropDuplicates(["key"])
+
+
+def line_rows(texts: DataFrame) -> DataFrame:
+    """``(key, pos, told, n_tokens, line_hash, leaf)``: a row per line of :func:`text_rows`."""
+    return texts.select("key", F.posexplode("lines").alias("pos", "x")).select("key", "pos", "x.*")
+
+
+def copy_groups(sketches: DataFrame) -> DataFrame:
+    """``(key, copies)`` of texts that are copies of others; ``copies`` names their group.
+
+    Texts meet by each of their MEETING smallest hashes, which copies share some of, and are
+    compared with one text of those that meet: never with all of them.
+    """
+    small = sketches.select("key", F.explode(F.slice("sketch", 1, MEETING)).alias("h"))
+    first = small.groupBy("h").agg(F.min("key").alias("first"), F.max("key").alias("last")).where(F.col("first") != F.col("last")).select("h", "first")
+    pairs = small.join(first, "h").where(F.col("key") != F.col("first")).select("first", "key").distinct()
+    a, b = (sketches.select(F.col("key").alias(k), F.col("sketch").alias(f"sketch_{k}")) for k in ("first", "key"))
+    agree = F.size(F.array_intersect("sketch_first", "sketch_key")) >= F.greatest(F.size("sketch_first"), F.size("sketch_key")) * COPIES - 1e-9
+    links = staged(pairs.join(a, "first").join(b, "key").where(agree).select("first", "key"), "links")
+    return connected_components(links, "first", "key").select(F.col("node").alias("key"), F.col("root").alias("copies"))
 
 
 def _shared_leaves(lines: DataFrame, least_tokens: int) -> np.ndarray:
@@ -256,7 +302,8 @@ def _nearest(lines: DataFrame, lead: DataFrame) -> DataFrame:
 
 def recurring_lines(docs: DataFrame, text: str = "text", least_votes: int = LEAST_VOTES, least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """``(key, pos)`` of the lines to drop, by text key: equal texts lose equal lines."""
-    plain = staged(line_rows(docs, text), "lines")
+    texts = staged(text_rows(docs, text), "texts")
+    plain = line_rows(texts)
     shared = templates(docs, plain, text, least_tokens)
     long = (F.col("n_tokens") >= least_tokens) | (F.col("told") >= LEAST_BYTES)
     named = plain.where(long).join(shared, "line_hash", "left").select("key", "pos", F.coalesce("template", "line_hash").alias("template"))
@@ -268,11 +315,8 @@ def recurring_lines(docs: DataFrame, text: str = "text", least_votes: int = LEAS
     often = carried.groupBy("template").agg(F.count("*").alias("texts")).where(F.col("texts") >= least_votes).select("template")
     again = staged(named.join(often, "template", "left_semi"), "recurring")
     # Only texts that carry a template of enough texts are grouped.
-    carriers = docs.select(text_key(text).alias("key"), F.col(text).alias("text")).join(again.select("key").distinct(), "key", "left_semi")
-    carriers = staged(carriers, "carriers")
-    classes = simhash.near_copies(carriers, shingle=5, similarity=COPIES)
-    groups = carriers.select("key", simhash.near_key("text").alias("text_key")).distinct().join(classes, "text_key", "left").select("key", F.coalesce("class_key", "text_key").alias("copies"))
-    votes = again.select("key", "template").distinct().join(groups, "key").select("template", "copies").distinct().groupBy("template").agg(F.count("*").alias("votes"))
+    carriers = staged(texts.select("key", "sketch").join(again.select("key").distinct(), "key", "left_semi"), "carriers")
+    votes = again.join(copy_groups(carriers), "key", "left").select("template", F.coalesce("copies", "key").alias("copies")).distinct().groupBy("template").agg(F.count("*").alias("votes"))
     return again.join(votes.where(F.col("votes") >= least_votes), "template", "left_semi").select("key", "pos")
 
 

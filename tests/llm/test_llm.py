@@ -233,11 +233,11 @@ def test_recurring_passages_go_and_copies_stay(spark):
 def test_template_tree_merges_variable_fields(spark, monkeypatch):
     lines = ["user logged in as %s from the east gate" % n for n in ("ann", "bob", "eve")] + ["somebody left by the north door without any keys"]
     docs = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
-    rows = linededup.line_rows(docs)
+    rows = linededup.line_rows(linededup.text_rows(docs))
     found = linededup.templates(docs, rows).collect()
     assert len(found) == 3 and len({r.template for r in found}) == 1
     monkeypatch.setattr(linededup, "LEAF_LINES", 2)
-    assert linededup.templates(docs, rows).count() in (0, 2, 3)
+    assert rows_of(linededup.templates(docs, rows).toPandas()) == rows_of(pd.DataFrame([r.asDict() for r in found]))
 
 
 def test_parting_a_large_leaf_changes_no_template(spark, monkeypatch):
@@ -245,7 +245,7 @@ def test_parting_a_large_leaf_changes_no_template(spark, monkeypatch):
     rng = np.random.default_rng(4)
     lines += ["a common start " + " ".join("pqr"[x] for x in rng.integers(0, 3, 6)) for _ in range(300)]
     docs = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
-    rows = linededup.line_rows(docs)
+    rows = linededup.line_rows(linededup.text_rows(docs))
     whole = rows_of(linededup.templates(docs, rows).toPandas())
     assert len(whole) > 100
     for most in (2, 5, 40):
