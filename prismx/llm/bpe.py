@@ -12,7 +12,8 @@ cut by bytes, so a long text only makes its block longer.
 
 from __future__ import annotations
 
-import hashlib
+import functools
+import json
 import os
 import re
 import zlib
@@ -23,8 +24,9 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from .common import slices, table
+from .common import free_name, slices, table
 
 #: Text bytes of a block of documents, whose distinct words make one dictionary.
 BLOCK_BYTES = 16 << 20
@@ -65,6 +67,13 @@ def known_characters(text: str) -> bool:
     return text.isascii() or not text.encode("utf-8", "surrogatepass").translate(None, _LATIN) or _KNOWN.fullmatch(text) is not None
 
 
+@functools.cache
+def byte_letters() -> dict[int, str]:
+    """The letter that stands for each byte in a byte-level vocabulary: itself if it prints, else one from U+0100 on."""
+    printable = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    return {b: chr(b) for b in printable} | {b: chr(0x100 + k) for k, b in enumerate(b for b in range(256) if b not in printable)}
+
+
 class Splitter:
     """Cuts texts into the words that the tokenizer encodes one by one.
 
@@ -82,10 +91,15 @@ class Splitter:
         self.tokenizer.no_padding()
         special = sorted((t.content for t in self.tokenizer.get_added_tokens_decoder().values()), key=len, reverse=True)
         self.special = set(special)
+        stated = json.loads(self.tokenizer.to_str())
+        first = stated["pre_tokenizer"] or {}
+        #: Whether a word's ids are those of its bytes' letters by the model alone.
+        self.direct = stated["model"]["type"] == "BPE" and not stated["model"]["dropout"] and stated["normalizer"] is None and first.get("type") == "ByteLevel" and not first["add_prefix_space"]
+        self.ids = [i.to_bytes(4, "little") for i in range(self.tokenizer.get_vocab_size() + 1)] if self.direct else []
         self.cut = re.compile("(" + "|".join(map(re.escape, special)) + ")") if special else None
 
     def words(self, text: str) -> list[str]:
-        if self.cut and any(s in text for s in self.special):
+        if self.cut and self.cut.search(text):
             out: list[str] = []
             for part in self.cut.split(text):
                 if part in self.special:
@@ -95,7 +109,7 @@ class Splitter:
             return out
         return self.plain(text)
 
-    def parted(self, texts: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray, dict[int, list[str]]]:
+    def parted(self, texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray, dict[int, list[str]]]:
         """Runs of many texts: the distinct ones, an index into them for each run, the runs of each text, and texts to split apart.
 
         A space after no white space always begins a word, so texts are cut before such spaces
@@ -111,37 +125,32 @@ class Splitter:
             texts = pa.array([("" if k in apart else t) for k, t in enumerate(texts.to_pylist())], pa.string())
         cut = pc.split_pattern(pc.binary_join_element_wise(FIRST, texts, ""), " ")
         coded = cut.flatten().dictionary_encode()
-        return coded.dictionary.to_pylist(), coded.indices.to_numpy(), pc.list_value_length(cut).to_numpy(), apart
+        return coded.dictionary, coded.indices.to_numpy(), pc.list_value_length(cut).to_numpy(), apart
 
     def run_words(self, run: str) -> list[str]:
+        """Words of a run as :meth:`parted` gives them; letters only are one word."""
+        if run.isalpha():
+            return [" " + run]
         return _WORD.findall(run[1:] if run[:1] == FIRST else " " + run)
 
     def distinct_words(self, texts: pa.Array) -> set[str]:
         runs, _, _, apart = self.parted(texts)
-        return {w for r in runs for w in self.run_words(r)}.union(*apart.values())
+        return {w for r in runs.to_pylist() for w in self.run_words(r)}.union(*apart.values())
 
-    def encode_texts(self, texts: pa.Array, ids_of: Callable[[list[str]], tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    def encode_texts(self, texts: pa.Array, runs_of: Callable[[pa.Array], tuple[np.ndarray, np.ndarray, np.ndarray]], words_of: Callable[[list[str]], np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in a row, and how many each has.
 
-        ``ids_of`` gives, for a list of words, how many ids each has and all of them in a row.
+        ``runs_of`` gives, for distinct runs, an array of ids and where each run's stretch of it
+        begins and how long it is; ``words_of`` gives all ids of a list of words.
         """
         runs, index, counts, apart = self.parted(texts)
-        words = [self.run_words(r) for r in runs]
-        sizes = np.fromiter(map(len, words), np.int64, len(words))
-        words = [w for ws in words for w in ws]
-        own = len(words)
-        for ws in apart.values():
-            words += ws
-        per_word, flat = ids_of(words)
-        upto = np.concatenate([[0], np.cumsum(per_word)])
-        bounds = upto[np.concatenate([[0], np.cumsum(sizes)])]
-        ids, ends = ragged(flat, bounds[:-1], np.diff(bounds), index)
+        flat, starts, lengths = runs_of(runs)
+        ids, ends = ragged(flat, starts, lengths, index)
         totals = np.diff(np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])])
         if apart:
-            pieces, at = np.split(ids, np.cumsum(totals)[:-1]), own
+            pieces = np.split(ids, np.cumsum(totals)[:-1])
             for k, ws in apart.items():
-                pieces[k] = flat[upto[at] : upto[at + len(ws)]]
-                at += len(ws)
+                pieces[k] = words_of(ws)
             ids, totals = np.concatenate(pieces), np.array([len(x) for x in pieces], np.int64)
         return ids, totals
 
@@ -155,10 +164,14 @@ class Splitter:
         return self.tokenizer.pre_tokenizer.pre_tokenize_str(text)
 
     def encode(self, words: list[str]) -> list[bytes]:
-        """Little-endian 4-byte ids of each word, by the tokenizer itself.
+        """Little-endian 4-byte ids of each word, by the tokenizer's model, or by all of the tokenizer where that does more.
 
-        Many words go in one call, parted by a special token, which never joins its neighbours.
+        Then many words go in one call, parted by a special token, which never joins its neighbours.
         """
+        if self.direct:
+            ids, cut, letters = self.ids, self.tokenizer.model.tokenize, byte_letters()
+            special = {s: ids[self.tokenizer.token_to_id(s)] for s in self.special}
+            return [special[w] if w in special else b"".join([ids[t.id] for t in cut(w.encode().decode("latin-1").translate(letters))]) for w in words]
         mark = next(iter(self.special), None)
         if mark is None:
             return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch(words, add_special_tokens=False)]
@@ -197,12 +210,21 @@ class Dictionary:
         self.lengths, self.starts = lengths, np.cumsum(lengths) - lengths
 
     def ids_of(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """How many ids each word has, and all of them in a row."""
         found = pc.index_in(pa.array(words, pa.string()), value_set=self.words)
         if found.null_count:
             raise KeyError("a word of the block has no ids")
         index = found.to_numpy(zero_copy_only=False)
         return self.lengths[index], ragged(self.flat, self.starts, self.lengths, index)[0]
 
+    def runs_of(self, split: Splitter, runs: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        words = list(map(split.run_words, runs.to_pylist()))
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        per_word, flat = self.ids_of([w for ws in words for w in ws])
+        upto = np.concatenate([[0], np.cumsum(per_word)])
+        bounds = upto[np.concatenate([[0], np.cumsum(sizes)])]
+        return flat, bounds[:-1], np.diff(bounds)
+
 
 _splitters: dict[str, Splitter] = {}
 
@@ -288,7 +310,7 @@ def encode(docs: DataFrame, ident: str = "doc_id", text: str = "text", tokenizer
         idents, lists = [], []
         for data in blocks.column("texts"):
             for batch in slices(unpacked(data.as_py()).to_batches(), TEXT_ROWS):
-                flat, lengths = split.encode_texts(batch.column("text"), dictionary.ids_of)
+                flat, lengths = split.encode_texts(batch.column("text"), lambda runs: dictionary.runs_of(split, runs), lambda words: dictionary.ids_of(words)[1])
                 offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32)
                 lists.append(pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.view(np.int32))))
                 idents.append(batch.column("ident"))
@@ -305,13 +327,9 @@ def encode(docs: DataFrame, ident: str = "doc_id", text: str = "text", tokenizer
 
 def pieces(path: str) -> list[bytes]:
     """Bytes of each id: the byte-level alphabet undone; special tokens stand for their own text."""
-    import json
-
     with open(path, encoding="utf-8") as f:
         stated = json.load(f)
-    printable = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
-    letter = {chr(b): b for b in printable}
-    letter |= {chr(0x100 + k): b for k, b in enumerate(b for b in range(256) if b not in set(printable))}
+    letter = {c: b for b, c in byte_letters().items()}
     special = {t["id"]: t["content"] for t in stated["added_tokens"]}
     names = {i: w for w, i in stated["model"]["vocab"].items()} | special
     out = [b""] * (max(names) + 1)
@@ -325,61 +343,31 @@ def piece_table(spark: SparkSession, tokenizer: str | None = None) -> DataFrame:
     return spark.createDataFrame(list(enumerate(map(bytearray, pieces(tokenizer or default_tokenizer())))), "id int, piece binary")
 
 
-_pieces: dict[str, list[bytes]] = {}
-
+def decode(encoded: DataFrame, ident: str = "doc_id", ids: str = "ids", tokenizer: str | None = None) -> DataFrame:
+    """``(ident, ids, text)``: ids joined to pieces, in place, invalid UTF-8 replaced.
 
-def decode(encoded: DataFrame, ident: str = "doc_id", ids: str = "ids", tokenizer: str | None = None, then: Callable[[pa.ListArray, list[bytes]], dict[str, pa.Array]] | None = None, schema: str = "ids array<int>, text string") -> DataFrame:
-    """``(ident, ids, text)``: ids joined to pieces by position, invalid UTF-8 replaced.
-
-    The piece table is as large as the vocabulary (50 thousand rows), whatever the input, so each
-    worker holds it and the join moves no rows. Ids outside it decode to nothing, as do nulls.
-    ``then`` makes other columns (of ``schema``) out of ids and decoded UTF-8 where they are.
+    The piece table has a row per entry of the vocabulary (50 thousand), whatever the input. Its
+    pieces, in order of their ids, are one broadcast row; each id takes the piece at its place, so
+    the join moves none of the ids. Ids outside the table decode to nothing, as do nulls. Bytes go
+    as characters of the same number until a text is whole, since a piece may end inside one.
     """
-    path = tokenizer or default_tokenizer()
-    kind = encoded.schema[ident].dataType.simpleString()
-    then = then or (lambda lists, texts: {"ids": lists, "text": pa.array(texts, pa.binary()).cast(pa.string())})
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if path not in _pieces:
-            _pieces[path] = pieces(path)
-        piece = [*_pieces[path], b""]
-        for batch in slices(batches, 256):
-            lists = batch.column(1)
-            flat, ends = flattened(lists)
-            flat[(flat < 0) | (flat >= len(piece) - 1)] = len(piece) - 1
-            parts = [piece[i] for i in flat.tolist()]
-            texts = [b"".join(parts[a:b]).decode("utf-8", "replace").encode() for a, b in zip([0, *ends], ends, strict=False)]
-            yield pa.record_batch({ident: batch.column(0)} | then(lists, texts))
-
-    return encoded.select(ident, ids).mapInArrow(run, f"`{ident}` {kind}, {schema}")
-
-
-def flattened(lists: pa.ListArray) -> tuple[np.ndarray, list[int]]:
-    """All ids of a list column in a row, and where each list ends; null lists are empty."""
-    lengths = pc.fill_null(pc.list_value_length(lists), 0)
-    return lists.flatten().to_numpy(zero_copy_only=False).copy(), np.cumsum(lengths.to_numpy(zero_copy_only=False)).tolist()
+    names = [c for c in (free_name(encoded.columns, "pieces"), free_name(encoded.columns, "text"))]
+    table = piece_table(encoded.sparkSession, tokenizer)
+    row = table.agg(F.transform(F.array_sort(F.collect_list(F.struct("id", F.decode("piece", "ISO-8859-1").alias("piece")))), lambda x: x["piece"]).alias(names[0]))
+    met = encoded.select(ident, ids).crossJoin(F.broadcast(row))
+    piece = F.transform(F.coalesce(F.col(ids), F.array().cast("array<int>")), lambda i: F.get(F.col(names[0]), i))
+    whole = F.make_valid_utf8(F.encode(F.array_join(piece, ""), "ISO-8859-1").cast("string"))
+    return met.select(ident, ids, whole.alias("text"))
 
 
 # -- registered query ---------------------------------------------------------------------------------
 
 
-_shown: dict[int, str] = {}
-
-
-def digests(lists: pa.ListArray, texts: list[bytes]) -> dict[str, pa.Array]:
-    """Number and digest of ids (as decimals with commas between), and digest of the decoded text."""
-    flat, ends = flattened(lists)
-    for i in set(flat.tolist()) - _shown.keys():
-        _shown[i] = str(i)
-    names, starts = [_shown[i] for i in flat.tolist()], [0, *ends]
-    listed = [hashlib.sha256(",".join(names[a:b]).encode()).hexdigest() for a, b in zip(starts, ends, strict=False)]
-    back = [hashlib.sha256(t).hexdigest() for t in texts]
-    return {"n_tokens": pa.array(np.diff(np.array(starts, np.int64))), "ids_sha256": pa.array(listed, pa.string()), "decoded_sha256": pa.array(back, pa.string())}
-
-
 def op9_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Digests of all documents' ids and of what they decode to."""
-    return decode(encode(table(spark, sf_dir, "documents")), then=digests, schema="n_tokens long, ids_sha256 string, decoded_sha256 string")
+    decoded = decode(encode(table(spark, sf_dir, "documents")))
+    listed = F.array_join(F.col("ids").cast("array<string>"), ",")
+    return decoded.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), F.sha2(listed, 256).alias("ids_sha256"), F.sha2("text", 256).alias("decoded_sha256"))
 
 
 QUERIES = {"op9_bpe_round_trip": op9_bpe_round_trip}

@@ -20,11 +20,12 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .bpe import TEXT_ROWS, default_tokenizer, splitter
+from .bpe import default_tokenizer, ragged, splitter
 from .common import slices, stage_path, staged, table
 
 SCALE_BITS = 20
@@ -33,8 +34,10 @@ FRAME_IDS = 1 << 18
 CHECKPOINT = 64
 LOW = np.uint64(1 << 31)
 MAGIC = b"RNSF"
-#: Words that a worker remembers the ids of before the oldest half goes.
-MEMO_WORDS = 200_000
+#: Runs, and words, that a worker remembers the ids of.
+MEMO_RUNS = 1_000_000
+#: Texts that are tokenized together.
+TOGETHER = 2048
 _HEAD = struct.Struct("<4sHHIIIIII")
 
 
@@ -186,25 +189,52 @@ class Frame:
 
 
 class Memory:
-    """Ids of words in two generations: what wasn't met since the last turn is forgotten at the next."""
+    """Ids of runs in columns: a batch's runs are found by one hash join, only new ones become Python's.
+
+    Beyond MEMO_RUNS the runs that weren't met since the last turn are forgotten.
+    """
 
     def __init__(self, split) -> None:
         self.split = split
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-
-    def ids_of(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        if len(self.young) > MEMO_WORDS:
-            self.old, self.young = self.young, {}
-        young, old, fresh = self.young, self.old, []
-        for w in set(words) - young.keys():
-            if (ids := old.get(w)) is not None:
-                young[w] = ids
-            else:
-                fresh.append(w)
-        young.update(zip(fresh, self.split.encode(fresh), strict=True))
-        parts = [young[w] for w in words]
-        return np.fromiter(map(len, parts), np.int64, len(parts)) // 4, np.frombuffer(b"".join(parts), "<u4")
+        self.runs = pa.array([], pa.string())
+        self.flat = np.zeros(0, np.uint32)
+        self.starts = self.lengths = np.zeros(0, np.int64)
+        self.met = np.zeros(0, bool)
+        self.words: dict[str, bytes] = {}
+
+    def runs_of(self, runs: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        found = pc.index_in(runs, value_set=self.runs)
+        fresh = runs.filter(pc.is_null(found))
+        at = found.fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
+        if len(fresh):
+            parts = list(self.joined(list(map(self.split.run_words, fresh.to_pylist()))))
+            lengths = np.fromiter(map(len, parts), np.int64, len(parts)) // 4
+            at[at < 0] = np.arange(len(self.lengths), len(self.lengths) + len(fresh))
+            self.starts = np.concatenate([self.starts, len(self.flat) + np.cumsum(lengths) - lengths])
+            self.flat = np.concatenate([self.flat, np.frombuffer(b"".join(parts), "<u4")])
+            self.lengths = np.concatenate([self.lengths, lengths])
+            self.runs = pa.concat_arrays([self.runs, fresh])
+            self.met = np.concatenate([self.met, np.zeros(len(fresh), bool)])
+        self.met[at] = True
+        out = self.flat, self.starts[at], self.lengths[at]
+        if len(self.lengths) > MEMO_RUNS:
+            kept = np.flatnonzero(self.met)
+            self.flat, ends = ragged(self.flat, self.starts, self.lengths, kept)
+            self.runs, self.lengths = self.runs.take(pa.array(kept)), self.lengths[kept]
+            self.starts, self.met = ends - self.lengths, np.zeros(len(kept), bool)
+        return out
+
+    def joined(self, words: list[list[str]]) -> Iterator[bytes]:
+        """Ids of each list of words."""
+        if len(self.words) > MEMO_RUNS:
+            self.words.clear()
+        known = self.words
+        fresh = list(dict.fromkeys(w for ws in words for w in ws if w not in known))
+        known.update(zip(fresh, self.split.encode(fresh), strict=True))
+        return (known[ws[0]] if len(ws) == 1 else b"".join([known[w] for w in ws]) for ws in words)
+
+    def words_of(self, words: list[str]) -> np.ndarray:
+        return np.frombuffer(b"".join(self.joined([words])), "<u4")
 
 
 _memories: dict[str, Memory] = {}
@@ -213,7 +243,8 @@ _memories: dict[str, Memory] = {}
 def ids_with_end(path: str, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all texts in a row, each text's with the end id after them, and how many these are."""
     split = splitter(path)
-    ids, lengths = split.encode_texts(texts, _memories.setdefault(path, Memory(split)).ids_of)
+    memory = _memories.setdefault(path, Memory(split))
+    ids, lengths = split.encode_texts(texts, memory.runs_of, memory.words_of)
     return np.insert(ids, np.cumsum(lengths), end), lengths + 1
 
 
@@ -231,7 +262,7 @@ def tokenized(ranged: DataFrame, ident: str, path: str, end: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         range_no, piece, before, id_type = TaskContext.get().partitionId(), 0, 0, None
         seen = np.zeros(0, np.int64)
-        for batch in slices(batches, TEXT_ROWS):
+        for batch in slices(batches, TOGETHER):
             idents, id_type = batch.column(0), batch.column(0).type
             ids, lengths = ids_with_end(path, batch.column(1), end)
             more = np.bincount(ids)

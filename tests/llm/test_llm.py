@@ -418,11 +418,8 @@ def test_words_are_the_tokenizers(spark):
         assert "".join(words) == text and np.frombuffer(b"".join(split.encode(words)), "<u4").tolist() == expected
         texts.append(text)
 
-    def ids_of(words):
-        coded = split.encode(words)
-        return np.array([len(c) // 4 for c in coded], np.int64), np.frombuffer(b"".join(coded), "<u4")
-
-    ids, lengths = split.encode_texts(pa.array([*texts, None]), ids_of)
+    memory = rans.Memory(split)
+    ids, lengths = split.encode_texts(pa.array([*texts, None]), memory.runs_of, memory.words_of)
     for text, got in zip([*texts, ""], np.split(ids, np.cumsum(lengths)[:-1]), strict=True):
         assert got.tolist() == split.tokenizer.encode(text, add_special_tokens=False).ids
     assert split.distinct_words(pa.array(texts)) == {w for t in texts for w in split.words(t)}
