@@ -312,7 +312,7 @@ def write_token_files(docs: DataFrame, path: str, ident: str = "doc_id", text: s
     spark = docs.sparkSession
     kind = docs.schema[ident].dataType.simpleString()
     ranged = docs.select(ident, text).repartitionByRange(ident).sortWithinPartitions(ident)
-    plain = staged(tokenized(ranged, ident, tokenizer or default_tokenizer(), end), "ids", compression="zstd")
+    plain = staged(tokenized(ranged, ident, tokenizer or default_tokenizer(), end), "ids", compression="snappy")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, 16):
