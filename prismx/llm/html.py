@@ -27,8 +27,9 @@ _TAG = re.compile(r"""<!--.*?(?:--!?>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/
 _ATTR = re.compile(r"""\b(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
 _HIDDEN = re.compile(r"""(?:^|\s)hidden(?:\s|=|/|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
 
-# Elements by their role in a page.
-_RAW = {"script", "style", "textarea", "noscript", "template", "iframe", "noembed", "noframes", "xmp", "svg", "math", "object", "select", "option", "canvas", "audio", "video", "title"}
+# Elements by their role in a page. What is in raw ones is no markup, so without an end they reach to the end of the page.
+_RAW = {"script", "style", "textarea", "iframe", "noembed", "noframes", "xmp", "title"}
+_UNREAD = {"noscript", "template", "svg", "math", "object", "select", "option", "canvas", "audio", "video"}
 _VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr"}
 _INLINE = {"a", "abbr", "acronym", "b", "bdi", "bdo", "big", "cite", "code", "data", "del", "dfn", "em", "font", "i", "img", "ins", "kbd", "label", "mark", "nobr", "output", "q", "rp", "rt", "ruby", "s", "samp", "small", "span", "strike", "strong", "sub", "sup", "time", "tt", "u", "var", "wbr"}
 _LIGHT = {"p", "li", "dt", "dd", "tr", "thead", "tbody", "tfoot"}
@@ -55,6 +56,7 @@ def blocks_of(page: str) -> list[Block]:
     linked: list[str] = []
     stack: list[tuple[str, bool, bool]] = []
     away = home = in_link = heading = False
+    open_: set[str] = set()
     at = 0
 
     def close() -> None:
@@ -81,13 +83,16 @@ def blocks_of(page: str) -> list[Block]:
         name, ends = m[2].lower(), m[1] == "/"
         if not m[0].endswith(">"):
             break  # the page ends inside a tag
-        if name in _RAW:
-            if not ends and not m[3].endswith("/"):
-                until = re.compile(rf"</{re.escape(name)}\b[^>]*(?:>|\Z)", re.I).search(page, at)
-                if until is None:
+        if name in _RAW or name in _UNREAD:
+            if not ends and not (name in _UNREAD and m[3].endswith("/")) and name not in open_:
+                until = re.compile(rf"</{name}\b[^>]*(?:>|\Z)", re.I).search(page, at)
+                if until is not None:
+                    at = until.end()
+                elif name in _RAW:
                     at = len(page)
                     break
-                at = until.end()
+                else:
+                    open_.add(name)  # without an end, what follows is read
             if name not in _INLINE and name not in {"svg", "math", "noscript"}:
                 close()
             continue
@@ -148,7 +153,7 @@ def features(blocks: list[Block]) -> np.ndarray:
 class DecisionTree:
     """Gini splits on single features; a leaf tells the share of label 1 among its training rows."""
 
-    def __init__(self, depth: int = 6, least: int = 2):
+    def __init__(self, depth: int = 8, least: int = 2):
         self.depth, self.least = depth, least
         self.root: tuple = (0.5,)
 
@@ -177,6 +182,15 @@ class DecisionTree:
         low = x[:, f] <= cut
         return (f, cut, self._grow(x[low], y[low], depth - 1), self._grow(x[~low], y[~low], depth - 1))
 
+    def used(self) -> set[int]:
+        """Features that some split asks for."""
+        nodes, out = [self.root], set()
+        while nodes:
+            if len(node := nodes.pop()) == 4:
+                out.add(node[0])
+                nodes += node[2:]
+        return out
+
     def share(self, row: np.ndarray) -> float:
         node = self.root
         while len(node) == 4:

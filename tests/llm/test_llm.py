@@ -170,6 +170,35 @@ def test_pages_without_the_rest():
     assert pages.main_text(None) == pages.main_text("") == "" and pages.main_text("<article><p>cut &am") == "cut &am" and pages.main_text("<article>a<p cla") == "a"
 
 
+LONG = "Words of this kind fill a whole box of a page, go on for well over thirty words, hold no link at all, and still are no part of what the page has to tell to those who came for its story"
+STORY = ["A first short line.", "The bridge was closed for the whole of the winter, and those who lived beyond it had to go round by the upper ford, which took them an hour each way.", "Few complained.", "In April the carpenters came back with new beams, and by the first of May the carts were rolling over it as if nothing had ever happened to the bridge."]
+
+
+@pytest.mark.parametrize("box", ["<footer>{}</footer>", "<div class=comment>{}</div>", "<div id=cookie-notice><p>{}</p></div>", "<aside>{}</aside>", "<form><p>{}</p></form>", "<nav>{}</nav>", "<div class=sidebar>{}</div>", "<div class='advert'><p>{}</p></div>"])
+@pytest.mark.parametrize("home", ["<article>{}</article>", "<main><div>{}</div></main>", "<div>{}</div>"])
+def test_long_boxes_go_and_short_lines_stay(box, home):
+    story = "".join(f"<p>{t}</p>" for t in STORY)
+    inside = "".join(f"<p>{t}</p>" for t in STORY[:2]) + box.format(LONG) + "".join(f"<p>{t}</p>" for t in STORY[2:])
+    for page in (f"<body>{box.format(LONG)}{home.format(story)}</body>", f"<body>{home.format(story)}{box.format(LONG)}</body>", f"<body>{home.format(inside)}</body>"):
+        assert pages.main_text(page) == " ".join(STORY)
+
+
+def test_pages_without_marks_are_told_by_links_and_neighbours():
+    menu = "<div>" + " ".join(f"<a href=/{k}>A place to go to next</a>" for k in range(8)) + "</div>"
+    for tag in ("p", "div"):
+        story = "".join(f"<{tag}>{t}</{tag}>" for t in STORY)
+        assert pages.main_text(f"<body>{menu}{story}{menu}</body>") == " ".join(STORY)
+    linked = f"<article><p>{STORY[0]}</p><p><a href=/a>{STORY[1]}</a></p><p>{STORY[3]}</p><p><a href=/b>{STORY[2]}</a></p></article>"
+    assert pages.main_text(f"<body>{menu}{linked}{menu}</body>") == " ".join([STORY[0], STORY[1], STORY[3], STORY[2]])
+    assert {"link_density", "away"} < {pages.FEATURES[k] for k in pages.tree().used()} and len(pages.tree().used()) >= 4
+
+
+@pytest.mark.parametrize("name", ["select", "object", "svg", "template", "noscript", "video", "canvas"])
+def test_elements_without_an_end_drop_nothing(name):
+    assert pages.main_text(f"<article><p>{STORY[1]}</p><{name}><p>{STORY[3]}</p></article>") == f"{STORY[1]} {STORY[3]}"
+    assert pages.main_text(f"<article><p>{STORY[1]}</p><{name}>gone</{name}><p>{STORY[3]}</p></article>") == f"{STORY[1]} {STORY[3]}"
+
+
 def test_pages_odd_rows(spark):
     rows = spark.createDataFrame([(1, None, None, "x"), (None, "u", "", None), (2, "u", "<main>" + "<p>w</p>" * 20_000 + "</main>", "x")], "page_id long, url string, html string, text string")
     got = {r.page_id: r for r in pages.extract(rows).collect()}
