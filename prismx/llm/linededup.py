@@ -6,7 +6,9 @@ positions share a template, whose differing positions are variable fields. Templ
 across documents that otherwise differ are dropped wherever they stand.
 
 "Otherwise differ" keeps copies apart from boilerplate. A text's sketch is the SKETCH smallest
-hashes of its byte windows; texts whose sketches agree on a share of COPIES are copies, and what
+hashes of its byte windows. Texts whose sketches agree on a share of COPIES are copies, and so are
+those that agree on MOST of them and on over LINES of their templates: scattered edits leave a
+line its template, while pages of one site have lines of their own beside those they share. What
 links between copies connect is a group. Each group that carries a template has one vote for it,
 however its members divide into recurring and other lines, and a template with ``least_votes``
 votes goes wherever it stands.
@@ -48,11 +50,14 @@ SIMILARITY = 0.7
 LEAST_TOKENS = 4
 LEAST_BYTES = 32
 LEAST_VOTES = 3
-#: Hashes of a sketch, bytes of a window, the smallest hashes by which copies meet, and the share of a sketch on which they agree.
-SKETCH = 32
+#: Hashes of a sketch, bytes of a window, and the smallest hashes by which copies meet.
+SKETCH = 64
 WINDOW_BYTES = 24
 MEETING = 6
-COPIES = 2 / 3
+#: Share of a sketch on which copies agree; or a smaller share of it, and of their lines' templates.
+COPIES = 5 / 6
+MOST = 0.6
+LINES = 0.75
 
 
 _FIELD = re.compile(rb"\S*[0-9]\S*")
@@ -116,18 +121,23 @@ def line_rows(texts: DataFrame) -> DataFrame:
     return texts.select("key", F.posexplode("lines").alias("pos", "x")).select("key", "pos", "x.*")
 
 
-def copy_groups(sketches: DataFrame) -> DataFrame:
-    """``(key, copies)`` of texts that are copies of others; ``copies`` names their group.
+def copy_groups(carriers: DataFrame) -> DataFrame:
+    """``(key, copies)`` of texts ``(key, sketch, held)`` that are copies of others; ``copies`` names their group, ``held`` their templates.
 
     Texts meet by each of their MEETING smallest hashes, which copies share some of, and are
     compared with one text of those that meet: never with all of them.
     """
-    small = sketches.select("key", F.explode(F.slice("sketch", 1, MEETING)).alias("h"))
+    small = carriers.select("key", F.explode(F.slice("sketch", 1, MEETING)).alias("h"))
     first = small.groupBy("h").agg(F.min("key").alias("first"), F.max("key").alias("last")).where(F.col("first") != F.col("last")).select("h", "first")
     pairs = small.join(first, "h").where(F.col("key") != F.col("first")).select("first", "key").distinct()
-    a, b = (sketches.select(F.col("key").alias(k), F.col("sketch").alias(f"sketch_{k}")) for k in ("first", "key"))
-    agree = F.size(F.array_intersect("sketch_first", "sketch_key")) >= F.greatest(F.size("sketch_first"), F.size("sketch_key")) * COPIES - 1e-9
-    links = staged(pairs.join(a, "first").join(b, "key").where(agree).select("first", "key"), "links")
+    a, b = (carriers.select(F.col("key").alias(k), F.struct("sketch", "held").alias(f"of_{k}")) for k in ("first", "key"))
+
+    def agree(name: str) -> F.Column:
+        x, y = F.col(f"of_first.{name}"), F.col(f"of_key.{name}")
+        return F.size(F.array_intersect(x, y)) / F.greatest(F.size(x), F.size(y), F.lit(1))
+
+    met = pairs.join(a, "first").join(b, "key").withColumn("alike", agree("sketch")).where(F.col("alike") >= MOST - 1e-9)
+    links = staged(met.where((F.col("alike") >= COPIES - 1e-9) | (agree("held") > LINES)).select("first", "key"), "links")
     return connected_components(links, "first", "key").select(F.col("node").alias("key"), F.col("root").alias("copies"))
 
 
@@ -308,6 +318,7 @@ def recurring_lines(docs: DataFrame, text: str = "text", least_votes: int = LEAS
     long = (F.col("n_tokens") >= least_tokens) | (F.col("told") >= LEAST_BYTES)
     named = plain.where(long).join(shared, "line_hash", "left").select("key", "pos", F.coalesce("template", "line_hash").alias("template"))
     named = staged(named, "named-lines")
+    every = named
     if least_votes > 1:
         common = named.groupBy("template").agg(F.min("key").alias("first"), F.max("key").alias("last")).where(F.col("first") != F.col("last")).select("template")
         named = named.join(common, "template", "left_semi")
@@ -315,7 +326,9 @@ def recurring_lines(docs: DataFrame, text: str = "text", least_votes: int = LEAS
     often = carried.groupBy("template").agg(F.count("*").alias("texts")).where(F.col("texts") >= least_votes).select("template")
     again = staged(named.join(often, "template", "left_semi"), "recurring")
     # Only texts that carry a template of enough texts are grouped.
-    carriers = staged(texts.select("key", "sketch").join(again.select("key").distinct(), "key", "left_semi"), "carriers")
+    carrying = again.select("key").distinct()
+    held = every.join(carrying, "key", "left_semi").groupBy("key").agg(F.collect_set("template").alias("held"))
+    carriers = staged(texts.select("key", "sketch").join(held, "key"), "carriers")
     votes = again.join(copy_groups(carriers), "key", "left").select("template", F.coalesce("copies", "key").alias("copies")).distinct().groupBy("template").agg(F.count("*").alias("votes"))
     return again.join(votes.where(F.col("votes") >= least_votes), "template", "left_semi").select("key", "pos")
 
