@@ -3,6 +3,7 @@
 import hashlib
 import html
 import re
+import textwrap
 import zlib
 
 import numpy as np
@@ -356,6 +357,20 @@ def test_search_recall(spark):
     assert hit / (20 * len(asked)) > 0.9
 
 
+def test_groups_of_any_size_descend(spark, monkeypatch):
+    rounds = []
+    whole = ann.descend
+    monkeypatch.setattr(ann, "descend", lambda *a, **k: rounds.append(1) or whole(*a, **k))
+    rng = np.random.default_rng(12)
+    x = rng.standard_normal((300, 8))
+    x[:299, 0] += 6  # all on one side but the last, which no block holds
+    x[299, 0] = -9
+    got = ann.nearest(spark.createDataFrame([(k, v) for k, v in enumerate(x.tolist())], "vec_id long, embedding array<double>"), 5, F.col("vec_id") % 20 == 19).toPandas()
+    assert rounds and set(got.query_id) == {k for k in range(300) if k % 20 == 19} and len(got) == 75
+    best = {q: set(np.argsort(-np.where(np.arange(300) == q, -np.inf, x @ x[q]))[:5]) for q in set(got.query_id)}
+    assert np.mean([len(set(got[got.query_id == q].vec_id) & best[q]) / 5 for q in best]) > 0.9
+
+
 def test_search_odd_rows(spark):
     rows = [(0, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [1.0, 0.0]), (20, [0.5, 0.5]), (3, None), (4, [0.0, 0.0]), (5, [None, 1.0]), (6, [float("nan"), 1.0]), (7, [1.0]), (None, [1.0, 1.0])]
     vectors = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
@@ -484,12 +499,31 @@ def test_license_scan_equals_sql(spark, sf, duck):
 def test_license_odd_rows(spark):
     rows = [*ODD, (20, "text\n  RELEASED under the mit license\nmore"), (21, "Released under the M.I.T. License"), (22, "All rights reserved\nAll rights reserved.")]
     got = {r.doc_id: r for r in licenses.scan(docs_of(spark, rows)).collect()}
-    assert (got[20].best_license, got[20].best_dice, got[20].n_lines) == ("mit", 1.0, 1)
-    assert got[22].n_lines == 2 and got[22].licenses == "all-rights-reserved" and got[1].best_license is None and got[6].n_lines == 0
+    assert (got[20].best_license, got[20].best_dice, got[20].n_notices) == ("mit", 1.0, 1)
+    assert got[22].n_notices == 2 and got[22].licenses == "all-rights-reserved" and got[1].best_license is None and got[6].n_notices == 0
     assert licenses.scan(docs_of(spark, [])).count() == 0
     assert "Python" not in licenses.scan(docs_of(spark, rows))._jdf.queryExecution().toString()
 
 
+def test_license_bodies_across_lines_and_inside_lines(spark):
+    rows = []
+    for k, (_, text) in enumerate(licenses.template_table()):
+        rows.append((k, "Copyright (c) 2021 Some One\n * " + textwrap.fill(text, 48).replace("\n", "\n * ") + "\nand then other words follow here"))
+    edited = dict(licenses.template_table())["mit"].replace("copies of the Software", "copies thereof")
+    rows += [(100, "Copyright 2024 Acme Inc. All rights reserved. Printed here."), (101, edited), (102, edited[: len(edited) // 3])]
+    got = {r.doc_id: r for r in licenses.scan(docs_of(spark, rows)).collect()}
+    for k, (name, _) in enumerate(licenses.template_table()):
+        assert got[k].best_license == name and got[k].best_dice == 1.0
+    assert got[100].licenses == "all-rights-reserved" and got[101].best_license == "mit" and got[101].best_dice < 1 and got[102].n_notices == 0
+
+
+def test_telling_words_lose_no_span():
+    for _, text in licenses.template_table():
+        grams = licenses.template_bigrams(text)
+        told = licenses.telling_words(grams, 0.75)
+        assert sum(not (set(g.split()) & told) for g in grams) < licenses.least_shared(len(grams), 0.75)
+
+
 # -- the pipeline -------------------------------------------------------------------------------------
 
 
