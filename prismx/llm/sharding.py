@@ -1,8 +1,8 @@
 """Sharding by vector bin packing: bytes, tokens and rows are balanced jointly.
 
-Rows of equal texts form a group. Small groups are dealt by hash to units; a group that is larger
-than a unit should be is a unit of its own, and only one of over 1/CUT of a shard is cut. Units, a bounded number whatever the input, are
-packed on the driver: largest first, each where the dot product of its size vector with the
+Rows of equal texts form a group. Small groups are dealt whole, by hash, to units; a group that is
+larger than a unit should be is a unit of its own, and only one that is larger than a whole shard
+may be is cut, into as few pieces as fit. Units, a bounded number whatever the input, are packed on the driver: largest first, each where the dot product of its size vector with the
 shard's residual capacity is highest. Only keys and sizes move; texts stay where they are.
 
 Cases: null texts are a group with no bytes of text, as empty ones; repeated rows and equal ids
@@ -20,8 +20,6 @@ from .common import free_name, staged, table, text_key
 #: Units that are packed, at least; each further million of rows adds one.
 UNITS = 4096
 ROWS_PER_UNIT = 1_000_000
-#: A group stays whole up to this part of a shard in every dimension.
-CUT = 8
 
 
 def pack_units(sizes: np.ndarray, shards: int) -> np.ndarray:
@@ -57,10 +55,10 @@ def shard(docs: DataFrame, shards: int, ident: str = "doc_id", text: str = "text
     rows = staged(rows, "sizes")
     groups = rows.groupBy("key").agg(F.sum("size").alias("size"), F.sum("tokens").alias("tokens"), F.count("*").alias("rows"))
     whole = rows.agg(F.sum("size").alias("size"), F.sum("tokens").alias("tokens"), F.count("*").alias("rows")).first()
-    units = max(UNITS, CUT * shards, whole.rows // ROWS_PER_UNIT)
+    units = max(UNITS, 8 * shards, whole.rows // ROWS_PER_UNIT)
     # At most 3 * units groups are over 1/units of the whole in some dimension.
     share = F.greatest(*[F.col(d) / F.lit(max(1, whole[d] or 0)) for d in ("size", "tokens", "rows")])
-    large = F.broadcast(groups.withColumn("share", share).where(F.col("share") > 1 / units).select("key", F.ceil(F.col("share") * CUT * shards).alias("pieces")))
+    large = F.broadcast(groups.withColumn("share", share).where(F.col("share") > 1 / units).select("key", F.ceil(F.round(F.col("share") * shards, 9)).alias("pieces")))
     unit = F.when(F.col("pieces").isNull(), F.concat(F.lit("h"), F.pmod(F.xxhash64("key"), F.lit(units)))).otherwise(F.concat(F.hex("key"), F.lit("-"), F.pmod(F.xxhash64("ident", "size"), F.col("pieces"))))
     placed = rows.join(large, "key", "left").withColumn("unit", unit)
     sums = placed.groupBy("unit").agg(F.sum("size").alias("size"), F.sum("tokens").alias("tokens"), F.count("*").alias("rows")).orderBy("unit").toPandas()  # a few times ``units`` rows
