@@ -1,10 +1,12 @@
 """Approximate nearest neighbours by inner product: NN-descent builds a graph, greedy search walks it.
 
 Equal vectors are one node that knows its smallest ids. The graph starts from blocks of random
-projections and is refined by rounds in which the neighbours of a node are compared with each
-other (a join of neighbours of neighbours, around the node between them). A query is a row of the
-index, so its search starts at its own node; each round expands the best unexpanded nodes of its
-list, until none is left among the best. Every row is indexed and scores are exact.
+projections and of chance, which leave no node alone, and is refined by rounds in which the
+neighbours of a node are compared with each other (a join of neighbours of neighbours, around the
+node between them), until a round changes few edges. A query is a row of the index, so its search
+starts at its own node; each round expands the best unexpanded nodes of its list, until none is
+left in it. Lists grow with the logarithm of the nodes. Every row is indexed, tables of every size
+take the same way, and scores are exact.
 
 Cases: vectors that are null, zero, or hold null or non-finite components take no part, nor do
 those whose length isn't the most common one; equal scores go to the smaller id; a repeated row
@@ -15,6 +17,7 @@ reaches are given; an empty table gives no rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import count as count_from
 from math import ceil, log2
 
 import numpy as np
@@ -29,13 +32,14 @@ NEIGHBOURS = 24
 JOINED = 20
 #: Best backward neighbours that a search may walk to.
 BACKWARD = 24
-TABLES = 8
-CHUNK_ROWS = 2048
-ROUNDS = 3
-#: Nodes that a search remembers and must have expanded at its end, and how many it expands a round.
-LIST = 224
-EXPAND = 56
-MOST_STEPS = 12
+TABLES = 6
+#: Nodes of a block that are compared with each other at first, and of a block of chance.
+CHUNK_ROWS = 1024
+CHANCE_ROWS = 32
+#: Rounds end when less than this share of edges is new.
+STILL = 0.05
+#: Nodes that a search remembers and must have expanded at its end, per doubling of the nodes; it expands a quarter a round.
+LIST_PER_BIT = 18
 SEED = 7
 
 
@@ -48,7 +52,12 @@ def usable(vectors: DataFrame, ident: str, vector: str) -> DataFrame:
     return rows.where(F.size("vec") == (common.n if common else 0))
 
 
-def _matrix(column: pa.Array, kind: str = "<f4") -> np.ndarray:
+def _kind(vec_type: str) -> str:
+    """How vectors are packed: single precision stays so, and is widened where products are made."""
+    return "<f8" if "double" in vec_type else "<f4"
+
+
+def _matrix(column: pa.Array, kind: str) -> np.ndarray:
     """Packed vectors as rows."""
     return np.frombuffer(b"".join(column.to_pylist()), kind).reshape(len(column), -1)
 
@@ -59,11 +68,11 @@ def nodes_of(rows: DataFrame, most: int) -> tuple[DataFrame, DataFrame]:
     More ids of a node can't be among the best ``most``, since they tie with those.
     """
     keyed = rows.select("vec_id", F.xxhash64("vec").alias("node"), "vec")
-    kind = "<f8" if "double" in rows.schema["vec"].simpleString() else "<f4"
+    kind = _kind(rows.schema["vec"].simpleString())
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, 1024):
-            flat = batch.column(1).flatten().to_numpy(zero_copy_only=False).astype(kind).astype("<f8").reshape(batch.num_rows, -1)
+            flat = batch.column(1).flatten().to_numpy(zero_copy_only=False).astype(kind).reshape(batch.num_rows, -1)
             yield pa.record_batch({"node": batch.column(0), "vec": pa.array([v.tobytes() for v in flat], pa.binary())})
 
     nodes = staged(keyed.dropDuplicates(["node"]).select("node", "vec").mapInArrow(pack, "node long, vec binary"), "nodes")
@@ -99,22 +108,26 @@ def _groups(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[pa.Table]:
         yield pa.Table.from_batches(held)
 
 
-def first_graph(nodes: DataFrame, count: int, width: int, k: int) -> DataFrame:
+def first_graph(nodes: DataFrame, count: int, width: int, kind: str, k: int) -> DataFrame:
     """``(a, b, score)`` of the best ``k`` of each node inside its blocks of TABLES random projections.
 
-    A block holds nodes on the same sides of random hyperplanes; large ones are cut by hash.
+    A block holds nodes on the same sides of random hyperplanes; large ones are cut by hash. One
+    more table deals nodes by hash alone, so that none is left without neighbours.
     """
     bits = max(0, ceil(log2(max(1, count / CHUNK_ROWS))))
     planes = np.random.default_rng(SEED).standard_normal((TABLES, bits, width))
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, 1024):
-            v = _matrix(batch.column(1), "<f8")
+            v = _matrix(batch.column(1), kind).astype("<f8")
             small = [x.tobytes() for x in v.astype("<f2")]
             for t in range(TABLES):
                 side = ((v @ planes[t].T > 0) @ (1 << np.arange(bits, dtype=np.int64))).astype(np.int64)
-                yield pa.record_batch({"spot": pa.array(side * TABLES + t), "node": batch.column(0), "small": pa.array(small, pa.binary())})
+                yield pa.record_batch({"spot": pa.array(side * (TABLES + 1) + t), "node": batch.column(0), "small": pa.array(small, pa.binary())})
+            dealt = (batch.column(0).to_numpy().view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(20)) % np.uint64(chance)
+            yield pa.record_batch({"spot": pa.array(dealt.astype(np.int64) * (TABLES + 1) + TABLES), "node": batch.column(0), "small": pa.array(small, pa.binary())})
 
+    chance = max(1, count // CHANCE_ROWS)
     signed = nodes.mapInArrow(sign, "spot long, node long, small binary")
     sizes = signed.groupBy("spot").agg(F.ceil(F.count("*") / CHUNK_ROWS).alias("parts"))  # a few rows per CHUNK_ROWS nodes
     cut = signed.join(sizes, "spot").select("spot", F.pmod(F.xxhash64("node", "spot"), F.col("parts")).alias("part"), "node", "small")
@@ -134,7 +147,7 @@ def first_graph(nodes: DataFrame, count: int, width: int, k: int) -> DataFrame:
     return best(cut.mapInArrow(near, "a long, b long, score float").dropDuplicates(["a", "b"]), "a", "b", k)
 
 
-def descend(nodes: DataFrame, graph: DataFrame, k: int, joined: int = JOINED) -> DataFrame:
+def descend(nodes: DataFrame, graph: DataFrame, kind: str, k: int, joined: int = JOINED) -> DataFrame:
     """One round: around each node, its neighbours (both ways) are compared, and lists improve."""
     ahead = best(graph, "a", "b", joined).select(F.col("a").alias("hub"), F.col("b").alias("node"))
     back = best(graph, "b", "a", joined).select(F.col("b").alias("hub"), F.col("a").alias("node"))
@@ -142,7 +155,7 @@ def descend(nodes: DataFrame, graph: DataFrame, k: int, joined: int = JOINED) ->
 
     def shrink(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, 1024):
-            yield pa.record_batch({"node": batch.column(0), "small": pa.array([x.tobytes() for x in _matrix(batch.column(1), "<f8").astype("<f2")], pa.binary()), "bar": batch.column(2)})
+            yield pa.record_batch({"node": batch.column(0), "small": pa.array([x.tobytes() for x in _matrix(batch.column(1), kind).astype("<f2")], pa.binary()), "bar": batch.column(2)})
 
     small = nodes.join(bars, "node").mapInArrow(shrink, "node long, small binary, bar float")
     around = ahead.unionByName(back).distinct().join(small, "node").select("hub", "node", "small", "bar")
@@ -171,23 +184,27 @@ def descend(nodes: DataFrame, graph: DataFrame, k: int, joined: int = JOINED) ->
     return best(graph.unionByName(found).groupBy("a", "b").agg(F.max("score").alias("score")), "a", "b", k)
 
 
-def build_graph(nodes: DataFrame, count: int, width: int) -> DataFrame:
+def build_graph(nodes: DataFrame, count: int, width: int, kind: str) -> DataFrame:
     """``(a, b)`` edges: the best of each node, and the best of those that have it among theirs."""
-    k = count - 1 if count <= 4 * NEIGHBOURS else NEIGHBOURS
-    graph = staged(first_graph(nodes, count, width, max(1, k)), "graph")
-    for _ in range(ROUNDS if count > CHUNK_ROWS else 0):
-        graph = staged(descend(nodes, graph, k), "graph")
+    k = max(1, min(NEIGHBOURS, count - 1))
+    graph, edges = staged(first_graph(nodes, count, width, kind, k), "graph"), count * k
+    while True:
+        later = staged(descend(nodes, graph, kind, k), "graph")
+        new = later.join(graph, ["a", "b"], "left_anti").count()
+        graph = later
+        if new <= STILL * edges:
+            break
     back = best(graph, "b", "a", BACKWARD).select(F.col("b").alias("a"), F.col("a").alias("b"))
     return staged(graph.select("a", "b").unionByName(back).distinct(), "walk")
 
 
-def search(nodes: DataFrame, graph: DataFrame, queries: DataFrame, keep: int) -> DataFrame:
-    """``(query, node, score)``: for each query node the best ``keep`` nodes found, itself among them.
+def search(nodes: DataFrame, graph: DataFrame, queries: DataFrame, kind: str, size: int) -> DataFrame:
+    """``(query, node, score)``: for each query node the best ``size`` nodes found, itself among them.
 
     A round joins the nodes to expand with the graph, and what is met with the vectors; scores are
     inner products in double precision. Only the lists of queries are carried from round to round.
     """
-    size = max(LIST, keep)
+    expand = max(1, size // 4)
     state = nodes.join(queries, nodes.node == queries.query).select("query", "vec", F.array("query").alias("ids"), F.array(F.lit(float("inf"))).alias("scores"), F.array(F.lit(False)).alias("done"))
     state = staged(state, "state")
     schema = state.schema
@@ -195,34 +212,33 @@ def search(nodes: DataFrame, graph: DataFrame, queries: DataFrame, keep: int) ->
     def step(lists: pa.Table, met: pa.Table) -> pa.Table:
         if not lists.num_rows:
             return lists
-        row = lists.to_pylist()[0]
-        known = dict(zip(row["ids"], zip(row["scores"], row["done"], strict=True), strict=True))
-        own = row["query"]
-        q = np.frombuffer(row["vec"], "<f8")
-        if known[own][0] == float("inf"):
-            known[own] = (float(q @ q), True)
+        own, q = lists.column("query")[0].as_py(), np.frombuffer(lists.column("vec")[0].as_buffer(), kind).astype("<f8")
+        ids, scores, done = (lists.column(c).combine_chunks().flatten().to_numpy(zero_copy_only=False) for c in ("ids", "scores", "done"))
+        if scores[0] == np.inf:
+            scores, done = np.array([float(q @ q)]), np.array([True])
         else:
-            ordered = sorted((i for i in known if not known[i][1]), key=lambda i: (-known[i][0], i))[:EXPAND]
-            for i in ordered:
-                known[i] = (known[i][0], True)
+            open_ = np.flatnonzero(~done)
+            done = done.copy()
+            done[open_[np.lexsort((ids[open_], -scores[open_]))[:expand]]] = True
         if met.num_rows:
-            for i, v in zip(met.column("node").to_pylist(), met.column("vec").to_pylist(), strict=True):
-                if i not in known:
-                    known[i] = (float(np.frombuffer(v, "<f8") @ q), False)
-        top = sorted(known, key=lambda i: (-known[i][0], i))[:size]
-        if own not in top:
-            top.append(own)
-        out = {"query": [own], "vec": [row["vec"]], "ids": [top], "scores": [[known[i][0] for i in top]], "done": [[known[i][1] for i in top]]}
-        return pa.table(out, schema=lists.schema)
+            found = met.column("node").to_numpy()
+            near = _matrix(met.column("vec"), kind).astype("<f8") @ q
+            ids, scores, done = np.concatenate([ids, found]), np.concatenate([scores, near]), np.concatenate([done, np.zeros(len(found), bool)])
+        top = np.lexsort((ids, -scores))[:size]
+        if own not in ids[top]:
+            top = np.append(top, np.flatnonzero(ids == own))
+        one = pa.array([0, len(top)], pa.int32())
+        kept = [pa.ListArray.from_arrays(one, pa.array(x[top])) for x in (ids, scores, done)]
+        return pa.table([lists.column("query"), lists.column("vec"), *kept], schema=lists.schema)
 
     edges = graph.select(F.col("a").alias("front"), F.col("b").alias("node"))
-    for turn in range(MOST_STEPS):
+    for turn in count_from(0):  # each turn expands nodes for good, and lists only improve, so it ends
         listed = F.arrays_zip("ids", "scores", "done")
         if turn == 0:
             front = state.select("query", F.col("query").alias("front"))
         else:
             open_ = F.array_sort(F.transform(F.filter(listed, lambda x: ~x["done"]), lambda x: F.struct((-x["scores"]).alias("far"), x["ids"].alias("id"))))
-            front = state.select("query", F.explode(F.slice(open_, 1, EXPAND)).alias("o")).select("query", F.col("o.id").alias("front"))
+            front = state.select("query", F.explode(F.slice(open_, 1, expand)).alias("o")).select("query", F.col("o.id").alias("front"))
             if front.isEmpty():
                 break
         pairs = front.join(edges, "front").select("query", "node").distinct()
@@ -240,11 +256,11 @@ def nearest(vectors: DataFrame, most: int, is_query: F.Column, ident: str = "vec
     empty = "query_id long, rank int, vec_id long, score double"
     if not count:
         return vectors.sparkSession.createDataFrame([], empty)
-    width = len(nodes.first().vec) // 8
-    graph = build_graph(nodes, count, width)
+    kind = _kind(rows.schema["vec"].simpleString())
+    graph = build_graph(nodes, count, len(nodes.first().vec) // int(kind[2]), kind)
     asked = rows.where(is_query).select(F.col("vec_id").alias("query_id"), F.xxhash64("vec").alias("query"))
     asked = staged(asked, "asked")
-    found = search(nodes, graph, asked.select("query").distinct(), max(LIST, most + 1))
+    found = search(nodes, graph, asked.select("query").distinct(), kind, most + 1 + ceil(LIST_PER_BIT * log2(count + 1)))
     rank = lambda by: F.row_number().over(Window.partitionBy(by).orderBy(F.desc("score"), "vec_id"))
     wide = found.join(members, "node").select("query", "vec_id", "score").withColumn("r", rank("query")).where(F.col("r") <= most + 1).drop("r")
     wide = wide.groupBy("query").agg(F.array_sort(F.collect_list(F.struct((-F.col("score")).alias("far"), "vec_id"))).alias("best"))
