@@ -5,18 +5,56 @@ Cells are ``(i, j, v)``; a missing cell is zero. Integer values make exact produ
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from collections.abc import Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+#: Dense entries that a task fills at once.
+FILL_WORDS = 1 << 22
+
+
+def whole_runs(batches: Iterator[pa.RecordBatch], keys: int, most: int) -> Iterator[list[np.ndarray]]:
+    """Columns of sorted rows, cut only where the first ``keys`` columns change, about ``most`` rows at once."""
+    held: list[list[np.ndarray]] = []
+    size = 0
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append([c.to_numpy(zero_copy_only=False) for c in batch.columns])
+        size += batch.num_rows
+        if size < most:
+            continue
+        columns = [np.concatenate(c) for c in zip(*held, strict=True)]
+        change = np.zeros(size, bool)
+        for c in columns[:keys]:
+            change[1:] |= c[1:] != c[:-1]
+        cut = int(np.flatnonzero(change)[-1]) if change.any() else 0
+        if cut:
+            yield [c[:cut] for c in columns]
+        held, size = [[c[cut:] for c in columns]], size - cut
+    if size:
+        yield [np.concatenate(c) for c in zip(*held, strict=True)]
+
+
+def _kind(cells: DataFrame) -> tuple[str, str]:
+    """Spark and numpy type of values: integers stay exact, single precision stays single, all else is double."""
+    name = cells.schema["v"].dataType.typeName()
+    return ("long", "<i8") if name in ("byte", "short", "integer", "long") else ("float", "<f4") if name == "float" else ("double", "<f8")
+
 
 @dataclass(frozen=True)
 class MatrixFrame:
+    """``by_row`` holds ``(i, x array)`` where rows are kept whole; ``twin`` is what this is the transpose of."""
+
     cells: DataFrame
     rows: int
     cols: int
+    by_row: DataFrame | None = field(default=None, compare=False, repr=False)
+    twin: MatrixFrame | None = field(default=None, compare=False, repr=False)
 
     # -- making ---------------------------------------------------------------------------------------
 
@@ -30,15 +68,25 @@ class MatrixFrame:
     def from_rows(df: DataFrame, ident: str, array: str, rows: int, width: int) -> MatrixFrame:
         """Rows given as arrays; each must have ``width`` entries. Nothing is exchanged."""
         checked = df.select(F.col(ident).cast("long").alias("i"), F.when(F.size(array) == width, F.col(array)).otherwise(F.raise_error(F.lit("a row has another width"))).alias("x"))
-        return MatrixFrame(checked.select("i", F.posexplode("x").alias("j", "v")).select("i", F.col("j").cast("long").alias("j"), "v"), rows, width)
+        return MatrixFrame(checked.select("i", F.posexplode("x").alias("j", "v")).select("i", F.col("j").cast("long").alias("j"), "v"), rows, width, by_row=checked)
 
     @staticmethod
     def from_pairs(df: DataFrame, row: str, col: str, weight: str | None = None) -> tuple[MatrixFrame, DataFrame, DataFrame]:
-        """A labelled matrix and the dictionaries ``(index, key)`` of its rows and columns, in key order."""
+        """A labelled matrix and the dictionaries ``(index, key)`` of its rows and columns, in key order.
+
+        Keys are dealt to ranges; an index is the number of keys in the ranges before plus the
+        place in its own range, so no task sees all keys.
+        """
 
         def dictionary(key: str) -> DataFrame:
+            from .staging import staged
+
             keys = df.select(F.col(key).alias("key")).where("key is not null").distinct()
-            return keys.withColumn("index", (F.row_number().over(Window.orderBy("key")) - 1).cast("long"))
+            dealt = staged(keys.repartitionByRange("key").withColumn("part", F.spark_partition_id()), "keys")
+            sizes = dealt.groupBy("part").agg(F.count("*").alias("n"))  # a row per range
+            before = sizes.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))
+            place = F.row_number().over(Window.partitionBy("part").orderBy("key")) - 1
+            return dealt.withColumn("place", place).join(F.broadcast(before), "part").select("key", (F.col("before") + F.col("place")).cast("long").alias("index"))
 
         rows, cols = dictionary(row), dictionary(col)
         value = F.col(weight) if weight else F.lit(1).cast("long")
@@ -50,12 +98,22 @@ class MatrixFrame:
 
     def to_tiles(self, block: int = 512) -> DataFrame:
         """``(ti, tj, nr, nc, data array<double>)``, dense and row-major; tiles without cells are left out."""
-        ti, tj = F.floor(F.col("i") / block).cast("int"), F.floor(F.col("j") / block).cast("int")
-        nr, nc = F.least(F.lit(block), self.rows - F.col("ti") * block), F.least(F.lit(block), self.cols - F.col("tj") * block)
-        at = ((F.col("i") - F.col("ti") * block) * nc + (F.col("j") - F.col("tj") * block)).cast("int")
-        packed = self.cells.withColumns({"ti": ti, "tj": tj}).groupBy("ti", "tj").agg(F.map_from_entries(F.collect_list(F.struct(at, F.col("v").cast("double")))).alias("at"))
-        data = F.transform(F.sequence(F.lit(0), (F.col("nr") * F.col("nc") - 1).cast("int")), lambda x: F.coalesce(F.element_at("at", x), F.lit(0.0)))
-        return packed.withColumns({"nr": nr.cast("int"), "nc": nc.cast("int")}).select("ti", "tj", "nr", "nc", data.alias("data"))
+        rows, cols = self.rows, self.cols
+        dealt = self.cells.select(F.floor(F.col("i") / block).cast("int").alias("ti"), F.floor(F.col("j") / block).cast("int").alias("tj"), "i", "j", F.col("v").cast("double").alias("v"))
+        dealt = dealt.repartition("ti", "tj").sortWithinPartitions("ti", "tj")
+
+        def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for ti, tj, i, j, v in whole_runs(batches, 2, FILL_WORDS >> 4):
+                starts = np.flatnonzero(np.concatenate([[True], (ti[1:] != ti[:-1]) | (tj[1:] != tj[:-1])]))
+                for a, b in zip(starts, [*starts[1:], len(ti)], strict=True):
+                    y, x = int(ti[a]), int(tj[a])
+                    nr, nc = min(block, rows - y * block), min(block, cols - x * block)
+                    data = np.zeros((nr, nc))
+                    np.add.at(data, (i[a:b] - y * block, j[a:b] - x * block), v[a:b])
+                    one = [pa.array([n], pa.int32()) for n in (y, x, nr, nc)]
+                    yield pa.RecordBatch.from_arrays([*one, pa.ListArray.from_arrays(pa.array([0, nr * nc], pa.int32()), pa.array(data.ravel()))], names=["ti", "tj", "nr", "nc", "data"])
+
+        return dealt.mapInArrow(fill, "ti int, tj int, nr int, nc int, data array<double>")
 
     @staticmethod
     def from_tiles(tiles: DataFrame, rows: int, cols: int, block: int = 512) -> MatrixFrame:
@@ -64,10 +122,23 @@ class MatrixFrame:
         return MatrixFrame(flat.select(i.alias("i"), j.alias("j"), "v"), rows, cols)
 
     def to_rows(self) -> DataFrame:
-        """``(i, x array)`` of rows with cells; absent cells are zero."""
-        packed = self.cells.groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("j", "v"))).alias("at"))
-        zero = F.lit(0).cast(self.cells.schema["v"].dataType)
-        return packed.select("i", F.transform(F.sequence(F.lit(0), F.lit(self.cols - 1)), lambda c: F.coalesce(F.element_at("at", c.cast("long")), zero)).alias("x"))
+        """``(i, x array)`` of rows with cells; absent cells are zero. Cells of one row meet in one exchange."""
+        width, (spark_kind, kind) = self.cols, _kind(self.cells)
+        dealt = self.cells.select("i", "j", F.col("v").cast(spark_kind).alias("v")).repartition("i").sortWithinPartitions("i")
+
+        def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for i, j, v in whole_runs(batches, 1, 1 << 16):
+                names, at = np.unique(i, return_inverse=True)
+                step = max(1, FILL_WORDS // width)
+                for a in range(0, len(names), step):
+                    n = min(step, len(names) - a)
+                    mine = (at >= a) & (at < a + n)
+                    x = np.zeros((n, width), kind)
+                    np.add.at(x, (at[mine] - a, j[mine]), v[mine])
+                    ends = pa.array(np.arange(0, x.size + 1, width, dtype=np.int32))
+                    yield pa.record_batch({"i": pa.array(names[a : a + n]), "x": pa.ListArray.from_arrays(ends, pa.array(x.ravel()))})
+
+        return dealt.mapInArrow(fill, f"i long, x array<{spark_kind}>")
 
     def to_numpy(self, most: int = 10_000_000) -> np.ndarray:
         """The dense array on the driver; refused where it has more than ``most`` entries."""
@@ -88,7 +159,7 @@ class MatrixFrame:
             raise ValueError(f"shapes {self.rows} x {self.cols} and {other.rows} x {other.cols} differ")
 
     def transpose(self) -> MatrixFrame:
-        return MatrixFrame(self.cells.select(F.col("j").alias("i"), F.col("i").alias("j"), "v"), self.cols, self.rows)
+        return self.twin or MatrixFrame(self.cells.select(F.col("j").alias("i"), F.col("i").alias("j"), "v"), self.cols, self.rows, twin=self)
 
     def scale(self, alpha) -> MatrixFrame:
         return self._with(self.cells.select("i", "j", (F.col("v") * alpha).alias("v")))
@@ -110,7 +181,7 @@ class MatrixFrame:
         return self._with(self.cells.where("v <> 0"))
 
     def sub_matrix(self, rows: tuple[int, int], cols: tuple[int, int]) -> MatrixFrame:
-        """Half-open ranges; they reach the scan as filters."""
+        """Half-open ranges; they reach the scan as filters where cells are columns of it."""
         kept = self.cells.where((F.col("i") >= rows[0]) & (F.col("i") < rows[1]) & (F.col("j") >= cols[0]) & (F.col("j") < cols[1]))
         return MatrixFrame(kept.select((F.col("i") - rows[0]).alias("i"), (F.col("j") - cols[0]).alias("j"), "v"), rows[1] - rows[0], cols[1] - cols[0])
 

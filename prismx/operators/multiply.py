@@ -1,53 +1,52 @@
 """Products of two matrices by a split plan, and the ways to run one.
 
 ``fused`` routes packed pieces of A and B to the leaves in one exchange each, multiplies every leaf
-in one kernel call and adds partial sums in one aggregation. ``staged`` makes an exchange per
-breadth step, as the ledger counts them. ``aligned`` (inner dimension largest) and ``broadcast``
-(rows largest) never move the large matrix. Depth steps are rounds of jobs with written outputs.
+in one kernel call and adds partial sums in one aggregation. ``staged`` makes an exchange of one
+matrix per breadth step, as the ledger counts them. ``aligned`` (inner dimension largest) and
+``broadcast`` (rows largest) never move a large matrix whose rows are whole. ``rounds`` walks a plan
+with depth steps: what is routed before a depth step is written once and read by each of its rounds.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from itertools import product as combine
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.recursion import SplitPlan, build_plan
 from .kernels import product
-from .matrix import MatrixFrame
+from .matrix import FILL_WORDS, MatrixFrame, _kind, whole_runs
 from .staging import staged
 
 #: Cells of a packed piece at most.
 PACK_CELLS = 1 << 18
-#: Words of the three blocks of a leaf at most; beyond it a plan needs more depth.
-LEAF_WORDS = 1 << 28
+#: Words of the three blocks of a leaf at most, beside as many that the kernel may need (1 GB in all); beyond it a plan needs more depth.
+LEAF_WORDS = 1 << 26
 #: Words of a matrix that may be broadcast.
 BROADCAST_WORDS = 1 << 24
 
 
+_SPARK = {"<i8": "long", "<f4": "float", "<f8": "double"}
+
+
 def _digit(index: str, size: int, parts: int):
     """The part that an index falls in, for cuts at ``size * a // parts``."""
     return F.floor(((F.col(index) + 1) * parts - 1) / F.lit(size)).cast("int") if parts > 1 else F.lit(0)
 
 
-def _kind(cells: DataFrame) -> tuple[str, str]:
-    """Spark and numpy type of values: integers stay exact, all else is double."""
-    whole = cells.schema["v"].dataType.typeName() in ("byte", "short", "integer", "long")
-    return ("long", "<i8") if whole else ("double", "<f8")
-
-
 def _common(a: MatrixFrame, b: MatrixFrame) -> tuple[str, str]:
+    """One kind for both: integers with integers, single with single precision, double for all else."""
     kinds = {_kind(a.cells), _kind(b.cells)}
     return kinds.pop() if len(kinds) == 1 else ("double", "<f8")
 
 
 def pack(cells: DataFrame, kind: str, digits: tuple) -> DataFrame:
     """``(d1, d2, i, j, v)`` with cells of a task that share digits packed into binary columns."""
-    rows = cells.select(digits[0].alias("d1"), digits[1].alias("d2"), F.col("i").cast("long"), F.col("j").cast("long"), F.col("v").cast("long" if kind == "<i8" else "double"))
+    rows = cells.select(digits[0].alias("d1"), digits[1].alias("d2"), F.col("i").cast("long"), F.col("j").cast("long"), F.col("v").cast(_SPARK[kind]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
@@ -101,15 +100,19 @@ def route(a: MatrixFrame, b: MatrixFrame, grid: tuple[int, int, int], kind: str)
     return to_a, to_b
 
 
-def fused(a: MatrixFrame, b: MatrixFrame, grid: tuple[int, int, int], kernel: str = "blas") -> DataFrame:
-    """Cells of the product: one exchange of A, one of B, a kernel call per leaf, one sum if k is cut."""
+def fused(a: MatrixFrame, b: MatrixFrame, grid: tuple[int, int, int], kernel: str = "blas", upper: bool = False) -> DataFrame:
+    """Cells of the product: one exchange of A, one of B, a kernel call per leaf, one sum if k is cut.
+
+    With ``upper``, only leaves on and above the diagonal of C's blocks are made.
+    """
     spark_kind, kind = _common(a, b)
     pm, pk, pn = grid
     m, k, n = a.rows, a.cols, b.cols
     if m * k / (pm * pk) + k * n / (pk * pn) + m * n / (pm * pn) > LEAF_WORDS:
         raise ValueError("a leaf is too large for a task; use more workers, extra depth or a memory bound")
     leaves = pm * pk * pn
-    to_a, to_b = (side.repartitionById(leaves, "leaf") for side in route(a, b, grid, kind))
+    kept = F.floor(F.col("leaf") / (pk * pn)) <= F.pmod("leaf", F.lit(pn)) if upper else F.lit(True)
+    to_a, to_b = (side.where(kept).repartitionById(leaves, "leaf") for side in route(a, b, grid, kind))
 
     def leaf(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows or not right.num_rows:
@@ -121,7 +124,11 @@ def fused(a: MatrixFrame, b: MatrixFrame, grid: tuple[int, int, int], kernel: st
         return cells_of(product(x, y, kernel), (m0, n0))
 
     parts = to_a.groupBy("leaf").cogroup(to_b.withColumnRenamed("leaf", "spot").groupBy("spot")).applyInArrow(leaf, f"i long, j long, v {spark_kind}")
-    return sum_partials(parts) if pk > 1 else parts
+    return _typed(sum_partials(parts), spark_kind) if pk > 1 else parts
+
+
+def _typed(cells: DataFrame, spark_kind: str) -> DataFrame:
+    return cells.select("i", "j", F.col("v").cast(spark_kind).alias("v"))
 
 
 def sum_partials(parts: DataFrame, levels: int = 1, factor: int = 8) -> DataFrame:
@@ -131,76 +138,154 @@ def sum_partials(parts: DataFrame, levels: int = 1, factor: int = 8) -> DataFram
     return parts.groupBy("i", "j").agg(F.sum("v").alias("v"))
 
 
-def staged_steps(a: MatrixFrame, b: MatrixFrame, plan: SplitPlan, kernel: str = "blas") -> DataFrame:
-    """The product with an exchange per breadth step, as the step ledger counts them.
+def staged_steps(a: MatrixFrame, b: MatrixFrame, plan: SplitPlan, kernel: str = "blas", fuse: bool = False) -> DataFrame:
+    """The product by walking the plan's steps, as the ledger counts them.
 
-    Each step extends the id of the worker group by its digit and deals both operands again; the
-    sums of k steps run back in reverse order, one aggregation each.
+    A breadth step extends the id of the worker group by its digit and deals the one matrix that it
+    moves: A for n, B for m, none for k, whose sums run back in reverse order, one aggregation
+    each. With ``fuse``, neighbouring breadth steps share an exchange. At a depth step both operands
+    are written as they are dealt by then; each part is walked on its own from there, and what its
+    leaves give is written, so a failed round runs again alone.
     """
     spark_kind, kind = _common(a, b)
     dims = {"m": a.rows, "k": a.cols, "n": b.cols}
-    total = {d: plan.parts(d) for d in "mkn"}
-    steps = [s for s in plan.steps if s.kind == "B"]
+    total = {d: plan.parts(d) * plan.parts(d, "D") for d in "mkn"}
+    if sum(dims[x] * dims[y] / (total[x] * total[y]) for x, y in ("mk", "kn", "mn")) > LEAF_WORDS:
+        raise ValueError("a leaf is too large for a task; use more workers, extra depth or a memory bound")
     digit = {"m": _digit("i", a.rows, total["m"]), "ka": _digit("j", a.cols, total["k"]), "kb": _digit("i", b.rows, total["k"]), "n": _digit("j", b.cols, total["n"])}
     left = pack(a.cells, kind, (digit["m"], digit["ka"])).withColumn("leaf", F.lit(0))
     right = pack(b.cells, kind, (digit["kb"], digit["n"])).withColumn("leaf", F.lit(0))
-    done, leaves, weights = {"m": 1, "k": 1, "n": 1}, 1, []
-    for s in steps:
-        f = s.factor
-        done[s.dim] *= f
-        leaves *= f
-
-        def own(column: str, dim: str, f=f):
-            return F.pmod(F.floor(F.col(column) / (total[dim] // done[dim])), F.lit(f)).cast("int")
-
-        copies = F.explode(F.sequence(F.lit(0), F.lit(f - 1)))
-        left = left.select("d1", "d2", "i", "j", "v", "leaf", (copies if s.dim == "n" else own("d1", "m") if s.dim == "m" else own("d2", "k")).alias("way"))
-        right = right.select("d1", "d2", "i", "j", "v", "leaf", (copies if s.dim == "m" else own("d1", "k") if s.dim == "k" else own("d2", "n")).alias("way"))
-        left, right = (x.withColumn("leaf", F.col("leaf") * f + F.col("way")).drop("way").repartitionById(leaves, "leaf") for x in (left, right))
-        weights.append((s.dim, f))
+    at = {"m": ("d1", None), "k": ("d2", "d1"), "n": (None, "d2")}
 
     def leaf(x: pa.Table, y: pa.Table) -> pa.Table:
-        none = pa.table({"leaf": pa.array([], pa.int32())} | {c: cells_of(np.zeros((0, 0), kind), (0, 0)).column(c) for c in "ijv"})
         if not x.num_rows or not y.num_rows:
-            return none
+            return pa.table({"leaf": pa.array([], pa.int32())} | {c: cells_of(np.zeros((0, 0), kind), (0, 0)).column(c) for c in "ijv"})
         am, ak, an = x.column("d1")[0].as_py(), x.column("d2")[0].as_py(), y.column("d2")[0].as_py()
         lo = {d: dims[d] * c // total[d] for d, c in (("m", am), ("k", ak), ("n", an))}
         hi = {d: dims[d] * (c + 1) // total[d] for d, c in (("m", am), ("k", ak), ("n", an))}
         out = cells_of(product(dense(x, (lo["m"], lo["k"]), (hi["m"] - lo["m"], hi["k"] - lo["k"]), kind), dense(y, (lo["k"], lo["n"]), (hi["k"] - lo["k"], hi["n"] - lo["n"]), kind), kernel), (lo["m"], lo["n"]))
         return out.add_column(0, "leaf", pa.array(np.full(out.num_rows, x.column("leaf")[0].as_py(), np.int32)))
 
-    parts = left.groupBy("leaf").cogroup(right.withColumnRenamed("leaf", "spot").groupBy("spot")).applyInArrow(leaf, f"leaf int, i long, j long, v {spark_kind}")
-    for dim, f in reversed(weights):
-        parts = parts.withColumn("leaf", F.floor(F.col("leaf") / f).cast("int"))
-        if dim == "k":
-            parts = parts.groupBy("leaf", "i", "j").agg(F.sum("v").alias("v"))
-    return parts.select("i", "j", "v")
+    def walk(left: DataFrame, right: DataFrame, number: int, leaves: int, done: dict[str, int], moved: tuple[bool, bool], parted: bool) -> list[DataFrame]:
+        steps = plan.steps[number:]
+        if steps and steps[0].kind == "D":
+            s, out = steps[0], []
+            done = done | {s.dim: done[s.dim] * s.factor}
+            left, right = (staged(x.repartitionById(leaves, "leaf") if m else x, "dealt") for x, m in ((left, moved[0]), (right, moved[1])))
+            for c in range(s.factor):
+                sides = [x if at[s.dim][k] is None else x.where(own(at[s.dim][k], s.dim, done, s.factor) == c) for k, x in enumerate((left, right))]
+                out += walk(*sides, number + 1, leaves, done, (False, False), True)
+            return out
+        if steps:
+            s = steps[0]
+            done = done | {s.dim: done[s.dim] * s.factor}
+            copies = F.explode(F.sequence(F.lit(0), F.lit(s.factor - 1)))
+            sides = []
+            for k, x in enumerate((left, right)):
+                column = at[s.dim][k]
+                way = copies if column is None else own(column, s.dim, done, s.factor)
+                x = x.select("d1", "d2", "i", "j", "v", "leaf", way.alias("way"))
+                x = x.withColumn("leaf", (F.col("leaf") * s.factor + F.col("way")).cast("int")).drop("way")
+                sides.append(x.repartitionById(leaves * s.factor, "leaf") if column is None and not fuse else x)
+            moved = tuple(m or (fuse and at[s.dim][k] is None) for k, m in enumerate(moved))
+            return walk(*sides, number + 1, leaves * s.factor, done, moved, parted)
+        left, right = (x.repartitionById(leaves, "leaf") for x in (left, right))
+        parts = left.groupBy("leaf").cogroup(right.withColumnRenamed("leaf", "spot").groupBy("spot")).applyInArrow(leaf, f"leaf int, i long, j long, v {spark_kind}")
+        for s in reversed([s for s in plan.steps if s.kind == "B"]):
+            parts = parts.withColumn("leaf", F.floor(F.col("leaf") / s.factor).cast("int"))
+            if s.dim == "k":
+                parts = parts.groupBy("leaf", "i", "j").agg(F.sum("v").cast(spark_kind).alias("v"))
+        parts = parts.select("i", "j", "v")
+        return [staged(parts, "round") if parted else parts]
+
+    def own(column: str, dim: str, done: dict[str, int], factor: int):
+        return F.pmod(F.floor(F.col(column) / (total[dim] // done[dim])), F.lit(factor)).cast("int")
+
+    rounds = walk(left, right, 0, 1, {"m": 1, "k": 1, "n": 1}, (False, False), False)
+    out = rounds[0]
+    for part in rounds[1:]:
+        out = out.unionByName(part)
+    return _typed(sum_partials(out), spark_kind) if plan.parts("k", "D") > 1 else out
+
+
+def _rows_of(column: pa.Array, width: int, kind) -> np.ndarray:
+    """A list column as a dense block; refuses rows of another width, and null rows or entries."""
+    if column.null_count or (len(column) and (pc.min(pc.list_value_length(column)).as_py() != width or pc.max(pc.list_value_length(column)).as_py() != width)):
+        raise ValueError(f"rows must have {width} entries each")
+    flat = column.flatten()
+    if flat.null_count:
+        raise ValueError("rows must not hold nulls")
+    return flat.to_numpy(zero_copy_only=False).astype(kind, copy=False).reshape(-1, width)
+
+
+def _array_kind(rows: DataFrame, column: str):
+    name = rows.schema[column].dataType.elementType.typeName()
+    return np.int64 if name in ("byte", "short", "integer", "long") else np.float32 if name == "float" else np.float64
+
+
+def _block(total: np.ndarray) -> pa.RecordBatch:
+    m, n = total.shape
+    return pa.record_batch({"i": pa.array(np.repeat(np.arange(m, dtype=np.int64), n)), "j": pa.array(np.tile(np.arange(n, dtype=np.int64), m)), "v": pa.array(total.ravel())})
 
 
 def aligned(rows: DataFrame, width_a: int, width_b: int | None = None, a: str = "x", b: str | None = None, levels: int = 2, parts: int = 32) -> DataFrame:
     """Cells of sum over rows of the outer product of two array columns: AᵀB, or AᵀA for one column.
 
     The rows stay where they are; each task adds up one small matrix, and only those are
-    exchanged, in two levels so that no task reads all of them.
+    exchanged, in two levels so that no task reads all of them. Single precision stays single.
     """
     b = b or a
     width_b = width_b or width_a
-    whole = rows.schema[a].dataType.elementType.typeName() in ("byte", "short", "integer", "long")
-    kind = np.int64 if whole else np.float64
-    same = a == b
+    same, kinds = a == b, {_array_kind(rows, a), _array_kind(rows, b)}
+    kind = kinds.pop() if len(kinds) == 1 else np.float64
+    spark_kind = _SPARK[np.dtype(kind).str]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = None
         for batch in batches:
-            x = batch.column(0).flatten().to_numpy(zero_copy_only=False).astype(kind).reshape(-1, width_a)
-            y = x if same else batch.column(1).flatten().to_numpy(zero_copy_only=False).astype(kind).reshape(-1, width_b)
-            part = product(x.T, y)
+            x = _rows_of(batch.column(0), width_a, kind)
+            part = product(x.T, x if same else _rows_of(batch.column(1), width_b, kind))
             total = part if total is None else total + part
         if total is not None:
-            yield pa.record_batch({"i": pa.array(np.repeat(np.arange(width_a, dtype=np.int64), width_b)), "j": pa.array(np.tile(np.arange(width_b, dtype=np.int64), width_a)), "v": pa.array(total.ravel())})
+            yield _block(total)
+
+    out = rows.select(*([a] if same else [a, b])).mapInArrow(run, f"i long, j long, v {spark_kind}")
+    return _typed(sum_partials(out, levels=levels, factor=parts), spark_kind)
+
+
+def aligned_cells(a: MatrixFrame, b: MatrixFrame, levels: int = 2) -> DataFrame:
+    """The product where the inner dimension is largest: cells of one inner index meet, and only C is summed.
+
+    No input is copied. For a matrix and its own transpose there is one exchange of its cells at
+    most, none where they lie by that index.
+    """
+    spark_kind, kind = _common(a, b)
+    m, n, same = a.rows, b.cols, a.twin is b or b.twin is a
+    cells = b.cells.select(F.col("i").alias("t"), "j", F.col("v").cast(spark_kind).alias("v"))
+    if not same:
+        left = a.cells.select(F.col("j").alias("t"), F.col("i").alias("j"), F.col("v").cast(spark_kind).alias("v"), F.lit(0).alias("side"))
+        cells = left.unionByName(cells.withColumn("side", F.lit(1)))
+    dealt = cells.repartition("t").sortWithinPartitions("t")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = None
+        for columns in whole_runs(batches, 1, 1 << 16):
+            names, at = np.unique(columns[0], return_inverse=True)
+            step = max(1, FILL_WORDS // (m + n))
+            for lo in range(0, len(names), step):
+                mine = (at >= lo) & (at < lo + step)
+                spot, j, v = at[mine] - lo, columns[1][mine], columns[2][mine]
+                blocks = []
+                for width, own in [(n, slice(None))] if same else [(m, columns[3][mine] == 0), (n, columns[3][mine] == 1)]:
+                    x = np.zeros((min(step, len(names) - lo), width), kind)
+                    np.add.at(x, (spot[own], j[own]), v[own])
+                    blocks.append(x)
+                part = product(blocks[0].T, blocks[-1])
+                total = part if total is None else total + part
+        if total is not None:
+            yield _block(total)
 
-    out = rows.select(*([a] if same else [a, b])).mapInArrow(run, f"i long, j long, v {'long' if whole else 'double'}")
-    return sum_partials(out, levels=levels, factor=parts)
+    return _typed(sum_partials(dealt.mapInArrow(run, f"i long, j long, v {spark_kind}"), levels), spark_kind)
 
 
 def broadcast_rows(rows: DataFrame, small: np.ndarray, a: str = "x", ident: str = "i") -> DataFrame:
@@ -213,8 +298,7 @@ def broadcast_rows(rows: DataFrame, small: np.ndarray, a: str = "x", ident: str
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         b = shared.value
         for batch in batches:
-            x = batch.column(1).flatten().to_numpy(zero_copy_only=False).astype(b.dtype).reshape(-1, b.shape[0])
-            y = product(x, b)
+            y = product(_rows_of(batch.column(1), b.shape[0], b.dtype), b)
             ends = pa.array(np.arange(0, y.size + 1, b.shape[1], dtype=np.int32))
             yield pa.record_batch({ident: batch.column(0), "y": pa.ListArray.from_arrays(ends, pa.array(y.ravel()))})
 
@@ -222,35 +306,33 @@ def broadcast_rows(rows: DataFrame, small: np.ndarray, a: str = "x", ident: str
 
 
 def gram(a: MatrixFrame, workers: int = 8) -> MatrixFrame:
-    """AᵀA; only cells on and above the diagonal are summed, the rest are their mirror images."""
-    left = a.transpose()
-    plan = build_plan(left.rows, left.cols, a.cols, workers)
-    upper = fused(left, a, plan.grid).where("i <= j")
-    lower = upper.where("i < j").select(F.col("j").alias("i"), F.col("i").alias("j"), "v")
-    return MatrixFrame(upper.unionByName(lower), a.cols, a.cols)
+    """AᵀA. Where the rows are most, they stay; else only blocks on and above the diagonal are made and mirrored."""
+    plan = build_plan(a.cols, a.rows, a.cols, workers)
+    pm, pk, pn = plan.grid
+    if choose_executor(plan, a.transpose(), a) == "aligned":
+        return multiply(a.transpose(), a, plan=plan)
+    side = max(1, round((pm * pn) ** 0.5))
+    upper = fused(a.transpose(), a, (side, pk, side), upper=True).where("i <= j")
+    both = F.array(F.struct("i", "j", "v"), F.struct(F.col("j").alias("i"), F.col("i").alias("j"), "v"))
+    cells = upper.select(F.explode(F.when(F.col("i") < F.col("j"), both).otherwise(F.slice(both, 1, 1))).alias("c")).select("c.*")
+    return MatrixFrame(cells, a.cols, a.cols)
 
 
 def by_rounds(a: MatrixFrame, b: MatrixFrame, plan: SplitPlan, kernel: str = "blas") -> DataFrame:
-    """A plan with depth steps: each round multiplies ranges of A and B and is written out before the next.
-
-    A failed round is run again alone; rounds that cut k are added at the end, the others don't meet.
-    """
-    cuts = {d: plan.parts(d, "D") for d in "mkn"}
-    dims = {"m": a.rows, "k": a.cols, "n": b.cols}
-    out = None
-    for am, ak, an in combine(*(range(cuts[d]) for d in "mkn")):
-        (m0, m1), (k0, k1), (n0, n1) = ((dims[d] * c // cuts[d], dims[d] * (c + 1) // cuts[d]) for d, c in (("m", am), ("k", ak), ("n", an)))
-        if min(m1 - m0, k1 - k0, n1 - n0) == 0:
-            continue
-        part = fused(a.sub_matrix((m0, m1), (k0, k1)), b.sub_matrix((k0, k1), (n0, n1)), plan.grid, kernel)
-        part = staged(part.select((F.col("i") + m0).alias("i"), (F.col("j") + n0).alias("j"), "v"), "round")
-        out = part if out is None else out.unionByName(part)
-    return sum_partials(out) if cuts["k"] > 1 else out
+    """A plan with depth steps, each in its place; neighbouring breadth steps share an exchange."""
+    return staged_steps(a, b, plan, kernel, fuse=True)
 
 
-def choose_executor(plan: SplitPlan) -> str:
-    """``rounds`` with depth steps, else ``fused``: its exchanges carry what the ledger counts."""
-    return "rounds" if plan.rounds > 1 else "fused"
+def choose_executor(plan: SplitPlan, a: MatrixFrame, b: MatrixFrame) -> str:
+    """By what the plan moves: only C (``aligned``), only a small B (``broadcast``), or more (``fused``); ``rounds`` with depth steps."""
+    if plan.rounds > 1:
+        return "rounds"
+    pm, pk, pn = plan.grid
+    if pk > 1 and pm == pn == 1 and a.rows * b.cols <= BROADCAST_WORDS:
+        return "aligned"
+    if pm > 1 and pk == pn == 1 and a.by_row is not None and b.rows * b.cols <= BROADCAST_WORDS:
+        return "broadcast"
+    return "fused"
 
 
 def multiply(a: MatrixFrame, b: MatrixFrame, workers: int = 8, memory: float | None = None, factors=None, order="largest", executor: str = "auto", extra_depth: int = 0, kernel: str = "blas", op: str = "NN", c0: MatrixFrame | None = None, alpha=1, beta=1, plan: SplitPlan | None = None, placement: str = "search") -> MatrixFrame:
@@ -260,8 +342,16 @@ def multiply(a: MatrixFrame, b: MatrixFrame, workers: int = 8, memory: float | N
     if a.cols != b.rows:
         raise ValueError(f"inner dimensions {a.cols} and {b.rows} differ")
     plan = plan or build_plan(a.rows, a.cols, b.cols, workers, memory, factors, order, extra_depth, placement)
-    executor = choose_executor(plan) if executor == "auto" else executor
-    if executor == "rounds":
+    executor = choose_executor(plan, a, b) if executor == "auto" else executor
+    if executor == "aligned":
+        rows = b.by_row if a.twin is b else None
+        cells = aligned_cells(a, b) if rows is None else aligned(rows, b.cols)
+    elif executor == "broadcast":
+        if a.by_row is None:
+            raise ValueError("only whole rows take a broadcast matrix")
+        made = broadcast_rows(a.by_row, b.to_numpy(BROADCAST_WORDS))
+        cells = made.select("i", F.posexplode("y").alias("j", "v")).select("i", F.col("j").cast("long").alias("j"), "v")
+    elif executor == "rounds":
         cells = by_rounds(a, b, plan, kernel)
     elif executor == "fused":
         cells = fused(a, b, plan.grid, kernel)

@@ -22,11 +22,20 @@ def _cells(m: MatrixFrame) -> DataFrame:
     return m.cells.select("i", "j", F.col("v").cast("long").alias("v"))
 
 
+def operands(spark: SparkSession, sf: str, a: str, b: str) -> tuple[MatrixFrame, MatrixFrame]:
+    """Two matrices of the catalogue; a matrix and its transpose are made once."""
+    if a == b + "t":
+        right = matrix(spark, sf, b)
+        return right.transpose(), right
+    left = matrix(spark, sf, a)
+    return left, left.transpose() if b == a + "t" else matrix(spark, sf, b)
+
+
 def _product(name: str, a: str, b: str, **options) -> None:
     """Registers a product of two catalogue matrices by :func:`multiply` with the given options."""
 
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        return _cells(mm.multiply(matrix(spark, sf, a), matrix(spark, sf, b), **options))
+        return _cells(mm.multiply(*operands(spark, sf, a, b), **options))
 
     REGISTRY.add(name, run, product_sql(a, b))
 
@@ -66,12 +75,11 @@ REGISTRY.add("mm_mem_limited", _with_memory(0.75, "S1", "S2", 8), S12)
 
 @REGISTRY.query("mm_base_sql", S12)
 def base_sql(spark: SparkSession, sf: str) -> DataFrame:
-    """Leaf products by array expressions only: rows of A against columns of B."""
+    """Leaf products by expressions only: rows of A meet packed rows of B by the inner index, and sums combine by row."""
     a, b = matrix(spark, sf, "S1"), matrix(spark, sf, "S2")
-    rows = a.to_rows()
-    cols = b.transpose().to_rows().select(F.col("i").alias("j"), F.col("x").alias("y"))
-    dot = F.aggregate(F.zip_with("x", "y", lambda p, q: p * q), F.lit(0).cast("long"), lambda s, t: s + t)
-    return rows.join(F.broadcast(cols)).select("i", "j", dot.alias("v")).where("v <> 0")
+    right = b.cells.groupBy(F.col("i").alias("t")).agg(F.collect_list(F.struct("j", F.col("v").alias("w"))).alias("row"))
+    made = a.cells.join(right, a.cells.j == right.t).select("i", "v", F.explode("row").alias("r"))
+    return made.groupBy("i", F.col("r.j").alias("j")).agg(F.sum(F.col("v") * F.col("r.w")).alias("v")).where("v <> 0")
 
 
 @REGISTRY.query("mm_accumulate", f"WITH p AS ({S12}) SELECT i, j, v FROM (SELECT i, j, CAST(sum(v) AS BIGINT) AS v FROM (SELECT i, j, 2 * v AS v FROM p UNION ALL SELECT i, j, -3 * v FROM ({cells_sql('S1')})) GROUP BY 1, 2) WHERE v <> 0")
