@@ -38,7 +38,7 @@ SIGMAS = 1.64
 SAME = 0.8
 BEGINNINGS = (3, 4, 5, 6, 7, 8)
 #: Distinct words whose symbols a worker remembers.
-MEMO_WORDS = 500_000
+MEMO_WORDS = 150_000
 
 # Seeds of the grammar in English, German, French and Spanish.
 INSULTS = "idiot idiots moron morons stupid loser losers scum trash worthless pathetic disgusting dumb dumbass fool bastard jerk creep vermin retard dummkopf trottel arschloch abschaum wertlos versager connard imbécile crétin abruti salaud ordure estúpido imbécil basura inútil cabrón gilipollas asqueroso".split()
