@@ -29,11 +29,11 @@ from pyspark.sql import functions as F
 from .common import free_name, slices, table
 
 #: Text bytes of a block of documents, whose distinct words make one dictionary.
-BLOCK_BYTES = 16 << 20
+BLOCK_BYTES = 12 << 20
 #: Most shares that the words of a block are dealt to.
 MOST_SHARES = 2000
 #: Distinct words that a worker holds the ids of; beyond it a word may be encoded again.
-MEMO_WORDS = 400_000
+MEMO_WORDS = 200_000
 #: Words sent to the tokenizer in one call.
 ENCODE_ROWS = 4096
 #: Texts whose runs are looked up together.

@@ -71,10 +71,12 @@ def forget_staged(spark: SparkSession) -> None:
 
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS) -> Iterator[pa.RecordBatch]:
-    """The batches cut into short slices; empty batches vanish."""
+    """The batches cut into short slices; empty batches vanish. Memory that a batch took goes back after it."""
     for batch in batches:
         for at in range(0, batch.num_rows, rows):
             yield batch.slice(at, rows)
+        del batch
+        pa.default_memory_pool().release_unused()
 
 
 def raw_bytes(column: pa.Array) -> list[bytes | None]:

@@ -20,6 +20,7 @@ from math import comb
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,6 +33,8 @@ SEED = 42
 BLOCK_ROWS = 4096
 #: Shingles hashed at once, so that a very long text needs little memory.
 CHUNK = 1 << 15
+#: Bits that tell which texts are asked for, as a power of two (8 MB).
+NODE_BITS = 26
 
 
 # -- fingerprints ---------------------------------------------------------------------------------
@@ -320,157 +323,302 @@ def shingle_set(text: bytes | None, shingle: int) -> np.ndarray:
     return np.unique(hashes.view(">u8").ravel().astype(np.uint64)) if len(hashes) else np.zeros(1, np.uint64)
 
 
-def spread(hashes: np.ndarray) -> bytes:
-    """How many hashes fall in each class of their lowest bits; about four a class, so it's far shorter than they are."""
-    return np.bincount((hashes & np.uint64(_classes(len(hashes)) - 1)).astype(np.int64), minlength=_classes(len(hashes))).astype("<u2").tobytes()
+def bitmap(hashes: np.ndarray) -> bytes:
+    """How many hashes there are, then whether an odd number of them has each value of their lowest bits: two to four bits a hash."""
+    width = 1 << max(6, (2 * len(hashes) - 1).bit_length())
+    odd = np.bincount((hashes & np.uint64(width - 1)).astype(np.int64), minlength=width).astype(np.uint8) & 1
+    return len(hashes).to_bytes(4, "little") + np.packbits(odd, bitorder="little").tobytes()
 
 
-def _classes(size: int) -> int:
-    return 1 << max(2, (size // 4).bit_length())
+def _words(bits: bytes, width: int) -> np.ndarray:
+    """The bitmap as 64-bit words, folded to ``width`` words: the bitmap that fewer low bits would give."""
+    return np.bitwise_xor.reduce(np.frombuffer(bits, "<u8", offset=4).reshape(-1, width), axis=0)
 
 
-def most_common(x: bytes, y: bytes) -> tuple[int, int]:
-    """From two texts' :func:`spread`: the most hashes that they can share, and how many both have."""
-    a, b = np.frombuffer(x, "<u2").astype(np.int64), np.frombuffer(y, "<u2").astype(np.int64)
-    both, n = int(a.sum() + b.sum()), min(len(a), len(b))
-    return int(np.minimum(a.reshape(-1, n).sum(0), b.reshape(-1, n).sum(0)).sum()), both
+def may_be_similar(x: bytes, y: bytes, similarity: float) -> bool:
+    """False only where two texts' :func:`bitmap` differ in more bits than hashes of similar texts can."""
+    both = int.from_bytes(x[:4], "little") + int.from_bytes(y[:4], "little")
+    width = (min(len(x), len(y)) - 4) // 8
+    differ = int(np.bitwise_count(_words(x, width) ^ _words(y, width)).sum())
+    return differ <= (1 - similarity) / (1 + similarity) * both + 1e-9
+
+
+#: One row of a packed run: the text, a shingle hash, how many stand before it, and how many the text has.
+_ROW = np.dtype([("node", "<i8"), ("h", "<i8"), ("at", "<i4"), ("size", "<i4")])
+#: Rows that a task packs at once.
+PACK_ROWS = 1 << 18
+#: Texts a bucket of packed rows is meant for; buckets grow with the texts.
+BUCKET_TEXTS = 2048
+#: A hash met so often in one pack is dealt by pack, not by hash.
+HOT = 32
+#: Texts (by hash of their key) that tell which hashes are common, about; common ones come last in every prefix.
+SAMPLE_TEXTS = 4096
+SAMPLE_TIMES = 8
+
+
+def common_hashes(texts: DataFrame, count: int, shingle: int) -> np.ndarray:
+    """Sorted hashes that many texts of a sample hold. They only order the hashes: results are the same with any."""
+    sample = texts.where(F.pmod(F.xxhash64("node"), F.lit(max(1, count // SAMPLE_TEXTS))) == 0) if count > SAMPLE_TEXTS else texts
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            sets = [shingle_set(t, shingle) for t in raw_bytes(batch.column(1))]
+            yield pa.record_batch({"h": pa.array(np.concatenate(sets).view(np.int64))})
+
+    found = sample.mapInArrow(run, "h long").groupBy("h").agg(F.count("*").alias("n")).where(F.col("n") >= SAMPLE_TIMES).collect()  # from the sample's texts only
+    return np.sort(np.array([r.h for r in found], np.int64).view(np.uint64))
 
 
 def prefix_rows(texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
-    """``(node, h, at, size)``: the smallest shingle hashes of each text, how many stand before each, and how many the text has.
+    """``(node, h, at, size)``: of the first shingle hashes of each text those that another text has too, how many stand before each, and how many the text has.
 
-    Two texts of ``similarity`` or more (Jaccard) share one of these, whatever the order of hashes:
-    the rest of either is too small to hold the whole overlap.
+    Hashes stand in one order for all texts: rare ones by value, then common ones by value. Two
+    texts of ``similarity`` or more (Jaccard) share one of these first ones, whatever the order:
+    the rest of either is too small to hold the whole overlap. Rows travel packed, by bucket of
+    their hash; a hash that is hot in a pack stays with its pack and sends one row of its own, so
+    no bucket holds a hot hash. Rows may repeat.
     """
+    count = texts.count()
+    buckets = 1 << max(6, int(count // BUCKET_TEXTS).bit_length())
+    common = texts.sparkSession.sparkContext.broadcast(common_hashes(texts, count, shingle))
+
+    def chosen(t: bytes | None) -> np.ndarray:
+        hashes = shingle_set(t, shingle)
+        take = len(hashes) - int(np.ceil(similarity * len(hashes) - 1e-9)) + 1
+        if len(common.value):
+            spot = np.minimum(np.searchsorted(common.value, hashes), len(common.value) - 1)
+            late = common.value[spot] == hashes
+            hashes = np.concatenate([hashes[~late], hashes[late]])
+        out = np.empty(take, _ROW)
+        out["h"], out["at"], out["size"] = hashes[:take].view(np.int64), np.arange(take), len(hashes)
+        return out
+
+    def bucket_of(h: np.ndarray) -> np.ndarray:
+        return (h.view(np.uint64) % np.uint64(buckets)).astype(np.int64)
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size, number = [], 0, TaskContext.get().partitionId()
+        for batch in slices(batches):
+            for node, t in zip(batch.column(0).to_pylist(), raw_bytes(batch.column(1)), strict=True):
+                rows = chosen(t)
+                rows["node"] = node
+                held.append(rows)
+                size += len(rows)
+            if size >= PACK_ROWS:
+                yield from dealt(np.concatenate(held), number)
+                held, size, number = [], 0, number + 7919
+        if held:
+            yield from dealt(np.concatenate(held), number)
+
+    def dealt(rows: np.ndarray, number: int) -> Iterator[pa.RecordBatch]:
+        rows = rows[np.lexsort((rows["node"], rows["h"]))]
+        first = np.flatnonzero(np.concatenate([[True], rows["h"][1:] != rows["h"][:-1]]))
+        times = np.diff([*first, len(rows)])
+        hot = np.repeat(times >= HOT, times)
+        spot = bucket_of(rows["h"])
+        own = buckets + number % buckets
+        where = np.concatenate([spot[~hot], spot[first[times >= HOT]], np.full(int(hot.sum()), own, np.int64)])
+        rows = np.concatenate([rows[~hot], rows[first[times >= HOT]], rows[hot]])
+        order = np.argsort(where, kind="stable")
+        where, rows = where[order], rows[order]
+        starts = np.flatnonzero(np.concatenate([[True], where[1:] != where[:-1]]))
+        parts = [rows[a:b].tobytes() for a, b in zip(starts, [*starts[1:], len(rows)], strict=True)]
+        for at in range(0, len(parts), 64):
+            yield pa.record_batch({"bucket": pa.array(where[starts[at : at + 64]]), "rows": pa.array(parts[at : at + 64], pa.binary())})
+
+    def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bucket, held = None, []
+        for batch in slices(batches, 64):
+            for b, data in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                if b != bucket or b >= buckets:
+                    yield from told(bucket, held)
+                    bucket, held = b, []
+                held.append(np.frombuffer(data.as_buffer(), _ROW))
+        yield from told(bucket, held)
+
+    def told(bucket: int | None, held: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        if not held:
+            return
+        rows = np.concatenate(held)
+        if bucket < buckets:
+            rows = rows[np.lexsort((rows["node"], rows["h"]))]
+            fresh = np.concatenate([[True], (rows["h"][1:] != rows["h"][:-1]) | (rows["node"][1:] != rows["node"][:-1])])
+            rows = rows[fresh]
+            first = np.flatnonzero(np.concatenate([[True], rows["h"][1:] != rows["h"][:-1]]))
+            times = np.diff([*first, len(rows)])
+            rows = rows[np.repeat(times > 1, times)]
+        for at in range(0, len(rows), 1 << 16):
+            part = rows[at : at + (1 << 16)]
+            yield pa.record_batch({name: pa.array(np.ascontiguousarray(part[name])) for name in _ROW.names})
+
+    packs = texts.mapInArrow(pack, "bucket long, rows binary").repartition("bucket").sortWithinPartitions("bucket")
+    return packs.mapInArrow(shared, "node long, h long, at int, size int")
+
+
+def _texts_of(texts: DataFrame, asked: DataFrame, of: Callable[[bytes | None], bytes]) -> DataFrame:
+    """``(node, of)`` of the texts whose node is among ``asked``; texts don't move.
+
+    A bitmap of fixed size, whatever the input, spares most other texts the hashing; what it lets
+    through beyond ``asked`` is joined away.
+    """
+    bit = F.pmod(F.xxhash64("node"), F.lit(1 << NODE_BITS))
+    pages = asked.groupBy(F.shiftright(bit, 15).alias("page")).agg(F.bitmap_construct_agg(bit.bitwiseAND(F.lit(32767))).alias("bits"))
+    bits = np.zeros((1 << NODE_BITS >> 15, 4096), np.uint8)
+    for page, found in pages.collect():  # NODE_BITS bits, whatever the input
+        bits[page] = np.frombuffer(found, np.uint8)
+    shared = texts.sparkSession.sparkContext.broadcast(bits.ravel())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        told = shared.value
         for batch in slices(batches):
-            sets = [shingle_set(t, shingle) for t in raw_bytes(batch.column(1))]
-            sizes = np.array([len(s) for s in sets])
-            counts = sizes - np.ceil(similarity * sizes - 1e-9).astype(np.int64) + 1
-            rows = {
-                "node": np.repeat(batch.column(0).to_numpy(), counts),
-                "h": np.concatenate([s[:n] for s, n in zip(sets, counts, strict=True)]).view(np.int64),
-                "at": np.concatenate([np.arange(n, dtype=np.int32) for n in counts]),
-                "size": np.repeat(sizes.astype(np.int32), counts),
-            }
-            yield pa.record_batch({name: pa.array(r) for name, r in rows.items()})
+            spot = batch.column(2).to_numpy()
+            part = batch.filter(pa.array((told[spot >> 3] >> (spot & 7) & 1).astype(bool)))
+            if part.num_rows:
+                yield pa.record_batch({"node": part.column(0), "of": pa.array([of(t) for t in raw_bytes(part.column(1))], pa.binary())})
 
-    return texts.mapInArrow(run, "node long, h long, at int, size int")
+    rows = texts.select("node", "text", bit.alias("spot")).mapInArrow(run, "node long, of binary")
+    return rows.join(asked, "node", "left_semi").dropDuplicates(["node"])
 
 
-def verified(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
-    """The ``(a, b)`` whose texts have a Jaccard similarity of ``similarity`` or more over all their shingles."""
+def _both(pairs: DataFrame, of: DataFrame, passes: Callable[[bytes, bytes], bool]) -> DataFrame:
+    """The ``(a, b)`` of ``pairs`` whose columns ``of`` pass."""
 
-    def told(pairs: DataFrame, of: Callable[[np.ndarray], bytes], passes: Callable[[bytes, bytes], bool]) -> DataFrame:
-        def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in slices(batches):
-                yield pa.record_batch({"node": batch.column(0), "of": pa.array([of(shingle_set(t, shingle)) for t in raw_bytes(batch.column(1))], pa.binary())})
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, 1024):
+            keep = [passes(x, y) for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-        def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in slices(batches, 1024):
-                keep = [passes(x, y) for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-                yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+    left, right = (of.select(F.col("node").alias(c), F.col("of").alias(f"of_{c}")) for c in "ab")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "of_a", "of_b").mapInArrow(compare, "a long, b long")
 
-        asked = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-        sets = staged(texts.join(asked, "node", "left_semi").mapInArrow(hashed, "node long, of binary").dropDuplicates(["node"]), "sets")
-        left, right = (sets.select(F.col("node").alias(c), F.col("of").alias(f"of_{c}")) for c in "ab")
-        return staged(pairs.join(left, "a").join(right, "b").select("a", "b", "of_a", "of_b").mapInArrow(compare, "a long, b long"), "pairs")
 
-    def enough(common: int, both: int) -> bool:
-        return common >= similarity * (both - common) - 1e-9
+def verified(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """The ``(a, b)`` whose texts have a Jaccard similarity of ``similarity`` or more over all their shingles."""
 
     def alike(x: bytes, y: bytes) -> bool:
         every = np.concatenate([np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)])
-        return enough(len(every) - len(np.unique(every)), len(every))
+        common = len(every) - len(np.unique(every))
+        return common >= similarity * (len(every) - common) - 1e-9
 
-    # Few pairs are left by what they can share at most, so few sets move.
-    close = told(staged(pairs, "pairs"), spread, lambda x, y: enough(*most_common(x, y)))
-    return told(close, lambda hashes: hashes.tobytes(), alike)
+    asked = staged(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct(), "asked")
+    sets = staged(_texts_of(texts, asked, lambda t: shingle_set(t, shingle).tobytes()), "sets")
+    return staged(_both(pairs, sets, alike), "pairs")
 
 
-def open_pairs(met: DataFrame, similarity: float) -> DataFrame:
-    """``(a, b)`` of all texts that share a prefix hash, may be similar enough by their sizes, and have different roots.
+def open_pairs(met: DataFrame, bits: DataFrame, similarity: float) -> DataFrame:
+    """``(a, b)`` of all texts that share a prefix hash, may be similar enough, and have different roots.
 
-    Where ``h`` is the smallest hash two texts share, their overlap is at most one and what either
-    has after it. A bucket of over BLOCK_ROWS texts is compared block against block.
+    Where ``h`` is the first hash two texts share, their overlap is at most one and what either
+    has after it; their bitmaps tell most of the rest. A bucket of over BLOCK_ROWS texts is
+    compared block against block.
     """
     sizes = met.groupBy("h").agg(F.ceil(F.count("*") / BLOCK_ROWS).cast("int").alias("blocks"), (F.min("root") != F.max("root")).alias("open")).where("open").drop("open")
     dealt = met.join(sizes, "h").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("h", F.least("own", "other").alias("b1"), F.greatest("own", "other").alias("b2"), "node", "root", "at", "size")
+    dealt = dealt.select("h", F.least("own", "other").alias("b1"), F.greatest("own", "other").alias("b2"), "node", "root", "at", "size").join(bits, "node")
     spot = ["h", "b1", "b2"]
-    dealt = dealt.repartition(*spot).sortWithinPartitions(*spot)
+    dealt = dealt.select(*spot, "node", "root", "at", "size", "of").repartition(*spot).sortWithinPartitions(*spot)
+    share = similarity / (1 + similarity)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _whole_groups(batches, [], spot):
-            *where, node, root, at, size = [c.to_numpy() for c in batch.columns]
-            rest = size - at
+            *where, node, root, at, size = [batch.column(k).to_numpy() for k in range(7)]
+            maps, rest = batch.column(7), size - at
             change = np.zeros(len(node), bool)
             for w in where:
                 change[1:] |= w[1:] != w[:-1]
             starts = [0, *np.flatnonzero(change), len(node)]
-            a, b, pairs = [], [], 0
+            a, b = [], []
             for lo, hi in zip(starts, starts[1:], strict=False):
+                of: dict[tuple[int, int], np.ndarray] = {}
+
+                def words(k: int, width: int, of=of) -> np.ndarray:
+                    if (k, width) not in of:
+                        of[k, width] = _words(maps[k].as_py(), width)
+                    return of[k, width]
+
+                wide = np.array([len(maps[k].as_buffer()) - 4 >> 3 for k in range(lo, hi)])
                 for k in range(lo, hi - 1):
                     other = slice(k + 1, hi)
-                    least = similarity / (1 + similarity) * (size[k] + size[other]) - 1e-9
+                    least = share * (size[k] + size[other]) - 1e-9
                     far = np.flatnonzero((root[other] != root[k]) & (np.minimum(rest[k], rest[other]) >= least)) + k + 1
-                    a.append(np.minimum(node[far], node[k]))
-                    b.append(np.maximum(node[far], node[k]))
-                    pairs += len(far)
-                    if pairs > 1 << 16:
-                        yield pa.record_batch({"a": pa.array(np.concatenate(a)), "b": pa.array(np.concatenate(b))})
-                        a, b, pairs = [], [], 0
-            if pairs:
+                    for width in np.unique(np.minimum(wide[far - lo], wide[k - lo])).tolist():
+                        part = far[np.minimum(wide[far - lo], wide[k - lo]) == width]
+                        differ = np.bitwise_count(np.array([words(j, width) for j in part.tolist()]) ^ words(k, width)).sum(1)
+                        part = part[differ <= (1 - 2 * share) * (size[k] + size[part]) + 1e-9]
+                        a.append(np.minimum(node[part], node[k]))
+                        b.append(np.maximum(node[part], node[k]))
+            if a:
                 yield pa.record_batch({"a": pa.array(np.concatenate(a)), "b": pa.array(np.concatenate(b))})
 
     return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
-def near_copies(docs: DataFrame, ident: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """``(text_key, class_key)`` of every distinct text that is a near copy of another one.
 
     Near copies have a Jaccard similarity of ``similarity`` or more over their sets of word
     shingles; classes are what links between them connect. Candidates share a hash of the prefix
-    of their sets (:func:`prefix_rows`), which no such pair can miss, and each is verified on the
-    whole sets. Texts are first compared with one text of each bucket; after that only pairs
-    that are in different classes yet are compared, so a large class costs no pair of its own.
-    Equal texts share a key and cost one row. Keys are longs; class_key is the smallest of a class.
+    of their sets (:func:`prefix_rows`), which no such pair can miss, are pruned by bitmaps, which
+    no such pair fails, and verified on the whole sets. Texts are first compared with one text of
+    each bucket; after that only pairs that are in different classes yet are compared, so a large
+    class costs no pair of its own. Texts that differ in ASCII case and white space at the ends
+    only share a key. Keys are longs; class_key is the smallest of a class.
     """
     texts = docs.select(near_key(text).alias("node"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    rows = staged(prefix_rows(texts, shingle, similarity), "prefixes")
-    first = rows.groupBy("h").agg(F.min(F.struct("node", "size")).alias("first"), F.max("node").alias("last")).where("first.node != last").drop("last")
-    met = staged(rows.join(first, "h").dropDuplicates(["node", "h"]), "met")
-    near_size = F.least("size", "first.size") >= F.greatest("size", "first.size") * F.lit(similarity) - 1e-9
-    star = met.where((F.col("node") != F.col("first.node")) & near_size).select(F.col("first.node").alias("a"), F.col("node").alias("b")).distinct()
-    linked = verified(star, texts, shingle, similarity)
+    rows = staged(prefix_rows(texts, shingle, similarity).dropDuplicates(["node", "h"]), "prefixes")
+    bits = staged(_texts_of(texts, rows.select("node").distinct(), lambda t: bitmap(shingle_set(t, shingle))), "bitmaps")
+    first = rows.groupBy("h").agg(F.min(F.struct("node", "size", "at")).alias("first"), F.max("node").alias("last")).where("first.node != last").drop("last")
+    met = staged(rows.join(first, "h"), "met")
+    # What both have from the hash on must do, if it is the first they share; the others are met below.
+    least = (F.col("size") + F.col("first.size")) * F.lit(similarity / (1 + similarity)) - 1e-9
+    near = F.least(F.col("size") - F.col("at"), F.col("first.size") - F.col("first.at")) >= least
+    star = staged(met.where((F.col("node") != F.col("first.node")) & near).select(F.col("first.node").alias("a"), F.col("node").alias("b")).distinct(), "stars")
+    close = staged(_both(star, bits, lambda x, y: may_be_similar(x, y, similarity)), "close")
+    linked = verified(close, texts, shingle, similarity)
     known = staged(connected_components(linked, "a", "b"), "roots")
     rooted = met.drop("first").join(known, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    more = verified(open_pairs(rooted, similarity).join(star, ["a", "b"], "left_anti"), texts, shingle, similarity)
+    more = staged(open_pairs(rooted, bits, similarity).join(star, ["a", "b"], "left_anti"), "open")
+    more = more if more.isEmpty() else verified(more, texts, shingle, similarity)
     found = known if more.isEmpty() else connected_components(more.unionByName(known.select(F.col("root").alias("a"), F.col("node").alias("b"))), "a", "b")
     return found.select(F.col("node").alias("text_key"), F.col("root").alias("class_key"))
 
 
+_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+
+
+def _plain(text: str) -> F.Column:
+    return F.translate(F.trim(F.coalesce(F.col(text), F.lit(""))), _UPPER, _LOWER)
+
+
 def near_key(text: str) -> F.Column:
-    """A long for a text: white space at the ends and ASCII case don't matter, null counts as empty."""
-    return F.xxhash64(F.lower(F.trim(F.coalesce(F.col(text), F.lit("")))))
+    """A long for a text, to compare texts by: spaces at the ends and ASCII case don't matter, null counts as empty.
+
+    Two texts that share it by chance (a few in 10**10) are compared as one of them.
+    """
+    return F.xxhash64(_plain(text))
 
 
 def drop_near_copies(docs: DataFrame, ident: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """``docs`` with one row of each class of near copies: that of the smallest id (nulls last).
 
-    Classes are those of :func:`near_copies`; rows of equal texts are one class, so of repeated
-    rows one stays. All columns are kept, whatever their names.
+    Classes are those of :func:`near_copies`; rows of texts that :func:`near_key` takes as equal
+    are one class by a 128-bit key, so of repeated rows one stays and chance drops none. All
+    columns are kept, whatever their names.
     """
     key, root = free_name(docs.columns, "near_key"), free_name(docs.columns, "near_root")
-    classes = staged(near_copies(docs, ident, text, shingle, similarity), "classes")
-    keyed = docs.withColumn(key, near_key(text))
-    names = keyed.select(key, ident, text).join(classes.select(F.col("text_key").alias(key), F.col("class_key").alias(root)), key, "left")
-    best = names.groupBy(F.coalesce(root, key).alias(root)).agg(F.min(F.struct(F.col(ident).isNull().alias("none"), F.col(ident).alias("ident"), F.col(key).alias("key"))).alias("best"))
-    best = staged(best.select(F.col("best.ident").alias("keep_id"), F.col("best.key").alias("keep_key")), "kept")
-    held = keyed.join(best, keyed[key].eqNullSafe(best.keep_key) & keyed[ident].eqNullSafe(best.keep_id), "left_semi")
-    return held.dropDuplicates([ident, key]).select(*docs.columns)
+    classes = staged(near_copies(docs, text, shingle, similarity), "classes")
+    classes = classes.unionByName(classes.select(F.col("class_key").alias("text_key"), "class_key").distinct()).select(F.col("text_key").alias(key), F.col("class_key").alias(root))
+    whole = free_name([*docs.columns, key, root], "whole_key")
+    order = F.struct(F.col(ident).isNull().alias("none"), F.col(ident).alias("ident"), F.md5(_plain(text)).alias("whole"))
+    keyed = docs.select(F.md5(_plain(text)).alias(whole), near_key(text).alias(key), order.alias("order"))
+    # Equal texts combine before they travel, so a group of any size sends a row per task.
+    texts = keyed.groupBy(whole, key).agg(F.min("order").alias("order")).join(classes, key, "left")
+    best = texts.groupBy(F.coalesce(F.col(root).cast("string"), F.col(whole)).alias("class")).agg(F.min("order").alias("best"))
+    best = staged(best.select(F.col("best.ident").alias("keep_id"), F.col("best.whole").alias("keep_key")), "kept")
+    held = docs.withColumn(whole, F.md5(_plain(text)))
+    held = held.join(best, held[whole].eqNullSafe(best.keep_key) & held[ident].eqNullSafe(best.keep_id), "left_semi")
+    return held.dropDuplicates([ident, whole]).select(*docs.columns)
 
 
 # -- registered query ---------------------------------------------------------------------------------
