@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import free_name, slices, table
+from .common import slices, table
 
 #: Text bytes of a block of documents, whose distinct words make one dictionary.
 BLOCK_BYTES = 12 << 20
@@ -347,17 +347,15 @@ def decode(encoded: DataFrame, ident: str = "doc_id", ids: str = "ids", tokenize
     """``(ident, ids, text)``: ids joined to pieces, in place, invalid UTF-8 replaced.
 
     The piece table has a row per entry of the vocabulary (50 thousand), whatever the input. Its
-    pieces, in order of their ids, are one broadcast row; each id takes the piece at its place, so
-    the join moves none of the ids. Ids outside the table decode to nothing, as do nulls. Bytes go
-    as characters of the same number until a text is whole, since a piece may end inside one.
+    pieces, in order of their ids, go to every task as one array; each id takes the piece at its
+    place, so the join moves none of the ids. Ids outside the table decode to nothing, as do nulls.
+    Bytes go as characters of the same number until a text is whole, since a piece may end inside one.
     """
-    names = [c for c in (free_name(encoded.columns, "pieces"), free_name(encoded.columns, "text"))]
-    table = piece_table(encoded.sparkSession, tokenizer)
-    row = table.agg(F.transform(F.array_sort(F.collect_list(F.struct("id", F.decode("piece", "ISO-8859-1").alias("piece")))), lambda x: x["piece"]).alias(names[0]))
-    met = encoded.select(ident, ids).crossJoin(F.broadcast(row))
-    piece = F.transform(F.coalesce(F.col(ids), F.array().cast("array<int>")), lambda i: F.get(F.col(names[0]), i))
+    listed = "\uffff".join(p.decode("latin-1") for p in pieces(tokenizer or default_tokenizer()))
+    table = F.split(F.lit(listed), "\uffff", -1)  # a constant, split once by the optimizer
+    piece = F.transform(F.coalesce(F.col(ids), F.array().cast("array<int>")), lambda i: F.get(table, i))
     whole = F.make_valid_utf8(F.encode(F.array_join(piece, ""), "ISO-8859-1").cast("string"))
-    return met.select(ident, ids, whole.alias("text"))
+    return encoded.select(ident, ids, whole.alias("text"))
 
 
 # -- registered query ---------------------------------------------------------------------------------
