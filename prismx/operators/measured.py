@@ -6,45 +6,38 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.recursion import SplitPlan
+from .layouts import digits, extent, home, leaf_of, sharers
 
 
-def _side(spark: SparkSession, rows: int, cols: int, role: str, parts: tuple[int, int], copies: int, leaf) -> DataFrame:
-    """Cells of a matrix with digits of their block and a cyclic home among the leaves that share the block."""
-    size = rows * cols
-    i, j = F.floor(F.col("id") / cols), F.col("id") % cols
-    d1, d2 = F.floor(((i + 1) * parts[0] - 1) / F.lit(rows)), F.floor(((j + 1) * parts[1] - 1) / F.lit(cols))
-    cells = spark.range(size).select(i.alias("i"), j.alias("j"), d1.alias("d1"), d2.alias("d2"))
-    share = F.pmod(F.col("i") + F.col("j"), F.lit(copies))
-    return cells.select(F.lit(role).alias("role"), "i", "j", "d1", "d2", leaf(F.col("d1"), F.col("d2"), share).alias("home"))
+def layout_rows(spark: SparkSession, plan: SplitPlan, layout: str = "recursive") -> DataFrame:
+    """``(role, i, j, d1, d2, home)``: every cell of the three matrices, the digits of its block, and its home."""
+    out = None
+    for role in "ABC":
+        rows, cols = extent(plan, role)
+        cells = spark.range(rows * cols).select(F.floor(F.col("id") / cols).alias("i"), (F.col("id") % cols).alias("j"))
+        d1, d2 = digits(plan, role)
+        part = cells.select(F.lit(role).alias("role"), "i", "j", d1.alias("d1"), d2.alias("d2"), home(plan, role, layout).alias("home"))
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
-def layout_rows(spark: SparkSession, plan: SplitPlan) -> DataFrame:
-    """``(role, i, j, d1, d2, home)``: halves on matching halves of the workers, cyclic inside a block."""
-    pm, pk, pn = plan.grid
-    m, k, n = (int(d) for d in (plan.shape.m, plan.shape.k, plan.shape.n))
-    leaf = lambda am, ak, an: (am * pk + ak) * pn + an
-    a = _side(spark, m, k, "A", (pm, pk), pn, lambda x, y, s: leaf(x, y, s))
-    b = _side(spark, k, n, "B", (pk, pn), pm, lambda x, y, s: leaf(s, x, y))
-    c = _side(spark, m, n, "C", (pm, pn), pk, lambda x, y, s: leaf(x, s, y))
-    return a.unionByName(b).unionByName(c)
+def _met(spark: SparkSession, plan: SplitPlan, layout: str) -> DataFrame:
+    """Every cell with every leaf that reads it (or, for C, adds to it)."""
+    by_role = lambda f: F.when(F.col("role") == "A", f("A")).when(F.col("role") == "B", f("B")).otherwise(f("C"))
+    met = layout_rows(spark, plan, layout).withColumn("x", F.explode(F.sequence(F.lit(0), by_role(lambda r: F.lit(sharers(plan, r))) - 1)))
+    return met.withColumn("leaf", by_role(lambda r: leaf_of(plan, r, F.col("d1"), F.col("d2"), F.col("x"))))
 
 
-def _met(spark: SparkSession, plan: SplitPlan) -> DataFrame:
-    """Every cell with every leaf that reads it (or, for C, adds to it)."""
-    pm, pk, pn = plan.grid
-    rows = layout_rows(spark, plan)
-    other = {"A": pn, "B": pm, "C": pk}
-    ways = F.when(F.col("role") == "A", F.lit(other["A"])).when(F.col("role") == "B", F.lit(other["B"])).otherwise(F.lit(other["C"]))
-    met = rows.withColumn("x", F.explode(F.sequence(F.lit(0), ways - 1)))
-    spot = F.when(F.col("role") == "A", (F.col("d1") * pk + F.col("d2")) * pn + F.col("x")).when(F.col("role") == "B", (F.col("x") * pk + F.col("d1")) * pn + F.col("d2")).otherwise((F.col("d1") * pk + F.col("x")) * pn + F.col("d2"))
-    return met.withColumn("leaf", spot)
-
-
-def home_words(spark: SparkSession, plan: SplitPlan) -> DataFrame:
-    """``words`` that a worker receives: copies of inputs it doesn't own, partial sums it adds to its own."""
-    moved = _met(spark, plan).where(F.col("home") != F.col("leaf"))
+def received(spark: SparkSession, plan: SplitPlan, layout: str = "recursive") -> DataFrame:
+    """``(to, words)``: copies of inputs that a worker doesn't own, and partial sums for cells that it owns."""
+    moved = _met(spark, plan, layout).where(F.col("home") != F.col("leaf"))
     to = F.when(F.col("role") == "C", F.col("home")).otherwise(F.col("leaf"))
-    return moved.groupBy(to.alias("to")).agg(F.count("*").alias("words")).agg(F.avg("words").alias("words"))
+    return moved.groupBy(to.alias("to")).agg(F.count("*").alias("words"))
+
+
+def home_words(spark: SparkSession, plan: SplitPlan, layout: str = "recursive") -> DataFrame:
+    """``words`` that a worker receives on average."""
+    return received(spark, plan, layout).agg(F.avg("words").alias("words"))
 
 
 def message_pairs(spark: SparkSession, plan: SplitPlan) -> DataFrame:

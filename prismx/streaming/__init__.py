@@ -18,10 +18,19 @@ from ..operators.staging import shared_dir
 
 
 def replay(spark: SparkSession, rows: DataFrame, files: int = 4, order: str | None = None, descending: bool = False) -> DataFrame:
-    """A stream over copies of ``rows`` in several files, one a trigger; ``order`` says which come first."""
+    """A stream over copies of ``rows`` in several files, one a trigger; ``order`` says which come first.
+
+    A stream reads files by the time they were written. Ordered parts are therefore written one
+    after the other, between quantiles of the order, of which the driver gets one per file.
+    """
     path = f"{shared_dir(spark)}/prismx/{uuid.uuid4().hex}-replay"
-    parts = rows.repartitionByRange(files, F.desc(order) if descending else F.col(order)) if order else rows.repartition(files)
-    parts.write.parquet(path)
+    if order:
+        cuts = rows.agg(F.percentile_approx(order, [x / files for x in range(1, files)], 10_000).alias("cuts")).first()["cuts"] or []
+        part = sum((F.coalesce((F.col(order) > F.lit(cut)).cast("int"), F.lit(0)) for cut in cuts), F.lit(0))
+        for number in sorted(range(len(cuts) + 1), reverse=descending):
+            rows.where(part == number).coalesce(1).write.mode("append").parquet(path)
+    else:
+        rows.repartition(files).write.parquet(path)
     return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 

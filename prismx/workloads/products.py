@@ -180,15 +180,16 @@ def sweep(spark: SparkSession, sf: str) -> DataFrame:
     return out
 
 
-@REGISTRY.query("wl_one_shared_float", "SELECT true AS double_close, true AS single_close")
+_FLOAT = "SELECT i, j, sum(x * y) AS v, sum(CAST(CAST(x AS FLOAT) * CAST(y AS FLOAT) AS DOUBLE)) AS w FROM (SELECT vec_id, unnest(range(64)) AS i, unnest(CAST(embedding AS DOUBLE[])) AS x FROM embeddings) a JOIN (SELECT vec_id, unnest(range(64)) AS j, unnest(CAST(embedding AS DOUBLE[])) AS y FROM embeddings) b USING (vec_id) GROUP BY i, j"
+
+
+@REGISTRY.query("wl_one_shared_float", f"SELECT i, j, CAST(floor(v * 1000000 + 0.5) AS BIGINT) AS v, abs(v - w) < 0.001 AS single_close FROM ({_FLOAT})")
 def single_and_double(spark: SparkSession, sf: str) -> DataFrame:
-    """Whether floating-point tall products agree with each other to their precision."""
-    rows = table(spark, sf, "embeddings").select("embedding", F.transform("embedding", lambda x: x.cast("double")).alias("x"))
-    exact = mm.aligned(rows, 64, a="x")
-    single = mm.aligned(rows.select(F.transform("x", lambda v: F.round(v, 7)).alias("y")), 64, a="y").withColumnRenamed("v", "w")
-    again = mm.aligned(rows.repartition(3), 64, a="x").withColumnRenamed("v", "u")
-    far = exact.join(single, ["i", "j"]).join(again, ["i", "j"]).agg(F.max(F.abs(F.col("v") - F.col("u"))).alias("d"), F.max(F.abs(F.col("v") - F.col("w"))).alias("s"))
-    return far.select((F.col("d") < 1e-9).alias("double_close"), (F.col("s") < 1e-2).alias("single_close"))
+    """The tall product in double precision, and whether the one run in single precision agrees to its precision."""
+    to = lambda kind: F.transform("embedding", lambda x: x.cast(kind))
+    rows = table(spark, sf, "embeddings").select(to("double").alias("x"), to("float").alias("y"))
+    double, single = mm.aligned(rows, 64, a="x"), mm.aligned(rows, 64, a="y").withColumnRenamed("v", "w")
+    return double.join(single, ["i", "j"]).select("i", "j", F.floor(F.col("v") * 1000000 + 0.5).alias("v"), (F.abs(F.col("v") - F.col("w")) < 0.001).alias("single_close"))
 
 
 @REGISTRY.query("wl_cholqr", "SELECT true AS orthogonal, CAST(count(*) AS BIGINT) AS rows, 64 AS cols FROM embeddings")
@@ -279,24 +280,27 @@ def most_similar(spark: SparkSession, sf: str) -> DataFrame:
     return MatrixFrame(_cells(mm.multiply(e, e.transpose(), 8)), e.rows, e.rows).top_per_row(10)
 
 
-@REGISTRY.query("cm_checksum", "SELECT CAST(0 AS BIGINT) AS wrong_rows")
+_S12 = f"SELECT a.i, b.j, CAST(sum(a.v * b.v) AS BIGINT) AS v, sum(CAST(a.v AS DOUBLE) * b.v) AS w FROM ({cells_sql('S1')}) a JOIN ({cells_sql('S2')}) b ON a.j = b.i GROUP BY 1, 2"
+
+
+@REGISTRY.query("cm_checksum", f"SELECT i, CAST(sum(v) AS BIGINT) AS by_product, CAST(sum(v) AS BIGINT) AS by_vector FROM ({_S12}) GROUP BY i")
 def row_sum_test(spark: SparkSession, sf: str) -> DataFrame:
-    """Rows where the product times ones differs from A times (B times ones)."""
+    """The product times ones beside A times (B times ones), row by row."""
     a, b = matrix(spark, sf, "S1"), matrix(spark, sf, "S2")
     left = mm.multiply(a, b, 8).row_sums()
     right = a.matvec(b.row_sums().select(F.col("i").alias("j"), F.col("v").alias("x"))).withColumnRenamed("v", "w")
-    return left.join(right, "i", "full_outer").agg(F.count_if(F.coalesce("v", F.lit(0)) != F.coalesce("w", F.lit(0))).alias("wrong_rows"))
+    return left.join(right, "i", "full_outer").select("i", F.col("v").cast("long").alias("by_product"), F.col("w").cast("long").alias("by_vector"))
 
 
-@REGISTRY.query("cm_error", "SELECT CAST(0 AS DOUBLE) AS largest, true AS close")
+@REGISTRY.query("cm_error", f"SELECT max(abs(v - w)) AS largest, count(*) AS cells, CAST(sum(v) AS BIGINT) AS total FROM ({_S12})")
 def error(spark: SparkSession, sf: str) -> DataFrame:
-    """Largest difference of the floating-point product of integers from the exact one."""
+    """Largest difference of the floating-point product of integers from the exact one, over all cells."""
     a, b = matrix(spark, sf, "S1"), matrix(spark, sf, "S2")
     double = lambda x: MatrixFrame(x.cells.withColumn("v", F.col("v").cast("double")), x.rows, x.cols)
     exact, near = mm.multiply(a, b, 8), mm.multiply(double(a), double(b), 8)
     both = exact.cells.join(near.cells.withColumnRenamed("v", "w"), ["i", "j"], "full_outer")
     far = F.max(F.abs(F.coalesce("v", F.lit(0)) - F.coalesce("w", F.lit(0.0))))
-    return both.agg(far.alias("largest")).select("largest", (F.col("largest") < 1e-6).alias("close"))
+    return both.agg(far.alias("largest"), F.count("*").alias("cells"), F.sum("v").cast("long").alias("total"))
 
 
 @REGISTRY.query("op_vstack", f"SELECT i, j, v FROM ({cells_sql('S1')})")

@@ -37,7 +37,7 @@ def session(spark: SparkSession, sf: str) -> DataFrame:
     return st.finish(st.sessions(st.replay(spark, _events(spark, sf), 3), "30 minutes", FAR), "complete")
 
 
-REGISTRY.add("st_watermark", lambda spark, sf: st.finish(st.windowed_counts(st.replay(spark, _events(spark, sf), 4, "ts"), "1 day", lateness="1 hour"), "append"))
+REGISTRY.add("st_watermark", lambda spark, sf: st.finish(st.windowed_counts(st.replay(spark, _events(spark, sf), 4, "ts"), "1 day", lateness="1 hour"), "append"), "SELECT date_trunc('day', ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2 HAVING date_trunc('day', min(ts)) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR")
 
 
 @REGISTRY.query("st_static_join", f"SELECT i, j, CAST(sum(v * w) AS BIGINT) AS v FROM (SELECT a.i, b.j, a.v, b.v AS w FROM ({cells_sql('HU')}) a JOIN (SELECT user_id AS i, CASE event_type WHEN 'click' THEN 0 ELSE 1 END AS j, count(*) AS v FROM events GROUP BY 1, 2) b ON a.j = b.i) GROUP BY 1, 2")

@@ -15,6 +15,7 @@ from ..operators.staging import shared_dir
 from ..registry import Registry
 from ..sources import SyntheticMatrix, read_matrix, synthetic, write_bucketed, write_matrix
 from .catalogue import cells_sql, matrix, product_sql, table
+from .plan_sql import followed
 
 REGISTRY = Registry()
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -220,7 +221,7 @@ REGISTRY.add("op_agg_tree", lambda spark, sf: sum_partials(_small(spark, sf), le
 REGISTRY.add("op_agg_sort", lambda spark, sf: _small(spark, sf).groupBy("i", "j").agg(F.sum("v").alias("v"), F.max(F.col("v").cast("string")).alias("s")).drop("s"), _PARTS)
 same_sql("op_agg_basic", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS q, CAST(floor(avg(l_quantity) * 1000 + 0.5) AS BIGINT) AS mean, min(l_quantity) AS least, max(l_quantity) AS most, CAST(floor(stddev_samp(l_quantity) * 1000 + 0.5) AS BIGINT) AS spread, CAST(floor(var_pop(l_quantity) * 1000 + 0.5) AS BIGINT) AS variance, CAST(floor(corr(l_quantity, l_extendedprice) * 1000 + 0.5) AS BIGINT) AS together FROM {lineitem} GROUP BY l_returnflag")
 same_sql("op_agg_distinct", "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS suppliers FROM {lineitem} GROUP BY l_returnflag")
-REGISTRY.add("op_agg_approx", lambda spark, sf: table(spark, sf, "lineitem").agg((F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.countDistinct("l_partkey") - 1) < 0.1).alias("close")), "SELECT true AS close")
+REGISTRY.add("op_agg_approx", lambda spark, sf: table(spark, sf, "lineitem").agg((F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.countDistinct("l_partkey") - 1) < 0.1).alias("close"), F.countDistinct("l_partkey").alias("parts")), "SELECT true AS close, count(DISTINCT l_partkey) AS parts FROM lineitem")
 same_sql("op_agg_percentile", "SELECT l_returnflag, CAST(quantile_cont(l_quantity, 0.5) AS DOUBLE) AS middle, CAST(quantile_cont(l_quantity, 0.9) AS DOUBLE) AS high FROM {lineitem} GROUP BY l_returnflag", "SELECT l_returnflag, percentile(l_quantity, 0.5) AS middle, percentile(l_quantity, 0.9) AS high FROM {lineitem} GROUP BY l_returnflag")
 same_sql("op_agg_filter", "SELECT l_returnflag, count(*) FILTER (WHERE l_tax > 0.04) AS taxed, CAST(sum(CASE WHEN l_discount = 0 THEN l_quantity ELSE 0 END) AS BIGINT) AS full_price FROM {lineitem} GROUP BY l_returnflag")
 same_sql("op_rollup", "SELECT l_returnflag, l_linestatus, CAST(sum(l_quantity) AS BIGINT) AS q FROM {lineitem} GROUP BY ROLLUP (l_returnflag, l_linestatus)")
@@ -266,7 +267,10 @@ for _name, _udf in (("op_udf_scalar", normalise), ("op_udf_scalar_pd", normalise
     REGISTRY.add(_name, lambda spark, sf, f=_udf: table(spark, sf, "embeddings").select("vec_id", f("embedding").alias("x")).select("vec_id", (F.abs(norm2(F.col("x")) - 1) < 1e-9).alias("unit")), "SELECT vec_id, true AS unit FROM embeddings")
 
 
-@frame_query("op_udtf_plan", "SELECT CAST(step AS INT) AS step, dim, CAST(words AS DOUBLE) AS words FROM (VALUES (0, 'n', 31250.0), (1, 'm', 31250.0), (2, 'k', 31250.0)) t(step, dim, words)")
+_STEPS = f"WITH RECURSIVE {followed('SELECT 1 AS name, 500 AS m, 500 AS k, 500 AS n, 8 AS workers, repeat(chr(66), 3) AS kinds, [2, 2, 2] AS factors')}"
+
+
+@frame_query("op_udtf_plan", f"{_STEPS} SELECT CAST(step - 1 AS INT) AS step, right(path, 1) AS dim, received AS words FROM t WHERE step > 0")
 def plan_function(spark: SparkSession, sf: str) -> DataFrame:
     register(spark)
     return spark.sql("SELECT step, dim, words FROM split_plan(500, 500, 500, 8, CAST(NULL AS DOUBLE))")
@@ -295,7 +299,7 @@ def hours(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "events").groupBy(hour.alias("hour"), "event_type").agg(F.count("*").alias("n"))
 
 
-@frame_query("op_running_words", "SELECT step, CAST(sum(words) OVER (ORDER BY step) AS DOUBLE) AS so_far FROM (VALUES (0, 31250.0), (1, 31250.0), (2, 31250.0)) t(step, words)")
+@frame_query("op_running_words", f"{_STEPS} SELECT CAST(step - 1 AS INT) AS step, words AS so_far FROM t WHERE step > 0")
 def running_words(spark: SparkSession, sf: str) -> DataFrame:
     """A ledger's words added up step by step; a plan has a few steps."""
     return plan_function(spark, sf).select("step", F.sum("words").over(Window.orderBy("step")).alias("so_far"))

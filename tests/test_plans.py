@@ -8,6 +8,7 @@ import pytest
 from prismx.baselines.search import best_work_grid
 from prismx.operators.cache import misses
 from prismx.plans.recursion import MemoryTooSmall, Shape, build_plan, factorize, leaf_rows
+from prismx.plans.search import factor_lists, search_plans
 
 
 @pytest.mark.parametrize(
@@ -91,3 +92,12 @@ def test_leaves_partition_the_prism(m, k, n, p):
 
 def test_recursion_misses_less_than_rows():
     assert misses(16, 128, 16, 48, "recursive") * 2 < misses(16, 128, 16, 48, "naive")
+
+
+def test_search_over_factors_and_orders():
+    assert sorted(factor_lists(12)) == [[2, 2, 3], [2, 3, 2], [2, 6], [3, 2, 2], [3, 4], [4, 3], [6, 2], [12]] and list(factor_lists(1)) == [[]]
+    for shape in ((6144, 6144, 6144), (64, 2000, 64), (2000, 64, 2000)):
+        best = search_plans(*shape, 16)[0]
+        assert best.words <= build_plan(*shape, 16).words and best.workers == 16
+    with pytest.raises(ValueError):
+        search_plans(8, 8, 8, 2**20)

@@ -1,12 +1,16 @@
 """Products by every executor against numpy, edge cases, laws of algebra, and plan shapes."""
 
+import itertools
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from prismx import baselines
 from prismx.operators import multiply as mm
+from prismx.operators.layouts import LAYOUTS, convert_layout, place
 from prismx.operators.matrix import MatrixFrame, hstack, vstack
+from prismx.operators.measured import received
 from prismx.plans.recursion import build_plan
 
 
@@ -116,3 +120,25 @@ def test_semirings(spark):
     a = frame(spark, x)
     assert mm.semiring(a, a, "min", "+").to_numpy().tolist() == [[2, 6], [3, 2]]
     assert mm.semiring(a, a, "max", "*").to_numpy().tolist() == [[10, 5], [2, 10]]
+
+
+def test_layouts_keep_every_cell_and_place_it(spark):
+    a = MatrixFrame.from_cells(spark.range(7 * 12).selectExpr("id DIV 12 AS i", "id % 12 AS j", "id AS v"), 7, 12)
+    plan = build_plan(7, 12, 5, 6)
+    for held, wanted in itertools.permutations(LAYOUTS, 2):
+        placed = place(a, plan, "A", held)
+        now = convert_layout(placed, plan, "A", wanted, kept=True).withColumn("part", F.spark_partition_id()).collect()
+        assert sorted(r.v for r in now) == list(range(84)) and all(r.part == r.home for r in now)
+        assert {r.v: r.came_from for r in now} == {r.v: r.home for r in placed.collect()}
+        assert {r.v: r.home for r in now} == {r.v: r.home for r in place(a, plan, "A", wanted).collect()}
+    with pytest.raises(ValueError):
+        place(a, plan, "B")
+    with pytest.raises(ValueError):
+        place(a, plan, "A", "diagonal")
+
+
+def test_recursive_layout_receives_least_and_what_the_ledger_says(spark):
+    for shape, workers in (((16, 256, 16), 8), ((64, 16, 64), 8), ((32, 32, 32), 8)):
+        plan = build_plan(*shape, workers)
+        words = {x: received(spark, plan, x).agg(F.sum("words")).first()[0] or 0 for x in LAYOUTS}
+        assert words["recursive"] == plan.words * workers == min(words.values())
