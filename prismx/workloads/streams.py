@@ -72,13 +72,7 @@ REGISTRY.add("st_source", lambda spark, sf: st.finish(st.replay(spark, _events(s
 
 @REGISTRY.query("st_state", "SELECT user_id, count(*) AS n, CAST(floor(sum(value) * 100 + 0.5) AS BIGINT) AS total FROM events GROUP BY 1")
 def state(spark: SparkSession, sf: str) -> DataFrame:
-    """Per-user totals by a state processor; the state store that it needs is set for the run only."""
-    key = "spark.sql.streaming.stateStore.providerClass"
-    before = spark.conf.get(key, None)
-    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    try:
-        told = st.finish(st.track_users(st.replay(spark, _events(spark, sf), 3)), "update")
-    finally:
-        spark.conf.set(key, before) if before else spark.conf.unset(key)
+    """Per-user totals by a state processor."""
+    told = st.finish(st.track_users(st.replay(spark, _events(spark, sf), 3)), "update")
     last = told.groupBy("user_id").agg(F.max(F.struct("n", "total")).alias("x"))
     return last.select("user_id", F.col("x.n").alias("n"), F.floor(F.col("x.total") * 100 + 0.5).alias("total"))
