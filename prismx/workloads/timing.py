@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..baselines import grid2d, outer_products
 from ..operators.matrix import MatrixFrame
-from ..operators.multiply import aligned, fused, route
+from ..operators.multiply import BLOCKS, aligned, fitted, folded, fused, route, to_blocks
 from ..plans.recursion import build_plan
 from ..registry import Registry
 from .catalogue import fixed_rows, matrix
@@ -31,10 +31,15 @@ def seconds(run: Callable[[], DataFrame]) -> float:
 
 
 def breakdown(a: MatrixFrame, b: MatrixFrame, grid: tuple[int, int, int], kind: str = "<i8") -> tuple[float, float]:
-    """Seconds to route both operands to the leaves, and seconds of the whole product beyond that."""
+    """Seconds to route both operands to the leaves, and seconds of the whole product beyond that.
+
+    A product larger than its operands' leaves stays in blocks: a row of each cell would be timed else.
+    """
+    whole_k = grid[1] == 1
+    grid = fitted(grid, a, b, whole=whole_k)
     leaves = int(np.prod(grid))
     moved = sum(seconds(lambda k=k: route(a, b, grid, kind)[k].repartitionById(leaves, "leaf")) for k in (0, 1))
-    whole = seconds(lambda: fused(a, b, grid))
+    whole = seconds(lambda: folded(a, b, grid, to_blocks, BLOCKS) if whole_k else fused(a, b, grid))
     return moved, max(0.0, whole - moved)
 
 
@@ -84,8 +89,8 @@ def repeats(spark: SparkSession, sf: str) -> DataFrame:
 @REGISTRY.query("bl_vendor_threads")
 def threads(spark: SparkSession, sf: str) -> DataFrame:
     """One machine's library with 1, 2 and 4 threads on slices of the rows; the results are the same."""
-    a = matrix(spark, sf, "S1").to_numpy().astype(np.float64)
-    b = matrix(spark, sf, "S2").to_numpy().astype(np.float64)
+    a = matrix(spark, sf, "L1").to_numpy().astype(np.float64)
+    b = matrix(spark, sf, "L2").to_numpy().astype(np.float64)
     exact, out = a @ b, []
     for n in (1, 2, 4):
         began = time.perf_counter()

@@ -19,3 +19,62 @@ def test_streams_tell_through_files_not_the_driver(spark, mode):
     assert "parquet" in plan and "Memory" not in plan
     assert told.count() == (300 if mode == "append" else 7)
     assert mode == "append" or told.agg(F.sum("n")).first()[0] == 300
+
+
+def _frame(spark, x, stored=None):
+    i, j = np.nonzero(x)
+    cells = spark.createDataFrame(list(zip(i.tolist(), j.tolist(), x[i, j].tolist(), strict=True)), "i long, j long, v long")
+    return MatrixFrame(cells, *x.shape, stored=stored)
+
+
+def _operands(share=1.0):
+    rng = np.random.default_rng(3)
+    draw = lambda m, n: rng.integers(-9, 10, (m, n)) * (rng.random((m, n)) < share)
+    return draw(40, 50), draw(50, 30)
+
+
+@pytest.mark.parametrize("way", [lambda a, b: mm.fused(a, b, (2, 1, 2)), lambda a, b: mm.fused(a, b, (1, 2, 1)), lambda a, b: baselines.by_rows(a, b, 4).cells, lambda a, b: mm.multiply(a, b, 4, extra_depth=1).cells])
+def test_leaves_beyond_a_task_are_cut_not_refused(spark, monkeypatch, way):
+    monkeypatch.setattr(mm, "LEAF_WORDS", 600)
+    monkeypatch.setattr(mm, "LEAF_CELLS", 200)
+    x, y = _operands()
+    assert (MatrixFrame(way(_frame(spark, x), _frame(spark, y)), 40, 30).to_numpy() == x @ y).all()
+
+
+def test_coordinates_where_cells_are_few(spark, monkeypatch):
+    monkeypatch.setattr(mm, "SPARSE_CELLS", 40)
+    x, y = _operands(0.04)
+    a, b = _frame(spark, x, int((x != 0).sum())), _frame(spark, y, int((y != 0).sum()))
+    assert mm.is_sparse(a, b) and mm.fitted((1, 1, 1), a, b, True)[1] > 1
+    assert (mm.multiply(a, b, 4).to_numpy() == x @ y).all()
+    assert (mm.multiply(b.transpose(), a.transpose(), 4).to_numpy() == (x @ y).T).all()
+
+
+def test_folds_equal_what_cells_give(spark, monkeypatch):
+    monkeypatch.setattr(mm, "LEAF_WORDS", 2000)
+    x, y = _operands(0.3)
+    c = x @ y
+    a, b = _frame(spark, x), _frame(spark, y)
+    sums = mm.folded(a, b, (2, 1, 2), mm.to_sums, "total long, cells long").agg(F.sum("total"), F.sum("cells")).first()
+    assert tuple(sums) == (c.sum(), np.count_nonzero(c))
+    best = MatrixFrame(mm.folded(a, b, (2, 1, 2), mm.to_top(3), "i long, j long, v long"), 40, 30).top_per_row(3).collect()
+    wanted = {(i, j, c[i, j]) for i in range(40) for j in sorted((j for j in range(30) if c[i, j]), key=lambda j: (-c[i, j], j))[:3]}
+    assert {(r.i, r.j, r.v) for r in best} == wanted
+
+
+def test_one_machine_takes_operands_of_any_size_in_a_task(spark):
+    x, y = _operands()
+    assert (baselines.local(_frame(spark, x), _frame(spark, y), most=1200).to_numpy() == x @ y).all()
+    with pytest.raises(ValueError):
+        baselines.local(_frame(spark, x), _frame(spark, y), most=1199)
+
+
+def test_large_sides_are_broadcast_in_parts(spark, monkeypatch):
+    from prismx.operators import joins
+
+    monkeypatch.setattr(joins, "BROADCAST_ROWS", 30)
+    left, right = spark.range(200).selectExpr("id", "id % 120 AS k"), spark.range(100).selectExpr("id AS t", "id * 2 AS w")
+    both = joins.join_with(left, right, left.k == right.t, "inner", "broadcast")
+    assert sorted(map(tuple, both.collect())) == sorted((i, i % 120, i % 120, i % 120 * 2) for i in range(200) if i % 120 < 100)
+    with pytest.raises(ValueError):
+        joins.join_with(left, right, left.k == right.t, "left", "broadcast")
