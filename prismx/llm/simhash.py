@@ -554,12 +554,26 @@ def open_pairs(met: DataFrame, bits: DataFrame, similarity: float) -> DataFrame:
     return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
-def near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def fingerprint_pairs(texts: DataFrame, shingle: int, distance: int) -> DataFrame:
+    """``(a, b)`` of texts (column ``node``) whose fingerprints are the same or linked; each with one text of a fingerprint.
+
+    They connect what links between fingerprints connect, with no more pairs than texts and links.
+    """
+    prints = staged(fingerprints(texts, "node", "text", shingle).distinct(), "prints")
+    distinct = staged(prints.groupBy("fp").agg(F.min("node").alias("first")), "distinct")
+    same = prints.join(distinct, "fp").where("node != first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    of_a, of_b = (distinct.select(F.col("fp").alias(c), F.col("first").alias(f"of_{c}")) for c in "ab")
+    links = linked_prints(distinct.select("fp"), distance).select("a", "b").join(of_a, "a").join(of_b, "b")
+    return same.unionByName(links.select(F.col("of_a").alias("a"), F.col("of_b").alias("b")).where("a != b"))
+
+
+def near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, similarity: float = 0.8, distance: int = 3) -> DataFrame:
     """``(text_key, class_key)`` of every distinct text that is a near copy of another one.
 
     Near copies have a Jaccard similarity of ``similarity`` or more over their sets of word
-    shingles; classes are what links between them connect. Candidates share a hash of the prefix
-    of their sets (:func:`prefix_rows`), which no such pair can miss, are pruned by bitmaps, which
+    shingles; classes are what links between them connect. The first candidates are texts whose
+    SimHash fingerprints differ in ``distance`` or fewer bits. For the pairs that fingerprints miss,
+    candidates share a hash of the prefix of their sets (:func:`prefix_rows`), which no such pair can miss, are pruned by bitmaps, which
     no such pair fails, and verified on the whole sets. Texts are first compared with one text of
     each bucket; after that only pairs that are in different classes yet are compared, so a large
     class costs no pair of its own. Texts that differ in ASCII case and white space at the ends
@@ -575,7 +589,9 @@ def near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, similarit
     near = F.least(F.col("size") - F.col("at"), F.col("first.size") - F.col("first.at")) >= least
     star = staged(met.where((F.col("node") != F.col("first.node")) & near).select(F.col("first.node").alias("a"), F.col("node").alias("b")).distinct(), "stars")
     close = staged(_both(star, bits, lambda x, y: may_be_similar(x, y, similarity)), "close")
-    linked = verified(close, texts, shingle, similarity)
+    printed = fingerprint_pairs(texts, shingle, distance).unionByName(close)
+    asked = staged(printed.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "asked_pairs")
+    linked = verified(asked, texts, shingle, similarity)
     known = staged(connected_components(linked, "a", "b"), "roots")
     rooted = met.drop("first").join(known, "node", "left").withColumn("root", F.coalesce("root", "node"))
     more = staged(open_pairs(rooted, bits, similarity).join(star, ["a", "b"], "left_anti"), "open")

@@ -78,3 +78,22 @@ def test_large_sides_are_broadcast_in_parts(spark, monkeypatch):
     assert sorted(map(tuple, both.collect())) == sorted((i, i % 120, i % 120, i % 120 * 2) for i in range(200) if i % 120 < 100)
     with pytest.raises(ValueError):
         joins.join_with(left, right, left.k == right.t, "left", "broadcast")
+
+
+def test_pipeline_drops_copies_by_fingerprints_first(spark, monkeypatch):
+    import corpus_pipeline
+    from prismx.llm import simhash
+
+    rng = np.random.default_rng(5)
+    base = [" ".join(f"w{x}" for x in rng.integers(0, 9999, 400)) for _ in range(6)]
+    texts = base + [t + " end" for t in base[:3]] + ["", "\t"]
+    prints = [simhash.fingerprint(t.encode(), 5) for t in texts]
+    near = [(i, j) for i in range(9) for j in range(i) if (prints[i] ^ prints[j]).bit_count() <= 3]
+    frame = spark.createDataFrame(list(enumerate(texts)), "node long, text string")
+    found = {tuple(sorted(map(int, r), reverse=True)) for r in simhash.fingerprint_pairs(frame, 5, 3).collect()}
+    assert near and set(near) <= found
+    monkeypatch.setattr(simhash, "open_pairs", lambda met, bits, similarity: met.select(F.col("node").alias("a"), F.col("node").alias("b")).limit(0))
+    monkeypatch.setattr(simhash, "may_be_similar", lambda x, y, similarity: False)  # nothing but fingerprints is left
+    docs = frame.withColumnRenamed("node", "doc_id")
+    kept = {r.doc_id for r in corpus_pipeline.drop_copies(spark, docs, "").collect()}
+    assert kept == set(range(10)) - {i for i, _ in near}  # texts without words are one class
