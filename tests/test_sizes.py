@@ -97,3 +97,27 @@ def test_pipeline_drops_copies_by_fingerprints_first(spark, monkeypatch):
     docs = frame.withColumnRenamed("node", "doc_id")
     kept = {r.doc_id for r in corpus_pipeline.drop_copies(spark, docs, "").collect()}
     assert kept == set(range(10)) - {i for i, _ in near}  # texts without words are one class
+
+
+def test_long_inner_dimensions_pass_in_turns(spark, monkeypatch):
+    monkeypatch.setattr(mm, "LEAF_WORDS", 300)
+    monkeypatch.setattr(mm, "TURN_CELLS", 200)
+    monkeypatch.setattr(mm, "sum_partials", None)  # no partial sum travels
+    rng = np.random.default_rng(4)
+    x, y = rng.integers(-40000, 40000, (31, 53)), rng.integers(-9, 10, (53, 29))
+    x[:, 10:20] = 0
+    assert mm.turned((2, 2, 2), _frame(spark, x), _frame(spark, y))[1] > 1
+    assert (MatrixFrame(mm.fused(_frame(spark, x), _frame(spark, y), (2, 2, 2)), 31, 29).to_numpy() == x @ y).all()
+
+
+def test_pieces_hold_values_of_any_width(spark):
+    wide, narrow = np.array([[2**60, -1, 0], [0, 127, -129]]), np.array([[2, -1, 0], [0, 127, -129]])
+    for x, y in ((wide, np.eye(3, dtype=np.int64)), (narrow, np.diag([1, 2**40, -(2**50)]))):
+        assert (MatrixFrame(mm.fused(_frame(spark, x), _frame(spark, y), (1, 1, 1)), 2, 3).to_numpy() == x @ y).all()
+
+
+@pytest.mark.parametrize("name", ["bl_grid2d", "bl_grid2d_A", "bl_grid2d_B"])
+def test_grids_read_lineitem(spark, sf, name):
+    from prismx.workloads import REGISTRY
+
+    assert any("lineitem" in f for f in REGISTRY.queries[name](spark, sf).inputFiles())
