@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..baselines import grid2d, outer_products
 from ..operators.matrix import MatrixFrame
-from ..operators.multiply import BLOCKS, aligned, fitted, folded, fused, route, to_blocks
+from ..operators.multiply import SUMS, aligned, arrived, fitted, folded, fused, to_sums
 from ..plans.recursion import build_plan
 from ..registry import Registry
 from .catalogue import fixed_rows, matrix
@@ -31,15 +31,15 @@ def seconds(run: Callable[[], DataFrame]) -> float:
 
 
 def breakdown(a: MatrixFrame, b: MatrixFrame, grid: tuple[int, int, int], kind: str = "<i8") -> tuple[float, float]:
-    """Seconds to route both operands to the leaves, and seconds of the whole product beyond that.
+    """Seconds to bring both operands to the leaves, and seconds of the whole product beyond that.
 
-    A product larger than its operands' leaves stays in blocks: a row of each cell would be timed else.
+    Both are timed as one job each that ends in the same leaves, the first once to warm up.
+    Blocks of a product are made whole and added up where they are: handing them on would be timed else.
     """
     whole_k = grid[1] == 1
     grid = fitted(grid, a, b, whole=whole_k)
-    leaves = int(np.prod(grid))
-    moved = sum(seconds(lambda k=k: route(a, b, grid, kind)[k].repartitionById(leaves, "leaf")) for k in (0, 1))
-    whole = seconds(lambda: folded(a, b, grid, to_blocks, BLOCKS) if whole_k else fused(a, b, grid))
+    _, moved = (seconds(lambda: arrived(a, b, grid, kind)) for _ in range(2))
+    whole = seconds(lambda: folded(a, b, grid, to_sums, SUMS) if whole_k else fused(a, b, grid))
     return moved, max(0.0, whole - moved)
 
 

@@ -121,3 +121,12 @@ def test_grids_read_lineitem(spark, sf, name):
     from prismx.workloads import REGISTRY
 
     assert any("lineitem" in f for f in REGISTRY.queries[name](spark, sf).inputFiles())
+
+
+def test_breakdown_takes_moving_once_from_the_whole(spark, monkeypatch):
+    from prismx.workloads import timing
+
+    times = iter([9.0, 2.0, 5.0])
+    monkeypatch.setattr(timing, "seconds", lambda run: (run().count(), next(times))[1])
+    x, y = _operands()
+    assert timing.breakdown(_frame(spark, x), _frame(spark, y), (2, 1, 2)) == (2.0, 3.0)
