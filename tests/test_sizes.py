@@ -130,3 +130,27 @@ def test_breakdown_takes_moving_once_from_the_whole(spark, monkeypatch):
     monkeypatch.setattr(timing, "seconds", lambda run: (run().count(), next(times))[1])
     x, y = _operands()
     assert timing.breakdown(_frame(spark, x), _frame(spark, y), (2, 1, 2)) == (2.0, 3.0)
+
+
+def test_coordinates_give_whole_rows_where_copies_are_few(spark, monkeypatch):
+    from prismx.operators.kernels import coordinate_products
+
+    monkeypatch.setattr(mm, "SPARSE_CELLS", 400)
+    rng = np.random.default_rng(6)
+    x = rng.integers(1, 9, (60, 8)) * (rng.random((60, 8)) < 0.6)
+    y = rng.integers(-9, 10, (8, 90)) * (rng.random((8, 90)) < 0.6)
+    stored = [int((m != 0).sum()) for m in (x, y)]
+    a, b = (_frame(spark, m, n) for m, n in zip((x, y), stored, strict=True))
+    monkeypatch.setattr(mm, "is_sparse", lambda a, b: True)
+    assert sum(stored) > 400 and mm.by_whole_rows((1, 4, 2), a, b)[1] == 1
+    monkeypatch.setattr(mm, "sum_partials", None)  # no partial sum travels
+    cells = mm.fused(a, b, (1, 4, 2))
+    assert cells.count() == cells.select("i", "j").distinct().count()
+    assert (MatrixFrame(cells, 60, 90).to_numpy() == x @ y).all()
+    (i, t), (u, j) = np.nonzero(x), np.nonzero(y)
+    for most in (1, 7, 50, 10**6):
+        got = [np.concatenate(c) for c in zip(*coordinate_products([i, t, x[i, t]], [u, j, y[u, j]], 90, most, whole=True), strict=True)]
+        assert len(set(zip(got[0].tolist(), got[1].tolist(), strict=True))) == len(got[0])
+        z = np.zeros((60, 90), np.int64)
+        z[got[0], got[1]] = got[2]
+        assert (z == x @ y).all()
