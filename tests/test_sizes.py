@@ -154,3 +154,23 @@ def test_coordinates_give_whole_rows_where_copies_are_few(spark, monkeypatch):
         z = np.zeros((60, 90), np.int64)
         z[got[0], got[1]] = got[2]
         assert (z == x @ y).all()
+
+
+def test_products_stay_blocks_for_the_next_product(spark, monkeypatch):
+    monkeypatch.setattr(mm, "SLICE_CELLS", 90)
+    x, y = _operands(0.5)
+    c = x @ y
+    made = mm.product_in_blocks(_frame(spark, x), _frame(spark, y), 8, "test")
+    assert made.blocks.agg(F.sum(F.col("rows") * F.col("cols"))).first()[0] == c.size
+    assert (made.to_numpy() == c).all()
+    pack = mm.pack
+    monkeypatch.setattr(mm, "pack", lambda cells, *more: pytest.fail("blocks were taken apart") if cells is made.cells else pack(cells, *more))
+    z = np.random.default_rng(8).integers(-9, 10, (30, 40))
+    whole = MatrixFrame(mm.fused(made, _frame(spark, z), (3, 2, 1)), 40, 40)
+    assert (whole.to_numpy() == c @ z).all()
+    monkeypatch.setattr(mm, "LEAF_WORDS", 300)
+    monkeypatch.setattr(mm, "TURN_CELLS", 200)
+    b = _frame(spark, z)
+    assert mm.turned((2, 2, 2), made, b)
+    sums = mm.folded(made, b, (2, 2, 2), mm.to_row_sums, mm.ROW_SUMS).groupBy("i").agg(F.sum("v"), F.sum("cells")).collect()
+    assert sorted(map(tuple, sums)) == [(i, r.sum(), np.count_nonzero(r)) for i, r in enumerate(c @ z)]
