@@ -174,3 +174,23 @@ def test_products_stay_blocks_for_the_next_product(spark, monkeypatch):
     assert mm.turned((2, 2, 2), made, b)
     sums = mm.folded(made, b, (2, 2, 2), mm.to_row_sums, mm.ROW_SUMS).groupBy("i").agg(F.sum("v"), F.sum("cells")).collect()
     assert sorted(map(tuple, sums)) == [(i, r.sum(), np.count_nonzero(r)) for i, r in enumerate(c @ z)]
+
+
+def test_dense_products_leave_tasks_as_arrays(spark, monkeypatch):
+    monkeypatch.setattr(mm, "RUN_CELLS", 7)
+    monkeypatch.setattr(mm, "SLICE_CELLS", 60)
+    monkeypatch.setattr(mm, "_to_cells", None)  # no place of a cell is built in a task
+    x, y = _operands()
+    x[:20] *= np.random.default_rng(9).random((20, 50)) < 0.006  # slices of few entries and of many
+    assert 0 < np.count_nonzero((x @ y)[:20]) < 300
+    for grid in ((2, 1, 2), (3, 2, 1)):
+        cells = mm.fused(_frame(spark, x), _frame(spark, y), grid)
+        assert "posexplode" in cells._jdf.queryExecution().optimizedPlan().toString()
+        assert cells.where("v = 0").count() == 0 or grid[1] > 1
+        assert (MatrixFrame(cells, 40, 30).to_numpy() == x @ y).all()
+    real = lambda z: (lambda f: MatrixFrame(f.cells.withColumn("v", F.col("v") / 4), f.rows, f.cols))(_frame(spark, z))
+    assert np.allclose(MatrixFrame(mm.fused(real(x), real(y), (1, 1, 2)), 40, 30).to_numpy(), x @ y / 16)
+    monkeypatch.setattr(mm, "LEAF_WORDS", 300)
+    monkeypatch.setattr(mm, "TURN_CELLS", 200)
+    assert mm.turned((2, 2, 2), _frame(spark, x), _frame(spark, y))
+    assert (MatrixFrame(mm.fused(_frame(spark, x), _frame(spark, y), (2, 2, 2)), 40, 30).to_numpy() == x @ y).all()
