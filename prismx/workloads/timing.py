@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..baselines import grid2d, outer_products
 from ..operators.matrix import MatrixFrame
-from ..operators.multiply import SUMS, aligned, arrived, fitted, folded, fused, to_sums
+from ..operators.multiply import aligned, arrived, fitted, fused
 from ..plans.recursion import build_plan
 from ..registry import Registry
 from .catalogue import fixed_rows, matrix
@@ -34,28 +34,30 @@ def breakdown(a: MatrixFrame, b: MatrixFrame, grid: tuple[int, int, int], kind:
     """Seconds to bring both operands to the leaves, and seconds of the whole product beyond that.
 
     Both are timed as one job each that ends in the same leaves, the first once to warm up.
-    Blocks of a product are made whole and added up where they are: handing them on would be timed else.
+    The product is made to its last cell: no fold stands for its cells.
     """
-    whole_k = grid[1] == 1
-    grid = fitted(grid, a, b, whole=whole_k)
+    grid = fitted(grid, a, b, whole=grid[1] == 1)
     _, moved = (seconds(lambda: arrived(a, b, grid, kind)) for _ in range(2))
-    whole = seconds(lambda: folded(a, b, grid, to_sums, SUMS) if whole_k else fused(a, b, grid))
+    whole = seconds(lambda: fused(a, b, grid))
     return moved, max(0.0, whole - moved)
 
 
 @REGISTRY.query("cm_breakdown")
-def time_breakdown(spark: SparkSession, sf: str) -> DataFrame:
-    """Moving and computing, for three shapes, by the splitter's grid and by a square panel grid."""
+def time_breakdown(spark: SparkSession, sf: str, sides: tuple[int, ...] = (2,)) -> DataFrame:
+    """Moving and computing, for three shapes, by the splitter's grid and by a square panel grid of each side."""
     rows = []
     for name, x, y in (("one_large", "Et", "E"), ("two_large", "E", "Et"), ("three_large", "S1", "S2")):
         a, b = matrix(spark, sf, x), matrix(spark, sf, y)
-        for method, grid in (("splitter", build_plan(a.rows, a.cols, b.cols, 4).grid), ("panels", (2, 1, 2))):
-            moved, computed = breakdown(a, b, grid)
-            rows.append((name, method, moved, computed))
-    return spark.createDataFrame(rows, "shape string, method string, moving_s double, computing_s double")
+        for side in sides:
+            for method, grid in (("splitter", build_plan(a.rows, a.cols, b.cols, side**2).grid), ("panels", (side, 1, side))):
+                rows.append((name, method, side**2, *breakdown(a, b, grid)))
+    return spark.createDataFrame(rows, "shape string, method string, workers int, moving_s double, computing_s double")
 
 
-REGISTRY.add("wl_breakdown", time_breakdown)
+@REGISTRY.query("wl_breakdown")
+def breakdown_of_few_and_many(spark: SparkSession, sf: str) -> DataFrame:
+    """The same on 4 and on 64 workers."""
+    return time_breakdown(spark, sf, (2, 8))
 
 
 @REGISTRY.query("cm_rate")

@@ -194,3 +194,17 @@ def test_dense_products_leave_tasks_as_arrays(spark, monkeypatch):
     monkeypatch.setattr(mm, "TURN_CELLS", 200)
     assert mm.turned((2, 2, 2), _frame(spark, x), _frame(spark, y))
     assert (MatrixFrame(mm.fused(_frame(spark, x), _frame(spark, y), (2, 2, 2)), 40, 30).to_numpy() == x @ y).all()
+
+
+def test_breakdown_times_all_cells_on_few_and_many_workers(spark, sf, monkeypatch):
+    from prismx.workloads import timing
+
+    made = []
+    monkeypatch.setattr(timing, "seconds", lambda run: (made.append(run().count()), 1.0)[1])
+    x, y = _operands()
+    timing.breakdown(_frame(spark, x), _frame(spark, y), (2, 1, 2))
+    assert made[-1] == np.count_nonzero(x @ y)
+    monkeypatch.setattr(timing, "breakdown", lambda a, b, grid: (float(grid[0]), float(np.prod(grid))))
+    rows = timing.REGISTRY.queries["wl_breakdown"](spark, sf).collect()
+    assert {(r.shape, r.method, r.workers) for r in rows} == {(s, m, p) for s in ("one_large", "two_large", "three_large") for m in ("splitter", "panels") for p in (4, 64)}
+    assert len(rows) == 12 and all(r.computing_s == r.workers for r in rows)
