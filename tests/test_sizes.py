@@ -1,5 +1,7 @@
 """What failed on larger tables: sides, leaves and results that one process can't hold at once."""
 
+from dataclasses import replace
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -8,6 +10,7 @@ from prismx import baselines
 from prismx import streaming as st
 from prismx.operators import multiply as mm
 from prismx.operators.matrix import MatrixFrame
+from prismx.plans.recursion import SplitPlan, build_plan
 
 
 @pytest.mark.parametrize("mode", ["append", "complete"])
@@ -208,3 +211,15 @@ def test_breakdown_times_all_cells_on_few_and_many_workers(spark, sf, monkeypatc
     rows = timing.REGISTRY.queries["wl_breakdown"](spark, sf).collect()
     assert {(r.shape, r.method, r.workers) for r in rows} == {(s, m, p) for s in ("one_large", "two_large", "three_large") for m in ("splitter", "panels") for p in (4, 64)}
     assert len(rows) == 12 and all(r.computing_s == r.workers for r in rows)
+
+
+@pytest.mark.parametrize("order", [["m", "n"], ["m", "k"]])
+def test_rounds_of_final_cells_are_not_written(spark, monkeypatch, order):
+    written, real = [], mm.staged
+    monkeypatch.setattr(mm, "staged", lambda df, name: (written.append(name), real(df, name))[1])
+    x, y = _operands(0.5)
+    plan = build_plan(40, 50, 30, 4, order=order)
+    plan = SplitPlan(plan.shape, plan.workers, (*plan.steps, *(replace(s, kind="D", dim=d) for s, d in zip(plan.steps, "mn", strict=True))))
+    assert plan.rounds > 1 and plan.parts("k", "D") == 1
+    assert (mm.multiply(_frame(spark, x), _frame(spark, y), plan=plan).to_numpy() == x @ y).all()
+    assert "dealt" in written and "round" not in written
