@@ -223,3 +223,19 @@ def test_rounds_of_final_cells_are_not_written(spark, monkeypatch, order):
     assert plan.rounds > 1 and plan.parts("k", "D") == 1
     assert (mm.multiply(_frame(spark, x), _frame(spark, y), plan=plan).to_numpy() == x @ y).all()
     assert "dealt" in written and "round" not in written
+
+
+def test_thin_products_are_made_again_where_they_are_taken(spark, monkeypatch):
+    monkeypatch.setattr(mm, "LEAF_WORDS", 300)
+    monkeypatch.setattr(mm, "TURN_CELLS", 200)
+    monkeypatch.setattr(mm, "staged", lambda df, name: pytest.fail("similarities were written"))
+    x = np.random.default_rng(2).integers(-128, 127, (43, 6))
+    x[5], x[7] = 0, -128
+    e = _frame(spark, x)
+    s, c = mm.product_in_blocks(e, e.transpose(), 8, "test"), x @ x.T
+    assert s.factors and (s.to_numpy() == c).all()
+    assert mm.turned((2, 2, 2), s, s)
+    monkeypatch.setattr(mm, "route", lambda *more: pytest.fail("similarities were dealt"))
+    assert (mm.multiply(s, s, 8).to_numpy() == c @ c).all()
+    sums = mm.folded(s, s, (2, 2, 2), mm.to_row_sums, mm.ROW_SUMS).groupBy("i").agg(F.sum("v"), F.sum("cells")).collect()
+    assert sorted(map(tuple, sums)) == [(i, r.sum(), np.count_nonzero(r)) for i, r in enumerate(c @ c)]
