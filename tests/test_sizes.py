@@ -239,3 +239,22 @@ def test_thin_products_are_made_again_where_they_are_taken(spark, monkeypatch):
     assert (mm.multiply(s, s, 8).to_numpy() == c @ c).all()
     sums = mm.folded(s, s, (2, 2, 2), mm.to_row_sums, mm.ROW_SUMS).groupBy("i").agg(F.sum("v"), F.sum("cells")).collect()
     assert sorted(map(tuple, sums)) == [(i, r.sum(), np.count_nonzero(r)) for i, r in enumerate(c @ c)]
+
+
+@pytest.mark.parametrize("values", ["long", "double"])
+def test_many_coordinates_pass_in_strips(spark, monkeypatch, values):
+    monkeypatch.setattr(mm, "SPARSE_CELLS", 60)
+    monkeypatch.setattr(mm, "HELD_CELLS", 90)
+    monkeypatch.setattr(mm, "is_sparse", lambda a, b: True)
+    monkeypatch.setattr(mm, "by_whole_rows", lambda *more: None)
+    rng = np.random.default_rng(7)
+    x = rng.integers(-300, 300, (61, 7)) * (rng.random((61, 7)) < 0.7)
+    y = rng.integers(-9, 10, (7, 90)) * (rng.random((7, 90)) < 0.7)
+    x[:16], y[:, 30:45] = 0, 0  # leaves without rows, strips without cells
+    a, b = (MatrixFrame(f.cells.withColumn("v", F.col("v").cast(values)), f.rows, f.cols, stored=int((z != 0).sum())) for z in (x, y) for f in [_frame(spark, z)])
+    pm, pn, strips = mm.by_strips((2, 2, 2), a, b)
+    assert pm > 2 and strips > 1
+    monkeypatch.setattr(mm, "sum_partials", None)  # no partial sum travels
+    cells = mm.fused(a, b, (2, 2, 2))
+    assert cells.schema["v"].dataType.typeName() == values and cells.count() == cells.select("i", "j").distinct().count()
+    assert (MatrixFrame(cells, 61, 90).to_numpy() == x @ y).all()
